@@ -27,7 +27,8 @@ def features(texts: list[bytes | None], buckets: int) -> tuple[np.ndarray, np.nd
     h = np.fromiter((crc32(w) for doc in words for w in doc), np.uint64, int(sizes.sum()))
     doc = np.repeat(np.arange(len(words)), sizes)
     same = doc[1:] == doc[:-1]
-    pair = mix(h[:-1] * np.uint64(0x9E3779B1) + h[1:])[same]
+    # A word said twice in a row is one feature, whichever the word.
+    pair = np.where(h[:-1] == h[1:], np.uint64(1), mix(h[:-1] * np.uint64(0x9E3779B1) + h[1:]))[same]
     ids = np.concatenate([mix(h), pair]) & np.uint64(buckets - 1)
     owner = np.concatenate([doc, doc[1:][same]])
     order = np.argsort(owner, kind="stable")
