@@ -2,17 +2,36 @@
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from profilefold.functions.shipping import ship
+
+from . import licenses
+from .decontaminate import op5_decontamination
 from .language_id import op10_language_id
+from .licenses import op1_license_scan
+from .mixing import op6_mix_sources
 from .quality import op2_quality_classifier
+from .secrets import op7_secret_scan
+
+OPERATORS = (op1_license_scan, op2_quality_classifier, op5_decontamination, op6_mix_sources, op7_secret_scan, op10_language_id)
+
+
+def _shipped(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
+    @functools.wraps(query)
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        ship(spark)
+        return query(spark, sf_dir)
+
+    return run
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_quality_classifier, op10_language_id)}
+    return {f.__name__: _shipped(f) for f in OPERATORS}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op1_license_scan": licenses.oracle()}
