@@ -9,15 +9,22 @@ from pyspark.sql import DataFrame, SparkSession
 
 from profilefold.functions.shipping import ship
 
-from . import licenses
+from . import chat, embeddings, jaccard, licenses, warc
+from .chat import op8_chat_rotation
 from .decontaminate import op5_decontamination
+from .embeddings import op9_embedding_near_dedup
+from .jaccard import op3_ngram_jaccard
 from .language_id import op10_language_id
 from .licenses import op1_license_scan
 from .mixing import op6_mix_sources
 from .quality import op2_quality_classifier
 from .secrets import op7_secret_scan
+from .warc import op4_warc_roundtrip
 
-OPERATORS = (op1_license_scan, op2_quality_classifier, op5_decontamination, op6_mix_sources, op7_secret_scan, op10_language_id)
+OPERATORS = (
+    op1_license_scan, op2_quality_classifier, op3_ngram_jaccard, op4_warc_roundtrip, op5_decontamination, op6_mix_sources, op7_secret_scan,
+    op8_chat_rotation, op9_embedding_near_dedup, op10_language_id,
+)
 
 
 def _shipped(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
@@ -34,4 +41,10 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_license_scan": licenses.oracle()}
+    return {
+        "op1_license_scan": licenses.oracle(),
+        "op3_ngram_jaccard": jaccard.ORACLE,
+        "op4_warc_roundtrip": warc.ORACLE,
+        "op8_chat_rotation": chat.oracle(),
+        "op9_embedding_near_dedup": embeddings.ORACLE,
+    }
