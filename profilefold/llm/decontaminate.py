@@ -12,8 +12,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import table
 from .textops import pieces, window_hashes, word_hashes
@@ -125,6 +127,16 @@ def matches(doc: np.ndarray, block: Items, seed: int, coverage: float) -> Iterat
             yield key, covered, len(tiles), covered / len(item), tiles
 
 
+def _blocks(spark: SparkSession, benchmark: DataFrame, block_words: int) -> Iterator[Broadcast]:
+    """The benchmark's items as broadcasts of about ``block_words`` words each."""
+    items = benchmark.select("item_id", "text").filter("text is not null")
+    letters = items.agg(F.sum(F.length("text"))).first()[0] or 0
+    blocks = max(1, -(-int(letters) // (4 * block_words)))
+    for k in range(blocks):
+        own = items if blocks == 1 else items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == k)
+        yield spark.sparkContext.broadcast([(r["item_id"], r["text"]) for r in own.collect()])
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, seed: int = 5, coverage: float = 0.6, block_words: int = 2_000_000) -> DataFrame:
     """doc_id, item_id, covered_words, n_tiles, coverage: pairs where tiles of at least ``seed`` words cover the item.
 
@@ -132,14 +144,8 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, seed: int = 5, coverage:
     has a bound whatever the benchmark's size. Null and empty texts match nothing, nor do items of fewer
     words than a seed. Repeated rows of either table give repeated pairs.
     """
-    spark = docs.sparkSession
-    items = benchmark.select("item_id", "text").filter("text is not null")
-    words = items.agg(F.sum(F.length("text"))).first()[0] or 0
-    blocks = max(1, -(-int(words) // (4 * block_words)))
     parts = []
-    for k in range(blocks):
-        own = items if blocks == 1 else items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == k)
-        block = spark.sparkContext.broadcast([(r["item_id"], r["text"]) for r in own.collect()])
+    for block in _blocks(docs.sparkSession, benchmark, block_words):
 
         def run(batches: Iterator[pa.RecordBatch], block=block) -> Iterator[pa.RecordBatch]:
             index = Items(block.value, seed)
@@ -162,5 +168,23 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, seed: int = 5, coverage:
     return out
 
 
+def without_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, coverage: float = 0.6, block_words: int = 2_000_000) -> DataFrame:
+    """The rows of docs whose text holds no item, with all their columns: decided in place, nothing is joined back."""
+    for flag in _blocks(docs.sparkSession, benchmark, block_words):
+
+        def run(batches: Iterator[pa.RecordBatch], block=flag) -> Iterator[pa.RecordBatch]:
+            index = Items(block.value, seed)
+            for batch in batches:
+                clean = []
+                for _, texts in pieces(batch.column("text"), PIECE):
+                    for text in texts:
+                        found = words_of(text)
+                        clean.append(len(found) < seed or next(matches(word_hashes(found), index, seed, coverage), None) is None)
+                yield batch.filter(pa.array(clean, pa.bool_()))
+
+        docs = docs.mapInArrow(run, T.StructType(docs.schema.fields))
+    return docs
+
+
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))

@@ -192,7 +192,7 @@ def _summary(docs: DataFrame, k: int) -> tuple[DataFrame, np.ndarray]:
     return both.filter("block is null").select("doc_id", "n", "d1", "d2"), _sum_sketch(both.filter("block is not null").select("block", "task", "blob"))
 
 
-def _bounded(side: DataFrame) -> DataFrame:
+def bounded(side: DataFrame) -> DataFrame:
     """A side to join, broadcast only where it has few enough rows."""
     return F.broadcast(side) if side.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else side
 
@@ -244,7 +244,7 @@ def join(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
 
     wanted = members.select("d1").distinct()
     classes = rows.filter("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows"), F.first("n").alias("n"))
-    readers = _bounded(stored(classes.join(wanted, "d1", "left_semi").select(F.col("rep").alias("_rep")).distinct(), "readers"))
+    readers = bounded(stored(classes.join(wanted, "d1", "left_semi").select(F.col("rep").alias("_rep")).distinct(), "readers"))
 
     def unfold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
