@@ -51,6 +51,33 @@ def _class_of(shingles: np.ndarray) -> tuple[int, int]:
     return (d >> 64) - (1 << 63), (d & (1 << 64) - 1) - (1 << 63)
 
 
+def parity(shingles: np.ndarray) -> np.ndarray:
+    """256 bits: how often each bucket of hashes occurs, modulo 2. Two sets' bits differ in no more places than the sets."""
+    n = np.bincount((mix(shingles + np.uint64(0x7A57)) & np.uint64(255)).astype(np.int64), minlength=256) & 1
+    return np.packbits(n.astype(np.uint8)).view(np.int64)
+
+
+def runs(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[dict[str, np.ndarray]]:
+    """Consecutive rows of equal key, across batches, as arrays by column. Rows must come sorted by key."""
+    held: list[dict[str, np.ndarray]] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        columns = {}
+        for name in batch.schema.names:
+            c = batch.column(name)
+            columns[name] = np.array(c.to_pylist() + [None], object)[:-1] if pa.types.is_binary(c.type) else c.to_numpy(zero_copy_only=False)
+        keys = columns[key]
+        cuts = [0, *(np.flatnonzero(keys[1:] != keys[:-1]) + 1).tolist(), len(keys)]
+        for a, b in zip(cuts[:-1], cuts[1:]):
+            if held and held[0][key][0] != keys[a]:
+                yield held[0] if len(held) == 1 else {k: np.concatenate([h[k] for h in held]) for k in held[0]}
+                held = []
+            held.append({k: v[a:b] for k, v in columns.items()})
+    if held:
+        yield {k: np.concatenate([h[k] for h in held]) for k in held[0]}
+
+
 def _texts(batch: pa.RecordBatch) -> Iterator[tuple[int, bytes | None]]:
     for at, texts in pieces(batch.column("text"), PIECE):
         for i, t in enumerate(texts):
@@ -111,6 +138,37 @@ def signatures(shingles: np.ndarray, light: int, percent: int, order: Order) ->
     return np.concatenate(out) if out else np.zeros(0, np.uint64)
 
 
+def possible(n: np.ndarray, bits: np.ndarray, left: np.ndarray, right: np.ndarray, percent: int) -> np.ndarray:
+    """For each set the smallest index it could be linked with over chains of possible links, or -1 if it has none.
+
+    A link needs sizes within percent of each other, and at most as many unshared shingles as parities differ.
+    """
+    root, a, b = np.arange(len(n)), np.flatnonzero(left), np.flatnonzero(right)
+    ends: list[tuple[np.ndarray, np.ndarray]] = []
+    for at in range(0, len(a), 128):
+        own = a[at : at + 128]
+        apart = np.bitwise_count((bits[own][:, None, :] ^ bits[b][None, :, :]).view(np.uint64)).sum(2, dtype=np.int64)
+        total = n[own][:, None] + n[b][None, :]
+        # intersection >= percent / (100 + percent) of the total, so the sets differ in total - 2 * that at most
+        unlike = total - 2 * -(-percent * total // (100 + percent))
+        fits = (apart <= unlike) & (100 * np.minimum(n[own][:, None], n[b][None, :]) >= percent * np.maximum(n[own][:, None], n[b][None, :])) & (own[:, None] != b[None, :])
+        i, j = np.nonzero(fits)
+        ends.append((own[i], b[j]))
+    i, j = (np.concatenate(x) for x in zip(*ends)) if ends else (np.zeros(0, int), np.zeros(0, int))
+    while True:
+        low = np.minimum(root[i], root[j])
+        new = root.copy()
+        np.minimum.at(new, i, low)
+        np.minimum.at(new, j, low)
+        new = new[new]
+        if (new == root).all():
+            break
+        root = new
+    some = np.zeros(len(n), bool)
+    some[i] = some[j] = True
+    return np.where(some, root, -1)
+
+
 def forest(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, percent: int) -> np.ndarray:
     """Smallest linked index of each set, over links between a set of ``left`` and one of ``right`` (index arrays).
 
@@ -161,7 +219,7 @@ def _sum_sketch(parts: DataFrame) -> np.ndarray:
 
 
 def _summary(docs: DataFrame, k: int) -> tuple[DataFrame, np.ndarray]:
-    """doc_id, n, d1, d2 of every row (d1, d2: the class of its set), and the summed sketch."""
+    """doc_id, n, d1, d2, p1..p4 of every row (d1, d2: the class of its set; p1..p4: its parity), and the summed sketch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sketch = np.zeros(SKETCH, np.int64)
@@ -169,7 +227,7 @@ def _summary(docs: DataFrame, k: int) -> tuple[DataFrame, np.ndarray]:
             ids, out, pending, waiting = batch.column("doc_id"), [], [], 0
             for _, text in _texts(batch):
                 s = shingle_set(text, k)
-                out.append((len(s), *_class_of(s)))
+                out.append((len(s), *_class_of(s), *parity(s).tolist()))
                 pending.append(s)
                 waiting += len(s)
                 if waiting > 500_000:
@@ -178,18 +236,18 @@ def _summary(docs: DataFrame, k: int) -> tuple[DataFrame, np.ndarray]:
             if pending:
                 sketch += np.bincount((np.concatenate(pending) % np.uint64(SKETCH)).astype(np.int64), minlength=SKETCH)
             n = len(out)
-            a = np.array(out, np.int64).reshape(n, 3)
+            a = np.array(out, np.int64).reshape(n, 7)
             none = pa.nulls(n, pa.int32())
-            yield pa.RecordBatch.from_arrays([ids, *(pa.array(a[:, c]) for c in range(3)), none, pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary())], names)
+            yield pa.RecordBatch.from_arrays([ids, *(pa.array(a[:, c]) for c in range(7)), none, pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary())], names)
         task = TaskContext.get().partitionId()
         for b in range(SKETCH // SKETCH_BLOCK):
             own = sketch[b * SKETCH_BLOCK : (b + 1) * SKETCH_BLOCK]
             if own.any():
-                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), *(pa.nulls(1, pa.int64()) for _ in range(3)), pa.array([b], pa.int32()), pa.array([task], pa.int64()), pa.array([zlib.compress(own.tobytes(), 1)], pa.binary())], names)
+                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), *(pa.nulls(1, pa.int64()) for _ in range(7)), pa.array([b], pa.int32()), pa.array([task], pa.int64()), pa.array([zlib.compress(own.tobytes(), 1)], pa.binary())], names)
 
-    names = ["doc_id", "n", "d1", "d2", "block", "task", "blob"]
-    both = stored(docs.mapInArrow(run, "doc_id bigint, n bigint, d1 bigint, d2 bigint, block int, task bigint, blob binary"), "summary")
-    return both.filter("block is null").select("doc_id", "n", "d1", "d2"), _sum_sketch(both.filter("block is not null").select("block", "task", "blob"))
+    names = ["doc_id", "n", "d1", "d2", "p1", "p2", "p3", "p4", "block", "task", "blob"]
+    both = stored(docs.mapInArrow(run, "doc_id bigint, n bigint, d1 bigint, d2 bigint, p1 bigint, p2 bigint, p3 bigint, p4 bigint, block int, task bigint, blob binary"), "summary")
+    return both.filter("block is null").drop("block", "task", "blob"), _sum_sketch(both.filter("block is not null").select("block", "task", "blob"))
 
 
 def bounded(side: DataFrame) -> DataFrame:
@@ -240,11 +298,39 @@ def join(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
     posted = source.mapInArrow(post, "sig bigint, d1 bigint").repartition("sig").dropDuplicates(["sig", "d1"])
     lists = posted.groupBy("sig").agg(F.count("*").alias("size"), F.bit_xor(F.xxhash64("d1")).alias("x1"), F.bit_xor(F.xxhash64("d1", F.lit(5))).alias("x2")).filter("size > 1")
     once = lists.groupBy("size", "x1", "x2").agg(F.min("sig").alias("sig"))
-    members = stored(posted.join(once.select("sig", "size"), "sig"), "members")
+    members = posted.join(once.select("sig", "size"), "sig")
+    classes = stored(rows.filter("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows"), *(F.first(c).alias(c) for c in ("n", "p1", "p2", "p3", "p4"))), "classes")
+    # Blocks of a long list meet two by two; a member goes to as many tasks as its list has blocks.
+    dealt = (
+        members.withColumn("blocks", F.ceil(F.col("size") / BLOCK).cast("int")).withColumn("own", F.pmod(F.xxhash64("d1", F.lit(9)), F.col("blocks")).cast("int"))
+        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+        .select(F.xxhash64("sig", F.least("own", "other"), F.greatest("own", "other")).alias("task"), "d1", (F.col("own") <= F.col("other")).alias("l"), (F.col("own") >= F.col("other")).alias("r"))
+    )
 
-    wanted = members.select("d1").distinct()
-    classes = rows.filter("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows"), F.first("n").alias("n"))
-    readers = bounded(stored(classes.join(wanted, "d1", "left_semi").select(F.col("rep").alias("_rep")).distinct(), "readers"))
+    def prune(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Members that sizes and parities leave a partner, in clusters named by their content."""
+        out: list[tuple] = []
+        for g in runs(batches, "task"):
+            root = possible(g["n"], np.stack([g["p1"], g["p2"], g["p3"], g["p4"]], 1), g["l"], g["r"], percent)
+            for c in np.unique(root[root >= 0]):
+                own = np.flatnonzero(root == c)
+                key = xxhash.xxh3_64_intdigest(np.stack([g["d1"][own], g["d2"][own], g["l"][own] + 2 * g["r"][own].astype(np.int64)], 1).tobytes()) - (1 << 63)
+                out.append((np.full(len(own), key, np.int64), g["d1"][own], g["d2"][own], g["l"][own], g["r"][own]))
+            if len(out) > 2000:
+                yield together(out)
+                out = []
+        if out:
+            yield together(out)
+
+    def together(out: list[tuple]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out)], ["cluster", "d1", "d2", "l", "r"])
+
+    attributes = classes.select("d1", "d2", "n", "p1", "p2", "p3", "p4")
+    clusters = dealt.join(attributes, "d1").repartition("task").sortWithinPartitions("task", "d1", "d2").mapInArrow(prune, "cluster bigint, d1 bigint, d2 bigint, l boolean, r boolean")
+    clusters = stored(clusters.dropDuplicates(), "clusters")
+
+    wanted = clusters.select("d1", "d2").distinct()
+    readers = bounded(stored(classes.join(wanted, ["d1", "d2"], "left_semi").select(F.col("rep").alias("_rep")).distinct(), "readers"))
 
     def unfold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -252,32 +338,19 @@ def join(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
             keys = np.array([_class_of(s) for s in made], np.int64).reshape(len(made), 2)
             yield pa.RecordBatch.from_arrays([pa.array(keys[:, 0]), pa.array(keys[:, 1]), pa.array([s.tobytes() for s in made], pa.binary())], ["d1", "d2", "body"])
 
-    bodies = (
-        source.join(readers, F.col("doc_id").eqNullSafe(F.col("_rep")), "left_semi").mapInArrow(unfold, "d1 bigint, d2 bigint, body binary")
-        .dropDuplicates(["d1", "d2"])
-    )
-    bodies = stored(bodies, "bodies")
-    blocks = F.ceil(F.col("size") / BLOCK).cast("int")
-    dealt = (
-        members.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("d1", F.lit(9)), F.col("blocks")).cast("int"))
-        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-        .select("sig", "d1", "own", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"))
-        .join(bodies, "d1")
-    )
+    bodies = source.join(readers, F.col("doc_id").eqNullSafe(F.col("_rep")), "left_semi").mapInArrow(unfold, "d1 bigint, d2 bigint, body binary").dropDuplicates(["d1", "d2"])
 
-    def scan(g: pd.DataFrame) -> pd.DataFrame:
-        g = g.sort_values(["d1", "d2"], ignore_index=True)
-        sets = [np.frombuffer(b, np.uint64) for b in g["body"]]
-        at = np.arange(len(g))
-        root = forest(sets, at[g["own"] == g["lo"]], at[g["own"] == g["hi"]], percent)
-        hit = root != at
-        return pd.DataFrame({"a1": g["d1"].to_numpy()[hit], "a2": g["d2"].to_numpy()[hit], "b1": g["d1"].to_numpy()[root[hit]], "b2": g["d2"].to_numpy()[root[hit]]})
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for g in runs(batches, "cluster"):
+            root = forest([np.frombuffer(b, np.uint64) for b in g["body"]], np.flatnonzero(g["l"]), np.flatnonzero(g["r"]), percent)
+            hit = np.flatnonzero(root != np.arange(len(root)))
+            if len(hit):
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (g["d1"][hit], g["d2"][hit], g["d1"][root[hit]], g["d2"][root[hit]])], ["a1", "a2", "b1", "b2"])
 
-    links = dealt.groupBy("sig", "lo", "hi").applyInPandas(scan, "a1 bigint, a2 bigint, b1 bigint, b2 bigint")
+    links = clusters.join(bodies, ["d1", "d2"]).repartition("cluster").sortWithinPartitions("cluster", "d1", "d2").mapInArrow(scan, "a1 bigint, a2 bigint, b1 bigint, b2 bigint")
     links = stored(links.select(F.struct(F.col("a1").alias("d1"), F.col("a2").alias("d2")).alias("a"), F.struct(F.col("b1").alias("d1"), F.col("b2").alias("d2")).alias("b")), "links")
     nodes = links.select(F.col("a").alias("id")).unionByName(links.select(F.col("b").alias("id"))).distinct()
     labels = components(nodes, links).select(F.col("id.d1").alias("d1"), F.col("id.d2").alias("d2"), "component")
-    classes = stored(classes, "classes")
     linked = classes.join(labels, ["d1", "d2"])
     lowest = linked.groupBy("component").agg(F.min("rep").alias("component_id"))
     solved = (
