@@ -6,8 +6,9 @@ guarantee a shared one, and the inverted lists are scanned. The boundary between
 sizes of all sets and the estimated length of the lists. Rarity is read from a count sketch over all shingles of
 all documents; any fixed order is exact, a good one keeps lists short.
 
-Equal sets are one class throughout. Lists with the same members are scanned once. Within a list, sets are held
-against each other exactly, in blocks, and only a spanning forest of the links leaves a task.
+Equal sets are one class throughout. Lists with the same members are scanned once: sizes and parity bits, which can
+only err towards keeping, leave the pairs that may be linked. Within each component of those, sets are held against
+each other exactly, in blocks; only a spanning forest of the links leaves a task.
 """
 
 from __future__ import annotations
@@ -25,6 +26,7 @@ import xxhash
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .common import components, stored, table
 from .textops import ASCII_LOWER, mix, pieces, window_hashes, word_hashes
@@ -34,6 +36,9 @@ PIECE = 4_000_000
 SKETCH, SKETCH_BLOCK = 1 << 20, 1 << 16
 #: Classes of a list that one task holds from each side.
 BLOCK = 512
+#: Bits of a set's parity, and the columns that hold them.
+PARITY = 1024
+BITS = [f"p{i}" for i in range(PARITY // 64)]
 #: Rows up to which a side (two or three longs a row) is broadcast; beyond, the join is shuffled.
 BROADCAST_ROWS = 1_000_000
 
@@ -52,8 +57,8 @@ def _class_of(shingles: np.ndarray) -> tuple[int, int]:
 
 
 def parity(shingles: np.ndarray) -> np.ndarray:
-    """256 bits: how often each bucket of hashes occurs, modulo 2. Two sets' bits differ in no more places than the sets."""
-    n = np.bincount((mix(shingles + np.uint64(0x7A57)) & np.uint64(255)).astype(np.int64), minlength=256) & 1
+    """Bits of how often each bucket of hashes occurs, modulo 2. Two sets' bits differ in no more places than the sets."""
+    n = np.bincount((mix(shingles + np.uint64(0x7A57)) & np.uint64(PARITY - 1)).astype(np.int64), minlength=PARITY) & 1
     return np.packbits(n.astype(np.uint8)).view(np.int64)
 
 
@@ -219,7 +224,7 @@ def _sum_sketch(parts: DataFrame) -> np.ndarray:
 
 
 def _summary(docs: DataFrame, k: int) -> tuple[DataFrame, np.ndarray]:
-    """doc_id, n, d1, d2, p1..p4 of every row (d1, d2: the class of its set; p1..p4: its parity), and the summed sketch."""
+    """doc_id, n, d1, d2, p0.. of every row (d1, d2: the class of its set; p0..: its parity), and the summed sketch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sketch = np.zeros(SKETCH, np.int64)
@@ -236,17 +241,17 @@ def _summary(docs: DataFrame, k: int) -> tuple[DataFrame, np.ndarray]:
             if pending:
                 sketch += np.bincount((np.concatenate(pending) % np.uint64(SKETCH)).astype(np.int64), minlength=SKETCH)
             n = len(out)
-            a = np.array(out, np.int64).reshape(n, 7)
+            a = np.array(out, np.int64).reshape(n, 3 + len(BITS))
             none = pa.nulls(n, pa.int32())
-            yield pa.RecordBatch.from_arrays([ids, *(pa.array(a[:, c]) for c in range(7)), none, pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary())], names)
+            yield pa.RecordBatch.from_arrays([ids, *(pa.array(a[:, c]) for c in range(3 + len(BITS))), none, pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary())], names)
         task = TaskContext.get().partitionId()
         for b in range(SKETCH // SKETCH_BLOCK):
             own = sketch[b * SKETCH_BLOCK : (b + 1) * SKETCH_BLOCK]
             if own.any():
-                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), *(pa.nulls(1, pa.int64()) for _ in range(7)), pa.array([b], pa.int32()), pa.array([task], pa.int64()), pa.array([zlib.compress(own.tobytes(), 1)], pa.binary())], names)
+                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), *(pa.nulls(1, pa.int64()) for _ in range(3 + len(BITS))), pa.array([b], pa.int32()), pa.array([task], pa.int64()), pa.array([zlib.compress(own.tobytes(), 1)], pa.binary())], names)
 
-    names = ["doc_id", "n", "d1", "d2", "p1", "p2", "p3", "p4", "block", "task", "blob"]
-    both = stored(docs.mapInArrow(run, "doc_id bigint, n bigint, d1 bigint, d2 bigint, p1 bigint, p2 bigint, p3 bigint, p4 bigint, block int, task bigint, blob binary"), "summary")
+    names = ["doc_id", "n", "d1", "d2", *BITS, "block", "task", "blob"]
+    both = stored(docs.mapInArrow(run, "doc_id bigint, n bigint, d1 bigint, d2 bigint, " + "".join(f"{b} bigint, " for b in BITS) + "block int, task bigint, blob binary"), "summary")
     return both.filter("block is null").drop("block", "task", "blob"), _sum_sketch(both.filter("block is not null").select("block", "task", "blob"))
 
 
@@ -255,8 +260,16 @@ def bounded(side: DataFrame) -> DataFrame:
     return F.broadcast(side) if side.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else side
 
 
+def _labelled(pairs: DataFrame) -> DataFrame:
+    """d1, d2, component of every class in some pair (a1, a2, b1, b2)."""
+    ends = lambda c: F.struct(F.col(f"{c}1").alias("d1"), F.col(f"{c}2").alias("d2")).alias(c)
+    pairs = stored(pairs.select(ends("a"), ends("b")), "pairs")
+    nodes = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
+    return components(nodes, pairs).select(F.col("id.d1").alias("d1"), F.col("id.d2").alias("d2"), "component")
+
+
 def join(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
-    """doc_id, n_shingles, component_id, n_links_found for every row of docs (columns doc_id, text).
+    """doc_id, n_shingles, component_id for every row of docs (columns doc_id, text).
 
     Null and wordless texts have the empty set and link with nothing. component_id is the smallest doc_id
     reachable by links; rows that repeat an id keep their own sets, and a component whose rows all lack an id
@@ -295,42 +308,44 @@ def join(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
     def packed(sigs: list[np.ndarray], own: list[tuple[int, int]]) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array(np.concatenate(sigs).view(np.int64)), pa.array(np.repeat(np.array([d for d, _ in own], np.int64), [n for _, n in own]))], ["sig", "d1"])
 
+    # One shuffle by signature; sizes and fingerprints of the lists come from a window over it.
     posted = source.mapInArrow(post, "sig bigint, d1 bigint").repartition("sig").dropDuplicates(["sig", "d1"])
-    lists = posted.groupBy("sig").agg(F.count("*").alias("size"), F.bit_xor(F.xxhash64("d1")).alias("x1"), F.bit_xor(F.xxhash64("d1", F.lit(5))).alias("x2")).filter("size > 1")
-    once = lists.groupBy("size", "x1", "x2").agg(F.min("sig").alias("sig"))
-    members = posted.join(once.select("sig", "size"), "sig")
-    classes = stored(rows.filter("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows"), *(F.first(c).alias(c) for c in ("n", "p1", "p2", "p3", "p4"))), "classes")
-    # Blocks of a long list meet two by two; a member goes to as many tasks as its list has blocks.
-    dealt = (
-        members.withColumn("blocks", F.ceil(F.col("size") / BLOCK).cast("int")).withColumn("own", F.pmod(F.xxhash64("d1", F.lit(9)), F.col("blocks")).cast("int"))
-        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-        .select(F.xxhash64("sig", F.least("own", "other"), F.greatest("own", "other")).alias("task"), "d1", (F.col("own") <= F.col("other")).alias("l"), (F.col("own") >= F.col("other")).alias("r"))
-    )
+    own = Window.partitionBy("sig")
+    listed = posted.withColumns(
+        {"size": F.count("*").over(own), "x1": F.bit_xor(F.xxhash64("d1")).over(own), "x2": F.bit_xor(F.xxhash64("d1", F.lit(5))).over(own)}
+    ).filter("size > 1")
+    listed = stored(listed, "lists")
+    once = listed.groupBy("size", "x1", "x2").agg(F.min("sig").alias("sig")).select("sig")
+    members = listed.select("sig", "d1", "size").join(once, "sig", "left_semi")
+    classes = stored(rows.filter("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows"), *(F.first(c).alias(c) for c in ("n", *BITS))), "classes")
+
+    def dealt(groups: DataFrame, group: str) -> DataFrame:
+        """Blocks of a large group meet two by two: a member goes to as many tasks as its group has blocks."""
+        blocks = F.ceil(F.col("size") / BLOCK).cast("int")
+        cut = groups.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("d1", F.lit(9)), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+        task = F.xxhash64(group, F.least("own", "other"), F.greatest("own", "other"))
+        return cut.select(*(c for c in groups.columns if c not in (group, "size")), task.alias("task"), (F.col("own") <= F.col("other")).alias("l"), (F.col("own") >= F.col("other")).alias("r"))
+
+    def edges(g: dict[str, np.ndarray], root: np.ndarray) -> pa.RecordBatch:
+        hit = np.flatnonzero((root >= 0) & (root != np.arange(len(root))))
+        return pa.RecordBatch.from_arrays([pa.array(x) for x in (g["d1"][hit], g["d2"][hit], g["d1"][root[hit]], g["d2"][root[hit]])], ["a1", "a2", "b1", "b2"])
 
     def prune(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Members that sizes and parities leave a partner, in clusters named by their content."""
-        out: list[tuple] = []
         for g in runs(batches, "task"):
-            root = possible(g["n"], np.stack([g["p1"], g["p2"], g["p3"], g["p4"]], 1), g["l"], g["r"], percent)
-            for c in np.unique(root[root >= 0]):
-                own = np.flatnonzero(root == c)
-                key = xxhash.xxh3_64_intdigest(np.stack([g["d1"][own], g["d2"][own], g["l"][own] + 2 * g["r"][own].astype(np.int64)], 1).tobytes()) - (1 << 63)
-                out.append((np.full(len(own), key, np.int64), g["d1"][own], g["d2"][own], g["l"][own], g["r"][own]))
-            if len(out) > 2000:
-                yield together(out)
-                out = []
-        if out:
-            yield together(out)
-
-    def together(out: list[tuple]) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out)], ["cluster", "d1", "d2", "l", "r"])
-
-    attributes = classes.select("d1", "d2", "n", "p1", "p2", "p3", "p4")
-    clusters = dealt.join(attributes, "d1").repartition("task").sortWithinPartitions("task", "d1", "d2").mapInArrow(prune, "cluster bigint, d1 bigint, d2 bigint, l boolean, r boolean")
-    clusters = stored(clusters.dropDuplicates(), "clusters")
-
-    wanted = clusters.select("d1", "d2").distinct()
-    readers = bounded(stored(classes.join(wanted, ["d1", "d2"], "left_semi").select(F.col("rep").alias("_rep")).distinct(), "readers"))
+            yield edges(g, possible(g["n"], np.stack([g[b] for b in BITS], 1), g["l"], g["r"], percent))
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for g in runs(batches, "task"):
+            yield edges(g, forest([np.frombuffer(b, np.uint64) for b in g["body"]], np.flatnonzero(g["l"]), np.flatnonzero(g["r"]), percent))
+
+    pair = "a1 bigint, a2 bigint, b1 bigint, b2 bigint"
+    # Members that sizes and parities leave a partner: components of what may be linked bound those of what is.
+    attributes = classes.select("d1", "d2", "n", *BITS)
+    maybe = dealt(members, "sig").join(attributes, "d1").repartition("task").sortWithinPartitions("task", "d1", "d2").mapInArrow(prune, pair)
+    groups = _labelled(maybe)
+    sized = stored(groups.join(groups.groupBy("component").agg(F.count("*").alias("size")), "component"), "groups")
+
+    readers = bounded(stored(classes.join(sized.select("d1", "d2"), ["d1", "d2"], "left_semi").select(F.col("rep").alias("_rep")).distinct(), "readers"))
 
     def unfold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -339,22 +354,12 @@ def join(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(keys[:, 0]), pa.array(keys[:, 1]), pa.array([s.tobytes() for s in made], pa.binary())], ["d1", "d2", "body"])
 
     bodies = source.join(readers, F.col("doc_id").eqNullSafe(F.col("_rep")), "left_semi").mapInArrow(unfold, "d1 bigint, d2 bigint, body binary").dropDuplicates(["d1", "d2"])
-
-    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for g in runs(batches, "cluster"):
-            root = forest([np.frombuffer(b, np.uint64) for b in g["body"]], np.flatnonzero(g["l"]), np.flatnonzero(g["r"]), percent)
-            hit = np.flatnonzero(root != np.arange(len(root)))
-            if len(hit):
-                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (g["d1"][hit], g["d2"][hit], g["d1"][root[hit]], g["d2"][root[hit]])], ["a1", "a2", "b1", "b2"])
-
-    links = clusters.join(bodies, ["d1", "d2"]).repartition("cluster").sortWithinPartitions("cluster", "d1", "d2").mapInArrow(scan, "a1 bigint, a2 bigint, b1 bigint, b2 bigint")
-    links = stored(links.select(F.struct(F.col("a1").alias("d1"), F.col("a2").alias("d2")).alias("a"), F.struct(F.col("b1").alias("d1"), F.col("b2").alias("d2")).alias("b")), "links")
-    nodes = links.select(F.col("a").alias("id")).unionByName(links.select(F.col("b").alias("id"))).distinct()
-    labels = components(nodes, links).select(F.col("id.d1").alias("d1"), F.col("id.d2").alias("d2"), "component")
-    linked = classes.join(labels, ["d1", "d2"])
-    lowest = linked.groupBy("component").agg(F.min("rep").alias("component_id"))
+    linked = dealt(sized, "component").join(bodies, ["d1", "d2"]).repartition("task").sortWithinPartitions("task", "d1", "d2").mapInArrow(scan, pair)
+    labels = _labelled(linked)
+    found = classes.select("d1", "d2", "rep").join(labels, ["d1", "d2"])
+    lowest = found.groupBy("component").agg(F.min("rep").alias("component_id"))
     solved = (
-        linked.join(lowest, "component").select("d1", "d2", "component_id")
+        found.join(lowest, "component").select("d1", "d2", "component_id")
         .unionByName(classes.filter("rows > 1").join(labels, ["d1", "d2"], "left_anti").select("d1", "d2", F.col("rep").alias("component_id")))
     )
     return rows.join(solved, ["d1", "d2"], "left").select(
