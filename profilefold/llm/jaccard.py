@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from .common import components, stored, table
-from .textops import ASCII_LOWER, mix, pieces, window_hashes, word_hashes
+from .textops import ASCII_LOWER, mix, pieces, release, window_hashes, word_hashes
 
 PIECE = 4_000_000
 #: Counters of the sketch, and counters in one block of it.
@@ -39,6 +39,8 @@ BLOCK = 512
 #: Bits of a set's parity, and the columns that hold them.
 PARITY = 1024
 BITS = [f"p{i}" for i in range(PARITY // 64)]
+#: Sets of more shingles than WIDE_FROM have so many bits besides; those are looked at only where the others kept a pair.
+WIDE, WIDE_FROM = 8192, 2000
 #: Rows up to which a side (two or three longs a row) is broadcast; beyond, the join is shuffled.
 BROADCAST_ROWS = 1_000_000
 
@@ -56,9 +58,9 @@ def _class_of(shingles: np.ndarray) -> tuple[int, int]:
     return (d >> 64) - (1 << 63), (d & (1 << 64) - 1) - (1 << 63)
 
 
-def parity(shingles: np.ndarray) -> np.ndarray:
+def parity(shingles: np.ndarray, bits: int = PARITY) -> np.ndarray:
     """Bits of how often each bucket of hashes occurs, modulo 2. Two sets' bits differ in no more places than the sets."""
-    n = np.bincount((mix(shingles + np.uint64(0x7A57)) & np.uint64(PARITY - 1)).astype(np.int64), minlength=PARITY) & 1
+    n = np.bincount((mix(shingles + np.uint64(0x7A57)) & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
     return np.packbits(n.astype(np.uint8)).view(np.int64)
 
 
@@ -83,6 +85,26 @@ def runs(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[dict[str, np.n
         yield {k: np.concatenate([h[k] for h in held]) for k in held[0]}
 
 
+def edges(solved: Iterator[tuple[dict[str, np.ndarray], np.ndarray]]) -> Iterator[pa.RecordBatch]:
+    """(a1, a2, b1, b2) for each member of a group whose root is another one, many groups to a batch."""
+
+    def packed() -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out)], ["a1", "a2", "b1", "b2"])
+
+    out, held = [], 0
+    for g, root in solved:
+        hit = np.flatnonzero((root >= 0) & (root != np.arange(len(root))))
+        if len(hit):
+            out.append((g["d1"][hit], g["d2"][hit], g["d1"][root[hit]], g["d2"][root[hit]]))
+            held += len(hit)
+            if held > 20_000:
+                yield packed()
+                out, held = [], 0
+    if out:
+        yield packed()
+    release()
+
+
 def _texts(batch: pa.RecordBatch) -> Iterator[tuple[int, bytes | None]]:
     for at, texts in pieces(batch.column("text"), PIECE):
         for i, t in enumerate(texts):
@@ -143,11 +165,16 @@ def signatures(shingles: np.ndarray, light: int, percent: int, order: Order) ->
     return np.concatenate(out) if out else np.zeros(0, np.uint64)
 
 
-def possible(n: np.ndarray, bits: np.ndarray, left: np.ndarray, right: np.ndarray, percent: int) -> np.ndarray:
+def possible(n: np.ndarray, bits: np.ndarray, left: np.ndarray, right: np.ndarray, percent: int, wide: np.ndarray | None = None) -> np.ndarray:
     """For each set the smallest index it could be linked with over chains of possible links, or -1 if it has none.
 
     A link needs sizes within percent of each other, and at most as many unshared shingles as parities differ.
     """
+    if len(n) == 2 and wide is None:  # most lists
+        x, y = int(n[0]), int(n[1])
+        total = x + y
+        apart = int(np.bitwise_count((bits[0] ^ bits[1]).view(np.uint64)).sum()) if 100 * min(x, y) >= percent * max(x, y) else total
+        return np.array([0, 0] if apart <= total - 2 * -(-percent * total // (100 + percent)) and apart < total else [-1, -1])
     root, a, b = np.arange(len(n)), np.flatnonzero(left), np.flatnonzero(right)
     ends: list[tuple[np.ndarray, np.ndarray]] = []
     for at in range(0, len(a), 128):
@@ -160,6 +187,15 @@ def possible(n: np.ndarray, bits: np.ndarray, left: np.ndarray, right: np.ndarra
         i, j = np.nonzero(fits)
         ends.append((own[i], b[j]))
     i, j = (np.concatenate(x) for x in zip(*ends)) if ends else (np.zeros(0, int), np.zeros(0, int))
+    if wide is not None and len(i):
+        has = np.array([w is not None for w in wide])
+        more = np.stack([np.frombuffer(w, np.uint64) if w is not None else np.zeros(WIDE // 64, np.uint64) for w in wide])
+        keep = np.ones(len(i), bool)
+        for at in range(0, len(i), 4096):
+            a, b = i[at : at + 4096], j[at : at + 4096]
+            total = n[a] + n[b]
+            keep[at : at + 4096] = ~(has[a] & has[b]) | (np.bitwise_count(more[a] ^ more[b]).sum(1, dtype=np.int64) <= total - 2 * -(-percent * total // (100 + percent)))
+        i, j = i[keep], j[keep]
     while True:
         low = np.minimum(root[i], root[j])
         new = root.copy()
@@ -229,10 +265,11 @@ def _summary(docs: DataFrame, k: int) -> tuple[DataFrame, np.ndarray]:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sketch = np.zeros(SKETCH, np.int64)
         for batch in batches:
-            ids, out, pending, waiting = batch.column("doc_id"), [], [], 0
+            ids, out, pending, waiting, wide = batch.column("doc_id"), [], [], 0, []
             for _, text in _texts(batch):
                 s = shingle_set(text, k)
                 out.append((len(s), *_class_of(s), *parity(s).tolist()))
+                wide.append(parity(s, WIDE).tobytes() if len(s) > WIDE_FROM else None)
                 pending.append(s)
                 waiting += len(s)
                 if waiting > 500_000:
@@ -243,15 +280,15 @@ def _summary(docs: DataFrame, k: int) -> tuple[DataFrame, np.ndarray]:
             n = len(out)
             a = np.array(out, np.int64).reshape(n, 3 + len(BITS))
             none = pa.nulls(n, pa.int32())
-            yield pa.RecordBatch.from_arrays([ids, *(pa.array(a[:, c]) for c in range(3 + len(BITS))), none, pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary())], names)
+            yield pa.RecordBatch.from_arrays([ids, *(pa.array(a[:, c]) for c in range(3 + len(BITS))), pa.array(wide, pa.binary()), none, pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary())], names)
         task = TaskContext.get().partitionId()
         for b in range(SKETCH // SKETCH_BLOCK):
             own = sketch[b * SKETCH_BLOCK : (b + 1) * SKETCH_BLOCK]
             if own.any():
-                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), *(pa.nulls(1, pa.int64()) for _ in range(3 + len(BITS))), pa.array([b], pa.int32()), pa.array([task], pa.int64()), pa.array([zlib.compress(own.tobytes(), 1)], pa.binary())], names)
+                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), *(pa.nulls(1, pa.int64()) for _ in range(3 + len(BITS))), pa.nulls(1, pa.binary()), pa.array([b], pa.int32()), pa.array([task], pa.int64()), pa.array([zlib.compress(own.tobytes(), 1)], pa.binary())], names)
 
-    names = ["doc_id", "n", "d1", "d2", *BITS, "block", "task", "blob"]
-    both = stored(docs.mapInArrow(run, "doc_id bigint, n bigint, d1 bigint, d2 bigint, " + "".join(f"{b} bigint, " for b in BITS) + "block int, task bigint, blob binary"), "summary")
+    names = ["doc_id", "n", "d1", "d2", *BITS, "wide", "block", "task", "blob"]
+    both = stored(docs.mapInArrow(run, "doc_id bigint, n bigint, d1 bigint, d2 bigint, " + "".join(f"{b} bigint, " for b in BITS) + "wide binary, block int, task bigint, blob binary"), "summary")
     return both.filter("block is null").drop("block", "task", "blob"), _sum_sketch(both.filter("block is not null").select("block", "task", "blob"))
 
 
@@ -268,6 +305,10 @@ def _labelled(pairs: DataFrame) -> DataFrame:
     return components(nodes, pairs).select(F.col("id.d1").alias("d1"), F.col("id.d2").alias("d2"), "component")
 
 
+def _sized(groups: DataFrame) -> DataFrame:
+    return stored(groups.join(groups.groupBy("component").agg(F.count("*").alias("size")), "component"), "groups")
+
+
 def join(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of docs (columns doc_id, text).
 
@@ -326,24 +367,21 @@ def join(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
         task = F.xxhash64(group, F.least("own", "other"), F.greatest("own", "other"))
         return cut.select(*(c for c in groups.columns if c not in (group, "size")), task.alias("task"), (F.col("own") <= F.col("other")).alias("l"), (F.col("own") >= F.col("other")).alias("r"))
 
-    def edges(g: dict[str, np.ndarray], root: np.ndarray) -> pa.RecordBatch:
-        hit = np.flatnonzero((root >= 0) & (root != np.arange(len(root))))
-        return pa.RecordBatch.from_arrays([pa.array(x) for x in (g["d1"][hit], g["d2"][hit], g["d1"][root[hit]], g["d2"][root[hit]])], ["a1", "a2", "b1", "b2"])
-
     def prune(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for g in runs(batches, "task"):
-            yield edges(g, possible(g["n"], np.stack([g[b] for b in BITS], 1), g["l"], g["r"], percent))
+        return edges((g, possible(g["n"], np.stack([g[b] for b in BITS], 1), g["l"], g["r"], percent, g.get("wide"))) for g in runs(batches, "task"))
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for g in runs(batches, "task"):
-            yield edges(g, forest([np.frombuffer(b, np.uint64) for b in g["body"]], np.flatnonzero(g["l"]), np.flatnonzero(g["r"]), percent))
+        return edges((g, forest([np.frombuffer(b, np.uint64) for b in g["body"]], np.flatnonzero(g["l"]), np.flatnonzero(g["r"]), percent)) for g in runs(batches, "task"))
 
     pair = "a1 bigint, a2 bigint, b1 bigint, b2 bigint"
     # Members that sizes and parities leave a partner: components of what may be linked bound those of what is.
     attributes = classes.select("d1", "d2", "n", *BITS)
     maybe = dealt(members, "sig").join(attributes, "d1").repartition("task").sortWithinPartitions("task", "d1", "d2").mapInArrow(prune, pair)
-    groups = _labelled(maybe)
-    sized = stored(groups.join(groups.groupBy("component").agg(F.count("*").alias("size")), "component"), "groups")
+    sized = _sized(_labelled(maybe))
+    large = stored(rows.filter("wide is not null").join(sized.select("d1", "d2"), ["d1", "d2"], "left_semi").select("d1", "d2", "wide").dropDuplicates(["d1", "d2"]), "large")
+    if not large.isEmpty():
+        again = dealt(sized, "component").join(attributes, ["d1", "d2"]).join(large, ["d1", "d2"], "left").repartition("task").sortWithinPartitions("task", "d1", "d2").mapInArrow(prune, pair)
+        sized = _sized(_labelled(again))
 
     readers = bounded(stored(classes.join(sized.select("d1", "d2"), ["d1", "d2"], "left_semi").select(F.col("rep").alias("_rep")).distinct(), "readers"))
 

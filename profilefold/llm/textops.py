@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,6 +25,16 @@ def pieces(texts: pa.Array, limit: int) -> Iterator[tuple[int, list]]:
         total += int(n)
     if first < len(texts):
         yield first, texts.slice(first).to_pylist()
+    release()
+
+
+def release() -> None:
+    """Gives freed memory back to the system. Workers live on between tasks, and several share an executor's limit."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # no glibc
+        pass
 
 
 def mix(x: np.ndarray) -> np.ndarray:
