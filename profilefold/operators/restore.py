@@ -83,12 +83,14 @@ def tree(pairs: DataFrame, theta: DataFrame, trees: DataFrame, sequential: bool
     the belief of each item given those before it; that is the same value.
     """
     model = trees.select("gid", "child", "parent", "depth").join(theta.select("gid", "i", "j", "p").groupBy("gid").agg(F.collect_list(F.struct("i", "j", "p")).alias("theta")), "gid")
+    # A name and attribute of its own: both sides may stem from one plan.
+    model = model.select(F.col("gid").alias("known_gid"), "child", "parent", "depth", "theta")
     kinds = {f.name: f.dataType.simpleString() for f in pairs.schema.fields}
 
     def run(asked: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
         if asked.empty or known.empty:
             return pd.DataFrame({"pid": [], "gid": [], "s_hat": []})
-        known = known.sort_values(["depth", "child"])
+        known = known.sort_values(["depth", "child"], ignore_index=True)
         nodes = [(int(c), None if pd.isna(p) else int(p)) for c, p in zip(known["child"], known["parent"])]
         single, pair = _theta(pd.DataFrame([(t["i"], t["j"], t["p"]) for t in known["theta"].iloc[0]], columns=["i", "j", "p"]))
         place = {v: k for k, (v, _) in enumerate(nodes)}
@@ -108,12 +110,12 @@ def tree(pairs: DataFrame, theta: DataFrame, trees: DataFrame, sequential: bool
                     before = now
         return pd.DataFrame({"pid": asked["pid"], "gid": asked["gid"], "s_hat": asked["rho"] * p})
 
-    return pairs.groupBy("gid").cogroup(model.groupBy("gid")).applyInPandas(run, f"pid {kinds['pid']}, gid {kinds['gid']}, s_hat double")
+    return pairs.groupBy("gid").cogroup(model.groupBy("known_gid")).applyInPandas(run, f"pid {kinds['pid']}, gid {kinds['gid']}, s_hat double")
 
 
 def tree_local(pairs: DataFrame, theta: DataFrame, information: DataFrame, method: str = "kruskal") -> DataFrame:
     """As tree, but each pattern gets the maximum spanning tree over its own items; the estimate is the product along it."""
-    model = theta.join(information, ["gid", "i", "j"], "left").select("gid", "i", "j", "p", "mi")
+    model = theta.join(information, ["gid", "i", "j"], "left").select(F.col("gid").alias("known_gid"), "i", "j", "p", "mi")
     kinds = {f.name: f.dataType.simpleString() for f in pairs.schema.fields}
 
     def run(asked: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
@@ -132,7 +134,7 @@ def tree_local(pairs: DataFrame, theta: DataFrame, information: DataFrame, metho
             out.append(p)
         return pd.DataFrame({"pid": asked["pid"], "gid": asked["gid"], "s_hat": asked["rho"] * np.array(out)})
 
-    return pairs.groupBy("gid").cogroup(model.groupBy("gid")).applyInPandas(run, f"pid {kinds['pid']}, gid {kinds['gid']}, s_hat double")
+    return pairs.groupBy("gid").cogroup(model.groupBy("known_gid")).applyInPandas(run, f"pid {kinds['pid']}, gid {kinds['gid']}, s_hat double")
 
 
 def estimate(patterns: DataFrame, profiles: Profiles, method: str = "chain", background: DataFrame | None = None, order: str = "id", tree_method: str = "kruskal") -> DataFrame:
