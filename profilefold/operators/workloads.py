@@ -122,9 +122,9 @@ def errors(found: Baskets, patterns: DataFrame, groups: DataFrame, method: str,
     return restore.restored(patterns, picked)
 
 
-def compare(spark: SparkSession, sf_dir: str, name: str, Ks: list[int], methods: tuple[str, ...] = ("indep", "hybrid", "chain", "tree", "tree_local"), combo: int = 3, lam: float = 0.01, xi: float | None = None) -> DataFrame:
+def compare(spark: SparkSession, sf_dir: str, name: str, Ks: list[int], methods: tuple[str, ...] = ("indep", "hybrid", "chain", "tree", "tree_local"), combo: int = 3, lam: float = 0.01, xi: float | None = None, known: tuple[Baskets, DataFrame] | None = None) -> DataFrame:
     """workload, method, K, patterns, j: the error of each method at each K, all cuts of two dendrograms."""
-    found, patterns = prepared(spark, sf_dir, name, xi)
+    found, patterns = known or prepared(spark, sf_dir, name, xi)
     m = patterns.count()
     Ks = sorted({min(K, m) for K in Ks})
     bg = staged(profiles.background(found.types, found.total), "bg")

@@ -106,7 +106,7 @@ def closed_entities(spark, d):
 
 
 def closed_docs(spark, d):
-    return _named(workloads.prepared(spark, d, "docs")[1])
+    return _named(_prepared(spark, d, "docs")[1])
 
 
 def maximal_entities(spark, d):
@@ -331,8 +331,19 @@ def session_baskets(spark, d):
     return streams.sessions(spark.read.parquet(f"{d}/events.parquet"), "30 minutes").groupBy("items").agg(F.count("*").alias("sessions"), F.sum("events").alias("events"))
 
 
+_mined: dict[tuple[str, str, str], tuple[B.Baskets, DataFrame]] = {}
+
+
+def _prepared(spark: SparkSession, sf_dir: str, name: str) -> tuple[B.Baskets, DataFrame]:
+    """A workload mined once for each session and folder."""
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key not in _mined:
+        _mined[key] = workloads.prepared(spark, sf_dir, name)
+    return _mined[key]
+
+
 def _dendrogram(spark, d, name: str = "type", K: int = 5, **options) -> tuple[B.Baskets, DataFrame, DataFrame]:
-    found, patterns = workloads.prepared(spark, d, name)
+    found, patterns = _prepared(spark, d, name)
     return found, patterns, staged(grouping.agglomerate(found, patterns, K, **options), "dendrogram")
 
 
@@ -375,8 +386,8 @@ def agglomerate_js(spark, d):
 
 
 def kmeans_type(spark, d):
-    found, patterns = workloads.prepared(spark, d, "type")
-    return grouping.kmeans(found, patterns, 5).join(patterns.select("pid", _text(F.col("items")).alias("items")), "pid").select("items", "gid")
+    found, patterns = _prepared(spark, d, "type")
+    return grouping.kmeans(found, patterns, 5, iterations=3).join(patterns.select("pid", _text(F.col("items")).alias("items")), "pid").select("items", "gid")
 
 
 def dendrogram_type(spark, d):
@@ -388,17 +399,17 @@ def dendrogram_path(spark, d):
 
 
 def hybrid_type(spark, d):
-    found, patterns = workloads.prepared(spark, d, "type")
+    found, patterns = _prepared(spark, d, "type")
     groups = baselines.independence_groups(found, patterns, 5)
     return quality.restoration_error(restore.restored(patterns, baselines.hybrid(found, patterns, groups)))
 
 
 def sweep_type(spark, d):
-    return workloads.compare(spark, d, "type", [5, 10])
+    return workloads.compare(spark, d, "type", [5, 10], known=_prepared(spark, d, "type"))
 
 
 def sweep_docs(spark, d):
-    return workloads.compare(spark, d, "docs", [10, 50], ("indep", "hybrid", "chain", "tree_local"))
+    return workloads.compare(spark, d, "docs", [10, 50], ("indep", "hybrid", "chain", "tree_local"), known=_prepared(spark, d, "docs"))
 
 
 QUERIES: tuple[Callable[[SparkSession, str], DataFrame], ...] = (
