@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 #: Share of the background; the method leaves it open.
 LAMBDA = 0.01
+#: What a probability of 0 counts as in a logarithm.
+TINY = 1e-300
 
 
 def checked(lam: float) -> float:
@@ -30,5 +32,5 @@ def smooth_joint(p: Column, u: Column, lam: float = LAMBDA) -> Column:
 
 
 def log_ratio(p: Column, q: Column) -> Column:
-    """p ln(p / q), and 0 where p is 0."""
-    return F.when(p > 0, p * F.ln(p / q)).otherwise(F.lit(0.0))
+    """p ln(p / q), and 0 where p is 0. A q of 0 (a background of 0 or 1 leaves some) counts as TINY."""
+    return F.when(p > 0, p * F.ln(p / F.greatest(q, F.lit(TINY)))).otherwise(F.lit(0.0))

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from profilefold.functions.smoothing import LAMBDA, checked
+from profilefold.functions.smoothing import LAMBDA, TINY, checked
 from profilefold.operators import coverage, divergence, profiles
 from profilefold.plans.staging import staged
 from profilefold.sources.baskets import Baskets
@@ -44,8 +44,7 @@ class Models:
         self.p1[k] = np.clip([mix(s, u), 1 - mix(s, u)], 0, 1)
         cells = [(two, self.u2), (s[i] - two, u[i] - self.u2), (s[j] - two, u[j] - self.u2), (1 - s[i] - s[j] + two, 1 - u[i] - u[j] + self.u2)]
         self.p2[k] = np.clip([mix(p, q) for p, q in cells], 0, 1)
-        with np.errstate(divide="ignore"):
-            self.l1[k], self.l2[k] = np.maximum(np.log(self.p1[k]), -745), np.maximum(np.log(self.p2[k]), -745)
+        self.l1[k], self.l2[k] = np.log(np.maximum(self.p1[k], TINY)), np.log(np.maximum(self.p2[k], TINY))
 
     def divergence(self, k: int, others: np.ndarray, combo: int | str, k_first: np.ndarray, measure: str = "kl") -> np.ndarray:
         """Divergence between k and each of ``others``; k_first: whether k is the first argument."""
@@ -73,7 +72,7 @@ class Models:
                     continue
                 if measure == "js":
                     half = (p[k][None] + p[o]) / 2
-                    lh = np.maximum(np.log(np.maximum(half, 1e-320)), -745)
+                    lh = np.log(np.maximum(half, TINY))
                     terms = (p[k][None] * (l[k][None] - lh) + p[o] * (l[o] - lh)).sum(1) / 2
                 else:
                     apart = l[k][None] - l[o]
@@ -154,18 +153,19 @@ def merge_loop(chi: np.ndarray, rho: np.ndarray, u: np.ndarray, bits: np.ndarray
     return out
 
 
-def _inputs(baskets: Baskets, patterns: DataFrame) -> DataFrame:
-    """One row for each pattern with the packed positions of the types that support it.
+def _inputs(baskets: Baskets, patterns: DataFrame, group: F.Column | None = None, blocks: int = 1) -> DataFrame:
+    """Rows of the merging tasks: patterns (w null), and the types cut to the patterns' items (w set) for every block.
 
-    Types get positions on a bounded table: all of them up to EXACT_TYPES, else those of smallest hash, with the
-    weights scaled up. The pairwise background travels with the first row.
+    Cutting makes many types equal, which are summed. All of them go along up to EXACT_TYPES; beyond, those of smallest
+    hash, with weights scaled up, so that a task's size is bounded whatever the data.
     """
-    n = baskets.types.count()
-    types = baskets.types.withColumn("h", F.pmod(F.xxhash64("type_id", F.lit(3)), F.lit(1 << 30)))
+    group = F.lit(0) if group is None else group
+    types = staged(_cut(baskets.types, patterns).groupBy("items").agg(F.sum("w").cast("double").alias("w")), "cut")
+    n = types.count()
     if n > EXACT_TYPES:
-        types = types.filter(F.col("h") < int((1 << 30) * EXACT_TYPES / n))
-    cover = coverage.contains(types, patterns).groupBy("items").agg(F.collect_list(F.struct("type_id", "w")).alias("cover"))
-    return patterns.join(cover, "items", "left").select("pid", "items", "n", "sup", "cover")
+        types = types.filter(F.pmod(F.xxhash64("items", F.lit(3)), F.lit(1 << 30)) < int((1 << 30) * EXACT_TYPES / n)).withColumn("w", F.col("w") * (n / EXACT_TYPES))
+    types = types.select(F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"), F.lit(-1).alias("pid"), "items", F.lit(0.0).alias("sup"), "w")
+    return patterns.select(group.cast("int").alias("block"), F.col("pid").cast("int").alias("pid"), "items", "sup", F.lit(None).cast("double").alias("w")).unionByName(types)
 
 
 def agglomerate(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str = 3, lam: float = LAMBDA, tie: str = "gap", merge: str = "approx", direction: str = "low_high", measure: str = "kl", stop: float | None = None, union: str = "bitmap", engine: str = "arrow", blocks: int = 1) -> DataFrame:
@@ -192,61 +192,59 @@ def agglomerate(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str
         u[place[i], place[j]] = u[place[j], place[i]] = p
     total = float(baskets.total)
 
-    def arrays(g: pd.DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray | None, np.ndarray, np.ndarray]:
-        chi = np.zeros((len(g), d), bool)
-        for r, items in enumerate(g["items"]):
-            chi[r, [place[int(x)] for x in items]] = True
-        known: dict[int, int] = {}
-        for rows in g["cover"]:
-            for t in rows if rows is not None else ():
-                known.setdefault(t["type_id"], t["w"])
-        order = sorted(known)
-        at = {t: k for k, t in enumerate(order)}
-        bits = np.zeros((len(g), len(order)), bool)
-        for r, rows in enumerate(g["cover"]):
-            for t in rows if rows is not None else ():
-                bits[r, at[t["type_id"]]] = True
-        weights = np.array([known[t] for t in order], float)
-        return chi, g["sup"].to_numpy(float), np.packbits(bits, axis=1), weights, bits
-
-    def one(g: pd.DataFrame, target: int) -> list[tuple]:
-        chi, rho, bits, weights, _ = arrays(g)
-        scale = 1.0
-        if len(weights) and rho.max() > 0:  # sampled types: scale so that single patterns keep their share
-            covered = np.array([np.unpackbits(b)[: len(weights)] @ weights for b in bits]) / total
-            scale = float(np.median(rho[covered > 0] / covered[covered > 0])) if (covered > 0).any() else 1.0
+    def matrix(items: pd.Series) -> np.ndarray:
+        out = np.zeros((len(items), d), bool)
+        for r, own in enumerate(items):
+            out[r, [place[int(x)] for x in own]] = True
+        return out
+
+    def one(g: pd.DataFrame, types: pd.DataFrame, target: int) -> list[tuple]:
+        """Merges the clusters of g (items, sup, and patterns: the item sets whose transactions they unite)."""
+        held, weights = matrix(types["items"]), types["w"].to_numpy(float)
+        cover = np.zeros((len(g), len(held)), bool)
+        for r, sets in enumerate(g["patterns"]):
+            for own in sets:
+                cover[r] |= held[:, [place[int(x)] for x in own]].all(1)
         rebuild = None
         if merge == "exact":
-            # Types behind a pattern hold its items; an item's own column is the union over the patterns that hold it.
-            rebuild = _rebuilder(g, place, d, weights)
-        return merge_loop(chi, rho, u, bits if union == "bitmap" else None, weights * scale, total, target, combo, lam, tie, direction, measure, stop, rebuild)
+            i, j = np.triu_indices(d, 1)
+
+            def rebuild(row: np.ndarray, chi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+                w = np.unpackbits(row)[: len(weights)] * weights
+                both = (held * w[:, None]).T @ held / max(w.sum(), 1e-300) * np.outer(chi, chi)
+                return np.diag(both).copy(), both[i, j]
+
+        bits = np.packbits(cover, axis=1) if union == "bitmap" or merge == "exact" or tie == "overlap" else None
+        return merge_loop(matrix(g["items"]), g["sup"].to_numpy(float), u, bits, weights, total, target, combo, lam, tie, direction, measure, stop, rebuild)
+
+    def parted(g: pd.DataFrame) -> tuple[pd.DataFrame, pd.DataFrame]:
+        own = g[g["w"].isna()].sort_values("pid", ignore_index=True)
+        own["patterns"] = [[x] for x in own["items"]]
+        return own, g[g["w"].notna()]
 
-    inputs = _inputs(baskets, patterns)
-    if merge == "exact":
-        inputs = inputs.join(F.broadcast(baskets.types.agg(F.collect_list(F.struct("type_id", "items")).alias("held"))))
     if engine == "arrow" or blocks <= 1:
 
         def run(g: pd.DataFrame) -> pd.DataFrame:
-            g = g.sort_values("pid", ignore_index=True)
-            return pd.DataFrame(one(g, K), columns=["step", "left_id", "right_id", "new_id", "kl", "gap", "rho"])
+            own, types = parted(g)
+            return pd.DataFrame(one(own, types, K) if len(own) else [], columns=["step", "left_id", "right_id", "new_id", "kl", "gap", "rho"])
 
-        return inputs.withColumn("_all", F.lit(1)).groupBy("_all").applyInPandas(run, DENDROGRAM)
+        return _inputs(baskets, patterns).groupBy("block").applyInPandas(run, DENDROGRAM)
     if engine != "blocked":
         raise ValueError("engine is arrow, dataframe or blocked")
 
-    def block(g: pd.DataFrame) -> pd.DataFrame:
-        g = g.sort_values("pid", ignore_index=True)
+    def block(both: pd.DataFrame) -> pd.DataFrame:
+        g, types = parted(both)
         target = max(1, int(np.ceil(len(g) * max(K * 4 / m, 0.05))))
-        rows = one(g, min(target, len(g)))
+        rows = one(g, types, min(target, len(g))) if len(g) else []
         name = lambda k: int(g["pid"][k]) if k < len(g) else -1 - k  # noqa: E731 - negative: made in this block
-        return pd.DataFrame({"block": g["block"].iloc[0], "step": [r[0] for r in rows], "a": [name(r[1]) for r in rows], "b": [name(r[2]) for r in rows], "made": [-1 - r[3] for r in rows], "kl": [r[4] for r in rows], "gap": [r[5] for r in rows], "rho": [r[6] for r in rows]})
+        return pd.DataFrame({"block": both["block"].iloc[0], "step": [r[0] for r in rows], "a": [name(r[1]) for r in rows], "b": [name(r[2]) for r in rows], "made": [-1 - r[3] for r in rows], "kl": [r[4] for r in rows], "gap": [r[5] for r in rows], "rho": [r[6] for r in rows]})
 
-    dealt = inputs.withColumn("block", F.pmod(F.get("items", F.lit(0)), F.lit(blocks)))
+    dealt = _inputs(baskets, patterns, F.pmod(F.get("items", F.lit(0)), F.lit(blocks)), blocks)
     first = staged(dealt.groupBy("block").applyInPandas(block, "block int, step int, a int, b int, made int, kl double, gap double, rho double"), "blocks")
-    return _second_level(patterns, inputs, first, one, K, m)
+    return _second_level(baskets, patterns, first, one, K, m)
 
 
-def _second_level(patterns: DataFrame, inputs: DataFrame, first: DataFrame, one, K: int, m: int) -> DataFrame:
+def _second_level(baskets: Baskets, patterns: DataFrame, first: DataFrame, one, K: int, m: int) -> DataFrame:
     """Joins the blocks' merges into one numbering and merges what they left (dendrograms have at most m rows)."""
     rows = first.orderBy("block", "step").toPandas()
     number, out = {}, []
@@ -264,19 +262,21 @@ def _second_level(patterns: DataFrame, inputs: DataFrame, first: DataFrame, one,
         while k in parent:
             k = parent[k]
         top[p] = k
-    spark = patterns.sparkSession
-    link = spark.createDataFrame([(p, alive.index(k)) for p, k in top.items()], "pid int, gid int")
-    merged = inputs.join(F.broadcast(link), "pid").groupBy("gid").agg(
-        F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"), F.flatten(F.collect_list("cover")).alias("cover"), F.sum("sup").alias("sup"))
-
-    def run(g: pd.DataFrame) -> pd.DataFrame:
-        g = g.sort_values("gid", ignore_index=True)
-        left = one(g, min(K, len(g)))
+    place = {k: at for at, k in enumerate(alive)}
+    group = [place[top[p]] for p in range(m)]
+
+    def run(both: pd.DataFrame) -> pd.DataFrame:
+        types = both[both["w"].notna()]
+        own = both[both["w"].isna()].sort_values("pid", ignore_index=True)
+        own["gid"] = [group[p] for p in own["pid"]]
+        # A block's cluster starts anew with the items, and the summed share, of its patterns.
+        g = own.groupby("gid").agg(items=("items", lambda x: sorted({int(i) for s in x for i in s})), sup=("sup", lambda x: min(1.0, x.sum())), patterns=("items", list)).reset_index()
+        left = one(g, types, min(K, len(g)))
         name = lambda k: alive[int(g["gid"][k])] if k < len(g) else m + len(out) + k - len(g)
-        both = out + [(len(out) + s, name(a), name(b), name(n), kl, gp, rho) for s, a, b, n, kl, gp, rho in left]
-        return pd.DataFrame(both, columns=["step", "left_id", "right_id", "new_id", "kl", "gap", "rho"])
+        rows = out + [(len(out) + s, name(a), name(b), name(n), kl, gp, rho) for s, a, b, n, kl, gp, rho in left]
+        return pd.DataFrame(rows, columns=["step", "left_id", "right_id", "new_id", "kl", "gap", "rho"])
 
-    return merged.withColumn("_all", F.lit(1)).groupBy("_all").applyInPandas(run, DENDROGRAM)
+    return _inputs(baskets, patterns).groupBy("block").applyInPandas(run, DENDROGRAM)
 
 
 def _cut(types: DataFrame, patterns: DataFrame) -> DataFrame:
@@ -285,24 +285,6 @@ def _cut(types: DataFrame, patterns: DataFrame) -> DataFrame:
     return types.join(F.broadcast(used)).select("type_id", F.array_intersect("items", "used").alias("items"), "w")
 
 
-def _rebuilder(g: pd.DataFrame, place: dict[int, int], d: int, weights: np.ndarray):
-    """Exact probabilities of a merged cluster from the bitmap of its types."""
-    held = {t["type_id"]: t["items"] for t in g["held"].iloc[0]}
-    known = sorted({t["type_id"] for rows in g["cover"] for t in (rows if rows is not None else ())})
-    x = np.zeros((len(known), d))
-    for r, t in enumerate(known):
-        x[r, [place[int(v)] for v in held[t] if int(v) in place]] = 1
-    i, j = np.triu_indices(d, 1)
-
-    def rebuild(row: np.ndarray, chi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        w = np.unpackbits(row)[: len(weights)] * weights
-        both = (x * w[:, None]).T @ x / max(w.sum(), 1e-300)
-        inside = np.outer(chi, chi)
-        return np.diag(both) * chi, (both * inside)[i, j]
-
-    return rebuild
-
-
 def _by_queries(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str, lam: float, direction: str) -> DataFrame:
     """The same loop with a query for each step: distances by divergence.pairwise, merges by profiles.merge_approx."""
     spark = patterns.sparkSession
