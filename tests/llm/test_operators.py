@@ -260,3 +260,23 @@ def test_pipeline(spark, docs, tmp_path):
     second = P.STAGES[1][1](spark, docs, str(tmp_path))
     kept = sorted(r["doc_id"] for r in second.filter("doc_id is not null").collect())
     assert kept == sorted({r["component_id"] if r["n_shingles"] else r["doc_id"] for r in jaccard.join(docs.select("doc_id", "text")).filter("doc_id is not null").collect()})
+
+
+def test_pipeline_near_copies(spark, tmp_path):
+    import corpus_pipeline as P
+
+    rng, rows = random.Random(8), []
+    for k in range(12):
+        words = [f"w{rng.randrange(10**6)}" for _ in range(100)]
+        rows.append((10 * k, list(words)))
+        for c in range(1, k):
+            words[8 * c] = f"new{k}x{c}"
+            rows.append((10 * k + c, list(words)))
+        rows.append((1000 - k, words[: 100 - 3 * k]))
+    own = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for _, w in rows]
+    link = lambda a, b, percent: 100 * len(a & b) >= percent * len(a | b)
+    root = reach(len(rows), [(i, j) for i in range(len(rows)) for j in range(i) if link(own[i], own[j], 80)])
+    want = sorted(min(rows[j][0] for j in range(len(rows)) if root[j] == r) for r in set(root))
+    docs = spark.createDataFrame([(i, " ".join(w), "en", "s", 1) for i, w in rows], DOCS)
+    assert sorted(r["doc_id"] for r in P.drop_near_duplicates(spark, docs, str(tmp_path)).collect()) == want
+    assert len(want) < len({r["component_id"] for r in jaccard.join(docs).collect()})
