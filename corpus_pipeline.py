@@ -27,14 +27,14 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str, least:
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each component of the join of five-word shingles at 0.8 stays: the one with the smallest doc_id.
 
-    Rows without doc_id lose against rows that have one; of rows that repeat id and text one stays.
+    Rows without doc_id lose against rows that have one; of rows that repeat id and text one stays. Rows are told apart
+    by id and text, so a copy takes no other row of its id with it.
     """
     ship(spark)
     keyed = docs.withColumn("_key", F.xxhash64("text"))
-    found = stored(jaccard.join(docs.select("doc_id", "text"), k=5, percent=80), "found")
-    lost = found.filter((F.col("n_shingles") > 0) & F.col("component_id").isNotNull() & ~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_lost")).distinct()
-    kept = keyed.join(jaccard.bounded(stored(lost, "lost")), F.col("doc_id").eqNullSafe(F.col("_lost")), "left_anti")
-    if not found.groupBy("doc_id").agg(F.count("*").alias("n")).filter("n > 1").isEmpty():
+    lost = jaccard.copies(keyed.select("doc_id", "text", F.col("_key").alias("key")), k=5, percent=80).select(F.col("doc_id").alias("_lost"), F.col("key").alias("_copy"))
+    kept = keyed.join(jaccard.bounded(stored(lost, "lost")), F.col("doc_id").eqNullSafe(F.col("_lost")) & (F.col("_key") == F.col("_copy")), "left_anti")
+    if not keyed.groupBy("doc_id", "_key").agg(F.count("*").alias("n")).filter("n > 1").isEmpty():
         kept = kept.dropDuplicates(["doc_id", "_key"])
     return kept.select(docs.columns)
 

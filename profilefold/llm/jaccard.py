@@ -260,12 +260,12 @@ def _sum_sketch(parts: DataFrame) -> np.ndarray:
 
 
 def _summary(docs: DataFrame, k: int) -> tuple[DataFrame, np.ndarray]:
-    """doc_id, n, d1, d2, p0.. of every row (d1, d2: the class of its set; p0..: its parity), and the summed sketch."""
+    """doc_id, key, n, d1, d2, p0.. of every row (d1, d2: the class of its set; p0..: its parity), and the summed sketch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sketch = np.zeros(SKETCH, np.int64)
         for batch in batches:
-            ids, out, pending, waiting, wide = batch.column("doc_id"), [], [], 0, []
+            ids, keys, out, pending, waiting, wide = batch.column("doc_id"), batch.column("key"), [], [], 0, []
             for _, text in _texts(batch):
                 s = shingle_set(text, k)
                 out.append((len(s), *_class_of(s), *parity(s).tolist()))
@@ -280,15 +280,15 @@ def _summary(docs: DataFrame, k: int) -> tuple[DataFrame, np.ndarray]:
             n = len(out)
             a = np.array(out, np.int64).reshape(n, 3 + len(BITS))
             none = pa.nulls(n, pa.int32())
-            yield pa.RecordBatch.from_arrays([ids, *(pa.array(a[:, c]) for c in range(3 + len(BITS))), pa.array(wide, pa.binary()), none, pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary())], names)
+            yield pa.RecordBatch.from_arrays([ids, keys, *(pa.array(a[:, c]) for c in range(3 + len(BITS))), pa.array(wide, pa.binary()), none, pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary())], names)
         task = TaskContext.get().partitionId()
         for b in range(SKETCH // SKETCH_BLOCK):
             own = sketch[b * SKETCH_BLOCK : (b + 1) * SKETCH_BLOCK]
             if own.any():
-                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), *(pa.nulls(1, pa.int64()) for _ in range(3 + len(BITS))), pa.nulls(1, pa.binary()), pa.array([b], pa.int32()), pa.array([task], pa.int64()), pa.array([zlib.compress(own.tobytes(), 1)], pa.binary())], names)
+                yield pa.RecordBatch.from_arrays([*(pa.nulls(1, pa.int64()) for _ in range(5 + len(BITS))), pa.nulls(1, pa.binary()), pa.array([b], pa.int32()), pa.array([task], pa.int64()), pa.array([zlib.compress(own.tobytes(), 1)], pa.binary())], names)
 
-    names = ["doc_id", "n", "d1", "d2", *BITS, "wide", "block", "task", "blob"]
-    both = stored(docs.mapInArrow(run, "doc_id bigint, n bigint, d1 bigint, d2 bigint, " + "".join(f"{b} bigint, " for b in BITS) + "wide binary, block int, task bigint, blob binary"), "summary")
+    names = ["doc_id", "key", "n", "d1", "d2", *BITS, "wide", "block", "task", "blob"]
+    both = stored(docs.mapInArrow(run, "doc_id bigint, key bigint, n bigint, d1 bigint, d2 bigint, " + "".join(f"{b} bigint, " for b in BITS) + "wide binary, block int, task bigint, blob binary"), "summary")
     return both.filter("block is null").drop("block", "task", "blob"), _sum_sketch(both.filter("block is not null").select("block", "task", "blob"))
 
 
@@ -309,15 +309,11 @@ def _sized(groups: DataFrame) -> DataFrame:
     return stored(groups.join(groups.groupBy("component").agg(F.count("*").alias("size")), "component"), "groups")
 
 
-def join(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
-    """doc_id, n_shingles, component_id for every row of docs (columns doc_id, text).
-
-    Null and wordless texts have the empty set and link with nothing. component_id is the smallest doc_id
-    reachable by links; rows that repeat an id keep their own sets, and a component whose rows all lack an id
-    has none. Hashes of words, shingles and classes have 64, 64 and 128 bits; equal hashes count as equal.
-    """
+def _solve(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFrame]:
+    """The rows of docs (columns doc_id, text, key) with their classes, and component_id, c1, c2 of each class (d1, d2)
+    that repeats or has links; c1, c2 name the component."""
     spark = docs.sparkSession
-    source = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("binary").alias("text"))
+    source = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("binary").alias("text"), F.col("key").cast("bigint").alias("key"))
     rows, counts = _summary(source, k)
     sizes = {int(r["n"]): r["sets"] for r in rows.filter("n > 0").groupBy(F.least("n", F.lit(100)).alias("n")).agg(F.count("*").alias("sets")).collect()}
     total = int(counts.sum())
@@ -397,14 +393,37 @@ def join(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
     found = classes.select("d1", "d2", "rep").join(labels, ["d1", "d2"])
     lowest = found.groupBy("component").agg(F.min("rep").alias("component_id"))
     solved = (
-        found.join(lowest, "component").select("d1", "d2", "component_id")
-        .unionByName(classes.filter("rows > 1").join(labels, ["d1", "d2"], "left_anti").select("d1", "d2", F.col("rep").alias("component_id")))
+        found.join(lowest, "component").select("d1", "d2", "component_id", F.col("component.d1").alias("c1"), F.col("component.d2").alias("c2"))
+        .unionByName(classes.filter("rows > 1").join(labels, ["d1", "d2"], "left_anti").select("d1", "d2", F.col("rep").alias("component_id"), F.col("d1").alias("c1"), F.col("d2").alias("c2")))
     )
-    return rows.join(solved, ["d1", "d2"], "left").select(
+    return rows, solved
+
+
+def join(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
+    """doc_id, n_shingles, component_id for every row of docs (columns doc_id, text).
+
+    Null and wordless texts have the empty set and link with nothing. component_id is the smallest doc_id
+    reachable by links; rows that repeat an id keep their own sets, and a component whose rows all lack an id
+    has none. Hashes of words, shingles and classes have 64, 64 and 128 bits; equal hashes count as equal.
+    """
+    rows, solved = _solve(docs.withColumn("key", F.lit(0)), k, percent)
+    return rows.join(solved.drop("c1", "c2"), ["d1", "d2"], "left").select(
         "doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.coalesce("component_id", "doc_id")).otherwise(F.col("doc_id")).alias("component_id")
     )
 
 
+def copies(docs: DataFrame, k: int, percent: int) -> DataFrame:
+    """doc_id, key of the rows of docs (columns doc_id, text, key) that are not their component's first.
+
+    key tells texts of one id apart. First is the smallest doc_id, rows without one last, then the smallest key.
+    """
+    rows, solved = _solve(docs, k, percent)
+    members = stored(rows.join(solved, ["d1", "d2"]).select("doc_id", "key", "component_id", "c1", "c2"), "members")
+    lowest = F.col("doc_id").eqNullSafe(F.col("component_id"))
+    first = members.filter(lowest).groupBy("c1", "c2").agg(F.min("key").alias("first"))
+    return members.join(first, ["c1", "c2"]).filter(~(lowest & (F.col("key") == F.col("first")))).select("doc_id", "key").distinct()
+
+
 def op3_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return join(table(spark, sf_dir, "documents"))
 

@@ -280,3 +280,14 @@ def test_pipeline_near_copies(spark, tmp_path):
     docs = spark.createDataFrame([(i, " ".join(w), "en", "s", 1) for i, w in rows], DOCS)
     assert sorted(r["doc_id"] for r in P.drop_near_duplicates(spark, docs, str(tmp_path)).collect()) == want
     assert len(want) < len({r["component_id"] for r in jaccard.join(docs).collect()})
+
+
+def test_pipeline_drops_only_the_copy(spark, tmp_path):
+    import corpus_pipeline as P
+
+    rng = random.Random(6)
+    text = [prose(rng, 40, [f"v{k}" for k in range(500)]) for _ in range(7)]
+    rows = [(1, text[0]), (None, text[0]), (None, text[1]), (None, text[2] + " end"), (None, text[2]), (5, text[3]), (5, text[0].upper()), (5, text[4]), (7, text[5] + " end"), (7, text[5]), (8, text[6]), (8, text[6])]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], DOCS)
+    got = [(r["doc_id"], r["text"].removesuffix(" end")) for r in P.drop_near_duplicates(spark, docs, str(tmp_path)).collect()]
+    assert sorted(got, key=str) == sorted([(1, text[0]), (None, text[1]), (None, text[2]), (5, text[3]), (5, text[4]), (7, text[5]), (8, text[6])], key=str)
