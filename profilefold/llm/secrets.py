@@ -40,7 +40,10 @@ FORMATS: dict[str, tuple] = {
     "web_token": ("eyJhbGciOi", (_BASE62, 26), ".eyJ", (_URL64, 60), ".", (_URL64, 43)),
 }
 CANDIDATE = re.compile(r"[A-Za-z0-9][A-Za-z0-9_+/=.-]{15,}")
-_DIGIT = re.compile(r"[0-9]")
+#: Fewest characters of a learned credential.
+LEAST = 16
+SIGNS = "_+/=.-"
+_DIGIT, _SIGN = re.compile(r"[0-9]"), re.compile(r"[_+/=.-]")
 _WORDS = ("passw", "secret", "token", "api")
 #: Symbols a candidate's characters stand for once its literal head is over.
 HEAD = 4
@@ -53,15 +56,15 @@ def labelled(seed: int = 11, each: int = 80) -> dict[str, list[str]]:
     return {kind: ["".join(map(draw, parts)) for _ in range(each)] for kind, parts in FORMATS.items()}
 
 
+def _symbol(c: str, i: int) -> str:
+    if i < HEAD or not c.isascii() or not c.isalnum():
+        return c
+    return "9" if c.isdigit() else "a" if c.islower() else "A"
+
+
 def symbols(text: str) -> list[str]:
     """The first characters stand for themselves, later ones for their class; signs always for themselves."""
-    out = []
-    for i, c in enumerate(text):
-        if i < HEAD or not c.isascii() or not c.isalnum():
-            out.append(c)
-        else:
-            out.append("9" if c.isdigit() else "a" if c.islower() else "A")
-    return out
+    return [_symbol(c, i) for i, c in enumerate(text)]
 
 
 class Automaton:
@@ -155,23 +158,29 @@ class Automaton:
             self._deep = {r for r, d in depth.items() if d >= HEAD}
         return q in self._deep
 
-    def rate(self, text: str) -> float | None:
-        """Natural log-likelihood per symbol, the end included; None where the automaton does not accept."""
-        at, total, n = 0, 0.0, 0
-        for c in symbols(text):
+    def walk(self, text: str, start: int, stop: int) -> Iterator[tuple[int, float]]:
+        """(end, natural log-likelihood per symbol, the end included) wherever text[start:end] is accepted, end <= stop."""
+        at, total = 0, 0.0
+        for n in range(stop - start):
+            c = _symbol(text[start + n], n)
             if c not in self.next[at]:
-                return None
+                return
             total += math.log(self.count[at][c] / self._total(at))
-            at, n = self.next[at][c], n + 1
-        if not self.end[at]:
-            return None
-        return (total + math.log(self.end[at] / self._total(at))) / (n + 1)
+            at = self.next[at][c]
+            if self.end[at]:
+                yield start + n + 1, (total + math.log(self.end[at] / self._total(at))) / (n + 2)
 
-    def accepts(self, text: str) -> float | None:
-        if not self.shortest * 0.8 <= len(text) <= self.longest * 1.25:
-            return None
-        r = self.rate(text)
-        return r if r is not None and r >= self.least else None
+    def rate(self, text: str) -> float | None:
+        """Log-likelihood per symbol of the whole text; None where the automaton does not accept."""
+        return next((r for end, r in self.walk(text, 0, len(text)) if end == len(text)), None)
+
+    def accepts(self, text: str, start: int, stop: int) -> tuple[int, float] | None:
+        """The last end, at stop or before a sign, of a string as likely as the labelled samples, and its rate."""
+        last = None
+        for end, r in self.walk(text, start, stop):
+            if (end == stop or text[end] in SIGNS) and end - start >= LEAST and r >= self.least and self.shortest * 0.8 <= end - start <= self.longest * 1.25:
+                last = end, r
+        return last
 
 
 def learn(samples: dict[str, list[str]] | None = None) -> dict[str, Automaton]:
@@ -193,19 +202,25 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
 
 
 def learned_spans(text: str, automata: dict[str, Automaton], base: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
-    """Spans that automata add; none overlaps a span of the base."""
+    """Spans that automata add; none overlaps a span of the base or another one.
+
+    A credential starts a run of candidate characters or follows a sign in it, and ends with the run or before a sign:
+    it may be glued to a name, a path or a host. The longest one from the first start wins.
+    """
     out = []
     if not _DIGIT.search(text):
         return out
     for m in CANDIDATE.finditer(text):
-        a, b = m.span()
-        value = m[0].rstrip(".=-/+_")
-        b = a + len(value)
-        if not _DIGIT.search(value) or any(x < b and a < y for _, x, y in base):
-            continue
-        rates = [(r, k) for k, auto in automata.items() if (r := auto.accepts(value)) is not None]
-        if rates:
-            out.append((max(rates)[1], a, b))
+        done, b = m.start(), m.start() + len(m[0].rstrip(".=/+"))
+        for start in (done, *(x.end() for x in _SIGN.finditer(text, done, b))):
+            if start < done:
+                continue
+            found = [(*x, k) for k, auto in automata.items() if (x := auto.accepts(text, start, b)) and _DIGIT.search(text, start, x[0])]
+            if found:
+                end, _, kind = max(found)
+                if not any(x < end and start < y for _, x, y in base):
+                    out.append((kind, start, end))
+                    done = end
     return out
 
 

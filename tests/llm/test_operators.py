@@ -291,3 +291,14 @@ def test_pipeline_drops_only_the_copy(spark, tmp_path):
     docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], DOCS)
     got = [(r["doc_id"], r["text"].removesuffix(" end")) for r in P.drop_near_duplicates(spark, docs, str(tmp_path)).collect()]
     assert sorted(got, key=str) == sorted([(1, text[0]), (None, text[1]), (None, text[2]), (5, text[3]), (5, text[4]), (7, text[5]), (8, text[6])], key=str)
+
+
+@pytest.mark.parametrize("before, after", [("STRIPE_KEY=", ""), ("js?key=", "&v=2"), ("https://h/", "/x"), ("conf.d/a.b.", ". Then"), ("MY-", "=")])
+def test_secrets_glued_to_signs(before, after):
+    automata = secrets.learn()
+    for kind in ("chat_bot", "code_host", "payment", "registry"):
+        for v in filter(re.compile("[0-9]").search, secrets.labelled(seed=9)[kind]):
+            assert secrets.learned_spans(before + v + after, automata, []) == [(kind, len(before), len(before) + len(v))]
+    maps = secrets.labelled(seed=9)["maps"]
+    assert sum(any(k == "maps" for k, _, _ in secrets.learned_spans(before + v + after, automata, [])) for v in maps) >= 0.95 * len(maps)
+    assert secrets.learned_spans("api_key=" + maps[0], automata, [("assign", 8, 8 + len(maps[0]))]) == []
