@@ -30,14 +30,14 @@ BASE = (
     ("hex", re.compile(r"[0-9a-f]{32,}"), 0, 32),
 )
 _BASE62, _URL64 = string.ascii_letters + string.digits, string.ascii_letters + string.digits + "-_"
-#: Public credential formats, as literal text or (alphabet, length) parts. Labelled samples are drawn from them.
+#: Public credential formats, as literal text or (alphabet, fewest, most) parts. Labelled samples are drawn from them.
 FORMATS: dict[str, tuple] = {
-    "code_host": ("ghp_", (_BASE62, 36)),
-    "chat_bot": ("xoxb-", (string.digits, 12), "-", (string.digits, 12), "-", (_BASE62, 24)),
-    "maps": ("AIza", (_URL64, 35)),
-    "payment": ("sk_live_", (_BASE62, 24)),
-    "registry": ("npm_", (_BASE62, 36)),
-    "web_token": ("eyJhbGciOi", (_BASE62, 26), ".eyJ", (_URL64, 60), ".", (_URL64, 43)),
+    "code_host": ("ghp_", (_BASE62, 36, 36)),
+    "chat_bot": ("xoxb-", (string.digits, 10, 13), "-", (string.digits, 10, 13), "-", (_BASE62, 24, 24)),
+    "maps": ("AIza", (_URL64, 35, 35)),
+    "payment": ("sk_live_", (_BASE62, 24, 99)),
+    "registry": ("npm_", (_BASE62, 36, 36)),
+    "web_token": ("eyJhbGciOi", (_BASE62, 10, 60), ".eyJ", (_URL64, 30, 400), ".", (_URL64, 43, 86)),
 }
 CANDIDATE = re.compile(r"[A-Za-z0-9][A-Za-z0-9_+/=.-]{15,}")
 #: Fewest characters of a learned credential.
@@ -49,10 +49,10 @@ _WORDS = ("passw", "secret", "token", "api")
 HEAD = 4
 
 
-def labelled(seed: int = 11, each: int = 80) -> dict[str, list[str]]:
+def labelled(seed: int = 11, each: int = 240) -> dict[str, list[str]]:
     """Samples of every public format, drawn by rule."""
     rng = random.Random(seed)
-    draw = lambda part: part if isinstance(part, str) else "".join(rng.choice(part[0]) for _ in range(part[1]))
+    draw = lambda part: part if isinstance(part, str) else "".join(rng.choice(part[0]) for _ in range(rng.randint(*part[1:])))
     return {kind: ["".join(map(draw, parts)) for _ in range(each)] for kind, parts in FORMATS.items()}
 
 
@@ -89,7 +89,6 @@ class Automaton:
         self._fold()
         rates = [r for r in map(self.rate, samples) if r is not None]
         self.least = min(rates) - slack if rates else math.inf
-        self.shortest, self.longest = (min(map(len, samples)), max(map(len, samples))) if samples else (1, 0)
 
     def _total(self, q: int) -> int:
         return self.end[q] + sum(self.count[q].values())
@@ -178,7 +177,7 @@ class Automaton:
         """The last end, at stop or before a sign, of a string as likely as the labelled samples, and its rate."""
         last = None
         for end, r in self.walk(text, start, stop):
-            if (end == stop or text[end] in SIGNS) and end - start >= LEAST and r >= self.least and self.shortest * 0.8 <= end - start <= self.longest * 1.25:
+            if (end == stop or text[end] in SIGNS) and end - start >= LEAST and r >= self.least:
                 last = end, r
         return last
 

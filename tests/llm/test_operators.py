@@ -302,3 +302,14 @@ def test_secrets_glued_to_signs(before, after):
     maps = secrets.labelled(seed=9)["maps"]
     assert sum(any(k == "maps" for k, _, _ in secrets.learned_spans(before + v + after, automata, [])) for v in maps) >= 0.95 * len(maps)
     assert secrets.learned_spans("api_key=" + maps[0], automata, [("assign", 8, 8 + len(maps[0]))]) == []
+
+
+@pytest.mark.parametrize("length", [30, 100, 200, 600, 1500])
+def test_secrets_of_any_length(length):
+    rng, automata = random.Random(length), secrets.learn()
+    draw = lambda alphabet, n: "".join(rng.choice(alphabet) for _ in range(n))
+    tokens = [f"eyJhbGciOi{draw(secrets._BASE62, 26)}.eyJ{draw(secrets._URL64, length)}.{draw(secrets._URL64, 43)}" for _ in range(40)]
+    got = [secrets.learned_spans(f"see {v} there", automata, []) for v in tokens]
+    assert all(k == "web_token" for g in got for k, _, _ in g) and sum(g == [("web_token", 4, 4 + len(v))] for g, v in zip(got, tokens)) >= 34
+    v = "sk_live_" + draw(secrets._BASE62, 99)
+    assert secrets.learned_spans(v, automata, []) == [("payment", 0, len(v))]
