@@ -19,10 +19,16 @@ EXACT_TYPES = 1 << 20
 DENDROGRAM = "step int, left_id int, right_id int, new_id int, kl double, gap double, rho double"
 
 
+def single(chi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Single and pair probabilities of one pattern: its transactions hold all its items."""
+    i, j = np.triu_indices(len(chi), 1)
+    return chi.astype(float), (chi[i] & chi[j]).astype(float)
+
+
 class Models:
     """Clusters as arrays over all pairs of the items: cell probabilities, smoothed ones and their logarithms."""
 
-    def __init__(self, chi: np.ndarray, rho: np.ndarray, u: np.ndarray, lam: float, room: int):
+    def __init__(self, chi: np.ndarray, rho: np.ndarray, u: np.ndarray, lam: float, room: int, start: tuple[np.ndarray, np.ndarray] | None = None):
         m, d = chi.shape
         self.i, self.j = np.triu_indices(d, 1)
         self.lam, self.d = lam, d
@@ -34,7 +40,8 @@ class Models:
         self.p1, self.l1 = np.zeros((room, 2, d)), np.zeros((room, 2, d))
         self.p2, self.l2 = np.zeros((room, 4, len(self.i))), np.zeros((room, 4, len(self.i)))
         for k in range(m):
-            self.put(k, chi[k], rho[k], chi[k].astype(float), (chi[k][self.i] & chi[k][self.j]).astype(float))
+            one, two = single(chi[k]) if start is None else (start[0][k], start[1][k])
+            self.put(k, chi[k], rho[k], one, two)
 
     def put(self, k: int, chi: np.ndarray, rho: float, one: np.ndarray, two: np.ndarray) -> None:
         self.chi[k], self.rho[k], self.one[k], self.two[k] = chi, rho, one, two
@@ -82,16 +89,16 @@ class Models:
         return out
 
 
-def merge_loop(chi: np.ndarray, rho: np.ndarray, u: np.ndarray, bits: np.ndarray | None, weights: np.ndarray, total: float, K: int, combo: int | str = 3, lam: float = LAMBDA, tie: str = "gap", direction: str = "low_high", measure: str = "kl", stop: float | None = None, rebuild=None) -> list[tuple]:
+def merge_loop(chi: np.ndarray, rho: np.ndarray, u: np.ndarray, bits: np.ndarray | None, weights: np.ndarray, total: float, K: int, combo: int | str = 3, lam: float = LAMBDA, tie: str = "gap", direction: str = "low_high", measure: str = "kl", stop: float | None = None, rebuild=None, start: tuple[np.ndarray, np.ndarray] | None = None) -> list[tuple]:
     """Merges the nearest two clusters until K are left: (left, right, new, kl, gap, rho) for each step.
 
     Distances are rounded to 1e-9, so that equal ones are equal on any machine; then the tie measure decides, then
     the ids. Only distances to the new cluster are computed in a step. bits: packed transactions of each pattern, or
-    None if shares of unions are bounded by their sum.
+    None if shares of unions are bounded by their sum. start: single and pair probabilities of clusters merged before.
     """
     m = len(chi)
     room = 2 * m - K
-    model = Models(chi, rho, u, lam, room)
+    model = Models(chi, rho, u, lam, room, start)
     cover = None if bits is None else np.zeros((room, bits.shape[1]), np.uint8)
     if cover is not None:
         cover[:m] = bits
@@ -198,8 +205,11 @@ def agglomerate(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str
             out[r, [place[int(x)] for x in own]] = True
         return out
 
-    def one(g: pd.DataFrame, types: pd.DataFrame, target: int) -> list[tuple]:
-        """Merges the clusters of g (items, sup, and patterns: the item sets whose transactions they unite)."""
+    def one(g: pd.DataFrame, types: pd.DataFrame, target: int, start=None) -> list[tuple]:
+        """Merges the clusters of g (items, sup, and patterns: the item sets whose transactions they unite).
+
+        start(g) are the models of clusters that are merged already; without it each is a single pattern.
+        """
         held, weights = matrix(types["items"]), types["w"].to_numpy(float)
         cover = np.zeros((len(g), len(held)), bool)
         for r, sets in enumerate(g["patterns"]):
@@ -215,7 +225,13 @@ def agglomerate(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str
                 return np.diag(both).copy(), both[i, j]
 
         bits = np.packbits(cover, axis=1) if union == "bitmap" or merge == "exact" or tie == "overlap" else None
-        return merge_loop(matrix(g["items"]), g["sup"].to_numpy(float), u, bits, weights, total, target, combo, lam, tie, direction, measure, stop, rebuild)
+        chi, began = matrix(g["items"]), None
+        if start is not None:
+            began = start(matrix)
+            for k, sets in enumerate(g["patterns"]):
+                if rebuild is not None and len(sets) > 1:
+                    began[0][k], began[1][k] = rebuild(bits[k], chi[k])
+        return merge_loop(chi, g["sup"].to_numpy(float), u, bits, weights, total, target, combo, lam, tie, direction, measure, stop, rebuild, began)
 
     def parted(g: pd.DataFrame) -> tuple[pd.DataFrame, pd.DataFrame]:
         own = g[g["w"].isna()].sort_values("pid", ignore_index=True)
@@ -269,9 +285,22 @@ def _second_level(baskets: Baskets, patterns: DataFrame, first: DataFrame, one,
         types = both[both["w"].notna()]
         own = both[both["w"].isna()].sort_values("pid", ignore_index=True)
         own["gid"] = [group[p] for p in own["pid"]]
-        # A block's cluster starts anew with the items, and the summed share, of its patterns.
-        g = own.groupby("gid").agg(items=("items", lambda x: sorted({int(i) for s in x for i in s})), sup=("sup", lambda x: min(1.0, x.sum())), patterns=("items", list)).reset_index()
-        left = one(g, types, min(K, len(g)))
+        g = own.groupby("gid").agg(items=("items", lambda x: sorted({int(i) for s in x for i in s})), patterns=("items", list)).reset_index()
+        rho = dict(zip(own["pid"], own["sup"])) | {r[3]: r[6] for r in out}
+        g["sup"] = [rho[alive[k]] for k in g["gid"]]
+
+        def models(matrix) -> tuple[np.ndarray, np.ndarray]:
+            """The blocks' merges again, on probabilities only; those of merged clusters are let go."""
+            items = dict(zip(own["pid"], own["items"]))
+            held: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+            take = lambda k: held.pop(k) if k in held else single(matrix(pd.Series([items[k]]))[0])
+            for _, a, b, new, *_ in out:
+                (p1, p2), (q1, q2) = take(a), take(b)
+                held[new] = (rho[a] * p1 + rho[b] * q1) / (rho[a] + rho[b]), (rho[a] * p2 + rho[b] * q2) / (rho[a] + rho[b])
+            both = [take(alive[k]) for k in g["gid"]]
+            return np.array([x for x, _ in both]), np.array([x for _, x in both])
+
+        left = one(g, types, min(K, len(g)), models)
         name = lambda k: alive[int(g["gid"][k])] if k < len(g) else m + len(out) + k - len(g)
         rows = out + [(len(out) + s, name(a), name(b), name(n), kl, gp, rho) for s, a, b, n, kl, gp, rho in left]
         return pd.DataFrame(rows, columns=["step", "left_id", "right_id", "new_id", "kl", "gap", "rho"])

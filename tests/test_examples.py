@@ -194,3 +194,66 @@ def test_empty_patterns_and_unknown_items(spark, table1):
     assert row["s_hat"] is None
     none = closed.limit(0)
     assert mining.closed(none).count() == 0 and profiles.build(found.types, found.total, none.select("items", F.lit(0).alias("gid"))).theta.count() == 0
+
+
+def plain_merges(live, new, K, u, weights, data, exact, lam=0.01):
+    """Merges of live (chi, rho, theta, cover by id) down to K clusters, combination 3; live is changed in place."""
+    s, ratio = lambda x, y: lam * y + (1 - lam) * x, lambda a, b: a * np.log(a / b) if a > 1e-15 else 0.0
+
+    def kl(p, q):
+        out, d = 0.0, len(u)
+        cells = lambda t, i, j: (t[i, j], t[i, i] - t[i, j], t[j, j] - t[i, j], 1 - t[i, i] - t[j, j] + t[i, j])
+        for i, j in itertools.combinations(range(d), 2):
+            if any(c[0][i] and c[0][j] for c in (p, q)):
+                out += sum(ratio(s(a, c), s(b, c)) for a, b, c in zip(cells(p[2], i, j), cells(q[2], i, j), cells(u, i, j)))
+        for c in (p, q):
+            if c[0].sum() == 1:
+                i = int(np.flatnonzero(c[0])[0])
+                a, b = s(p[2][i, i], u[i, i]), s(q[2][i, i], u[i, i])
+                out += ratio(a, b) + ratio(1 - a, 1 - b)
+        return round(max(out, 0), 9)
+
+    steps = []
+    while len(live) > K:
+        d, _, a, b = min((kl(live[a], live[b]), round(abs(live[a][1] - live[b][1]) / max(live[a][1], live[b][1]), 9), a, b) for a in live for b in live if a < b)
+        (ca, ra, ta, va), (cb, rb, tb, vb) = live.pop(a), live.pop(b)
+        chi, cover = ca | cb, va | vb
+        theta = (ra * ta + rb * tb) / (ra + rb)
+        if exact:
+            w = weights * cover
+            theta = (data * w[:, None]).T @ data / w.sum() * np.outer(chi, chi)
+        live[new] = (chi, (weights @ cover) / weights.sum(), theta, cover)
+        steps.append((a, b, new, d, live[new][1]))
+        new += 1
+    return steps
+
+
+@pytest.mark.parametrize("merge", ["approx", "exact"])
+def test_blocks_keep_their_models(spark, merge):
+    rng = random.Random(12)
+    bag = {}
+    for _ in range(400):
+        key = "".join(c for c, p in zip("abcdef", (0.8, 0.7, 0.65, 0.6, 0.55, 0.5)) if rng.random() < p)
+        bag[key or "a"] = bag.get(key or "a", 0) + 1
+    found = B.from_types(spark, sorted(bag.items()))
+    patterns = workloads.numbered(mining.closed(mining.frequent(found, 0.2))).cache()
+    kept, K = {r["pid"]: r for r in patterns.collect()}, 3
+    m, ids = len(kept), sorted({i for r in kept.values() for i in r["items"]})
+    types = found.types.collect()
+    data = np.array([[i in r["items"] for i in ids] for r in types], float)
+    weights = np.array([r["w"] for r in types], float)
+    u = (data * weights[:, None]).T @ data / weights.sum()
+    live, steps = {}, []
+    for b in range(2):
+        own = {}
+        for p in (p for p in range(m) if kept[p]["items"][0] % 2 == b):
+            chi = np.array([i in kept[p]["items"] for i in ids])
+            own[p] = (chi, kept[p]["sup"], np.outer(chi, chi).astype(float), data[:, chi].all(1))
+        if own:
+            steps += plain_merges(own, m + len(steps), max(1, int(np.ceil(len(own) * max(K * 4 / m, 0.05)))), u, weights, data, merge == "exact")
+            live |= own
+    assert len(live) > K and len(steps) > 5
+    steps += plain_merges(live, m + len(steps), K, u, weights, data, merge == "exact")
+    got = grouping.agglomerate(found, patterns, K, merge=merge, engine="blocked", blocks=2).orderBy("step").collect()
+    assert [(r["left_id"], r["right_id"], r["new_id"]) for r in got] == [x[:3] for x in steps]
+    assert [(r["kl"], r["rho"]) for r in got] == [pytest.approx(x[3:], abs=1e-6) for x in steps]
