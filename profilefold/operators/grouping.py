@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -14,8 +17,10 @@ from profilefold.plans.staging import staged
 from profilefold.sources.baskets import Baskets
 
 TIES = ("gap", "overlap", "none")
-#: Types up to which unions are counted on exact bitmaps; beyond, on a hash sample of as many types.
-EXACT_TYPES = 1 << 20
+#: Types in one packed block.
+PACKED = 1 << 16
+#: Bytes of a bitmap that are unpacked at once.
+SLICE = 1 << 13
 DENDROGRAM = "step int, left_id int, right_id int, new_id int, kl double, gap double, rho double"
 
 
@@ -93,16 +98,18 @@ def merge_loop(chi: np.ndarray, rho: np.ndarray, u: np.ndarray, bits: np.ndarray
     """Merges the nearest two clusters until K are left: (left, right, new, kl, gap, rho) for each step.
 
     Distances are rounded to 1e-9, so that equal ones are equal on any machine; then the tie measure decides, then
-    the ids. Only distances to the new cluster are computed in a step. bits: packed transactions of each pattern, or
-    None if shares of unions are bounded by their sum. start: single and pair probabilities of clusters merged before.
+    the ids. Only distances to the new cluster are computed in a step. bits: packed transactions of each pattern (they
+    are overwritten), or None if shares of unions are bounded by their sum. start: single and pair probabilities of clusters merged before.
     """
     m = len(chi)
     room = 2 * m - K
     model = Models(chi, rho, u, lam, room, start)
-    cover = None if bits is None else np.zeros((room, bits.shape[1]), np.uint8)
-    if cover is not None:
-        cover[:m] = bits
-    share = lambda row: float(np.unpackbits(row)[: len(weights)] @ weights) / total
+    cover = None if bits is None else dict(enumerate(bits))
+
+    def share(row: np.ndarray) -> float:
+        parts = ((np.unpackbits(row[at : at + SLICE]), weights[8 * at : 8 * (at + SLICE)]) for at in range(0, len(row), SLICE))
+        return sum(float(x[: len(w)] @ w) for x, w in parts) / total
+
     dist = np.full((room, room), np.inf)
     second = np.full((room, room), np.inf)
 
@@ -139,7 +146,7 @@ def merge_loop(chi: np.ndarray, rho: np.ndarray, u: np.ndarray, bits: np.ndarray
                     p, q, s = int(r), int(c), second[r, c]
         a, b = model.rho[p], model.rho[q]
         if cover is not None:
-            cover[new] = cover[p] | cover[q]
+            cover[new] = np.bitwise_or(cover[p], cover.pop(q), out=cover.pop(p))
             rho_new = share(cover[new])
         else:
             rho_new = min(1.0, a + b)
@@ -160,19 +167,38 @@ def merge_loop(chi: np.ndarray, rho: np.ndarray, u: np.ndarray, bits: np.ndarray
     return out
 
 
-def _inputs(baskets: Baskets, patterns: DataFrame, group: F.Column | None = None, blocks: int = 1) -> DataFrame:
-    """Rows of the merging tasks: patterns (w null), and the types cut to the patterns' items (w set) for every block.
+def _inputs(baskets: Baskets, patterns: DataFrame, ids: list[int], group: F.Column | None = None, blocks: int = 1) -> DataFrame:
+    """Rows of the merging tasks: patterns (w null), and for every block all types, cut to the patterns' items.
 
-    Cutting makes many types equal, which are summed. All of them go along up to EXACT_TYPES; beyond, those of smallest
-    hash, with weights scaled up, so that a task's size is bounded whatever the data.
+    Cutting makes many types equal, which are summed. Executors pack PACKED types to a row: bits holds a bitmap over
+    them for each of ids, w their weights as doubles. No type is left out.
     """
     group = F.lit(0) if group is None else group
-    types = staged(_cut(baskets.types, patterns).groupBy("items").agg(F.sum("w").cast("double").alias("w")), "cut")
-    n = types.count()
-    if n > EXACT_TYPES:
-        types = types.filter(F.pmod(F.xxhash64("items", F.lit(3)), F.lit(1 << 30)) < int((1 << 30) * EXACT_TYPES / n)).withColumn("w", F.col("w") * (n / EXACT_TYPES))
-    types = types.select(F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"), F.lit(-1).alias("pid"), "items", F.lit(0.0).alias("sup"), "w")
-    return patterns.select(group.cast("int").alias("block"), F.col("pid").cast("int").alias("pid"), "items", "sup", F.lit(None).cast("double").alias("w")).unionByName(types)
+    types = _cut(baskets.types, patterns).groupBy("items").agg(F.sum("w").cast("double").alias("w")).filter(F.size("items") > 0)
+    known = np.array(ids, np.int64)
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def full() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([np.packbits(held, axis=1).tobytes()], pa.binary()), pa.array([w.tobytes()], pa.binary())], ["bits", "w"])
+
+        held, w, n = np.zeros((len(known), PACKED), bool), np.zeros(PACKED), 0
+        for batch in batches:
+            for items, weight in zip(batch.column("items").to_pylist(), batch.column("w").to_pylist()):
+                held[np.searchsorted(known, items), n], w[n] = True, weight
+                n += 1
+                if n == PACKED:
+                    yield full()
+                    held[:], w[:], n = False, 0, 0
+        if n:
+            n += -n % 8
+            held, w = held[:, :n], w[:n]
+            yield full()
+
+    packed = staged(types.mapInArrow(pack, "bits binary, w binary"), "cut").select(
+        F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"), F.lit(-1).alias("pid"), F.lit(None).cast("array<int>").alias("items"), F.lit(0.0).alias("sup"), "bits", "w"
+    )
+    none = F.lit(None).cast("binary")
+    return patterns.select(group.cast("int").alias("block"), F.col("pid").cast("int").alias("pid"), "items", "sup", none.alias("bits"), none.alias("w")).unionByName(packed)
 
 
 def agglomerate(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str = 3, lam: float = LAMBDA, tie: str = "gap", merge: str = "approx", direction: str = "low_high", measure: str = "kl", stop: float | None = None, union: str = "bitmap", engine: str = "arrow", blocks: int = 1) -> DataFrame:
@@ -210,21 +236,26 @@ def agglomerate(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str
 
         start(g) are the models of clusters that are merged already; without it each is a single pattern.
         """
-        held, weights = matrix(types["items"]), types["w"].to_numpy(float)
-        cover = np.zeros((len(g), len(held)), bool)
-        for r, sets in enumerate(g["patterns"]):
-            for own in sets:
-                cover[r] |= held[:, [place[int(x)] for x in own]].all(1)
-        rebuild = None
+        held = np.concatenate([np.zeros((d, 0), np.uint8), *(np.frombuffer(x, np.uint8).reshape(d, -1) for x in types["bits"])], axis=1)
+        weights = np.concatenate([np.zeros(0), *(np.frombuffer(x, float) for x in types["w"])])
+        bits = rebuild = None
+        if union == "bitmap" or merge == "exact" or tie == "overlap":
+            bits = np.zeros((len(g), held.shape[1]), np.uint8)
+            for r, sets in enumerate(g["patterns"]):
+                for own in sets:
+                    bits[r] |= np.bitwise_and.reduce(held[[place[int(x)] for x in own]], axis=0)
         if merge == "exact":
             i, j = np.triu_indices(d, 1)
 
             def rebuild(row: np.ndarray, chi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-                w = np.unpackbits(row)[: len(weights)] * weights
-                both = (held * w[:, None]).T @ held / max(w.sum(), 1e-300) * np.outer(chi, chi)
+                both, total = np.zeros((d, d)), 0.0
+                for at in range(0, len(row), SLICE):
+                    w = np.unpackbits(row[at : at + SLICE]) * weights[8 * at : 8 * (at + SLICE)]
+                    here = np.unpackbits(held[:, at : at + SLICE], axis=1).astype(float)
+                    both, total = both + (here * w) @ here.T, total + w.sum()
+                both *= np.outer(chi, chi) / max(total, 1e-300)
                 return np.diag(both).copy(), both[i, j]
 
-        bits = np.packbits(cover, axis=1) if union == "bitmap" or merge == "exact" or tie == "overlap" else None
         chi, began = matrix(g["items"]), None
         if start is not None:
             began = start(matrix)
@@ -244,7 +275,7 @@ def agglomerate(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str
             own, types = parted(g)
             return pd.DataFrame(one(own, types, K) if len(own) else [], columns=["step", "left_id", "right_id", "new_id", "kl", "gap", "rho"])
 
-        return _inputs(baskets, patterns).groupBy("block").applyInPandas(run, DENDROGRAM)
+        return _inputs(baskets, patterns, ids).groupBy("block").applyInPandas(run, DENDROGRAM)
     if engine != "blocked":
         raise ValueError("engine is arrow, dataframe or blocked")
 
@@ -255,12 +286,12 @@ def agglomerate(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str
         name = lambda k: int(g["pid"][k]) if k < len(g) else -1 - k  # noqa: E731 - negative: made in this block
         return pd.DataFrame({"block": both["block"].iloc[0], "step": [r[0] for r in rows], "a": [name(r[1]) for r in rows], "b": [name(r[2]) for r in rows], "made": [-1 - r[3] for r in rows], "kl": [r[4] for r in rows], "gap": [r[5] for r in rows], "rho": [r[6] for r in rows]})
 
-    dealt = _inputs(baskets, patterns, F.pmod(F.get("items", F.lit(0)), F.lit(blocks)), blocks)
+    dealt = _inputs(baskets, patterns, ids, F.pmod(F.get("items", F.lit(0)), F.lit(blocks)), blocks)
     first = staged(dealt.groupBy("block").applyInPandas(block, "block int, step int, a int, b int, made int, kl double, gap double, rho double"), "blocks")
-    return _second_level(baskets, patterns, first, one, K, m)
+    return _second_level(baskets, patterns, first, one, ids, K, m)
 
 
-def _second_level(baskets: Baskets, patterns: DataFrame, first: DataFrame, one, K: int, m: int) -> DataFrame:
+def _second_level(baskets: Baskets, patterns: DataFrame, first: DataFrame, one, ids: list[int], K: int, m: int) -> DataFrame:
     """Joins the blocks' merges into one numbering and merges what they left (dendrograms have at most m rows)."""
     rows = first.orderBy("block", "step").toPandas()
     number, out = {}, []
@@ -305,7 +336,7 @@ def _second_level(baskets: Baskets, patterns: DataFrame, first: DataFrame, one,
         rows = out + [(len(out) + s, name(a), name(b), name(n), kl, gp, rho) for s, a, b, n, kl, gp, rho in left]
         return pd.DataFrame(rows, columns=["step", "left_id", "right_id", "new_id", "kl", "gap", "rho"])
 
-    return _inputs(baskets, patterns).groupBy("block").applyInPandas(run, DENDROGRAM)
+    return _inputs(baskets, patterns, ids).groupBy("block").applyInPandas(run, DENDROGRAM)
 
 
 def _cut(types: DataFrame, patterns: DataFrame) -> DataFrame:

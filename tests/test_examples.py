@@ -257,3 +257,23 @@ def test_blocks_keep_their_models(spark, merge):
     got = grouping.agglomerate(found, patterns, K, merge=merge, engine="blocked", blocks=2).orderBy("step").collect()
     assert [(r["left_id"], r["right_id"], r["new_id"]) for r in got] == [x[:3] for x in steps]
     assert [(r["kl"], r["rho"]) for r in got] == [pytest.approx(x[3:], abs=1e-6) for x in steps]
+
+
+def test_unions_count_all_types(spark, monkeypatch):
+    monkeypatch.setattr(grouping, "PACKED", 8, raising=False)
+    monkeypatch.setattr(grouping, "EXACT_TYPES", 4, raising=False)  # a limit that sampled; nothing may depend on it
+    rng = random.Random(2)
+    sets = [c for n in range(1, 6) for c in itertools.combinations("abcde", n)]
+    found = B.from_types(spark, [("".join(c), rng.randint(1, 90)) for c in sets])
+    patterns = workloads.numbered(mining.frequent(found, 0.2)).cache()
+    types = [(set(r["items"]), r["w"]) for r in found.types.collect()]
+    under = {r["pid"]: [set(r["items"])] for r in patterns.collect()}
+    for merge in ("approx", "exact"):
+        united, steps = dict(under), grouping.agglomerate(found, patterns, 1, tie="overlap", merge=merge).orderBy("step").collect()
+        assert len(steps) == len(under) - 1
+        for r in steps:
+            united[r["new_id"]] = united[r["left_id"]] + united[r["right_id"]]
+            hit = [[any(s <= t for s in united[r[c]]) for t, _ in types] for c in ("left_id", "right_id")]
+            share = lambda test: sum(w for a, b, (_, w) in zip(*hit, types) if test(a, b)) / found.total
+            either, both = share(lambda a, b: a or b), share(lambda a, b: a and b)
+            assert r["rho"] == pytest.approx(either) and r["gap"] == pytest.approx(1 - both / either, abs=1e-8)
