@@ -2,296 +2,266 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from profilefold.functions.smoothing import LAMBDA, TINY, checked
+from profilefold.functions.smoothing import LAMBDA, checked
 from profilefold.operators import coverage, divergence, profiles
+from profilefold.operators.clusters import SLICE, Covers, Sketches, merge_loop, rows_of_distances
+from profilefold.plans.sizes import small
 from profilefold.plans.staging import staged
 from profilefold.sources.baskets import Baskets
 
 TIES = ("gap", "overlap", "none")
-#: Types in one packed block.
-PACKED = 1 << 16
-#: Bytes of a bitmap that are unpacked at once.
-SLICE = 1 << 13
+MERGES = ("approx", "exact")
+UNIONS = ("bitmap", "sketch", "sum")
+#: Types in one packed block, and hashes that a sketch of a pattern's types keeps.
+PACKED, SKETCH = 1 << 13, 1024
+#: Patterns from which their first distances are computed by a job of their own.
+SPREAD = 512
 DENDROGRAM = "step int, left_id int, right_id int, new_id int, kl double, gap double, rho double"
+_NAMES = ["step", "left_id", "right_id", "new_id", "kl", "gap", "rho"]
 
 
-def single(chi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Single and pair probabilities of one pattern: its transactions hold all its items."""
-    i, j = np.triu_indices(len(chi), 1)
-    return chi.astype(float), (chi[i] & chi[j]).astype(float)
-
-
-class Models:
-    """Clusters as arrays over all pairs of the items: cell probabilities, smoothed ones and their logarithms."""
-
-    def __init__(self, chi: np.ndarray, rho: np.ndarray, u: np.ndarray, lam: float, room: int, start: tuple[np.ndarray, np.ndarray] | None = None):
-        m, d = chi.shape
-        self.i, self.j = np.triu_indices(d, 1)
-        self.lam, self.d = lam, d
-        self.chi = np.zeros((room, d), bool)
-        self.rho = np.zeros(room)
-        self.one = np.zeros((room, d))  # single probabilities
-        self.two = np.zeros((room, len(self.i)))  # pair probabilities
-        self.u1, self.u2 = np.diag(u).copy(), u[self.i, self.j]
-        self.p1, self.l1 = np.zeros((room, 2, d)), np.zeros((room, 2, d))
-        self.p2, self.l2 = np.zeros((room, 4, len(self.i))), np.zeros((room, 4, len(self.i)))
-        for k in range(m):
-            one, two = single(chi[k]) if start is None else (start[0][k], start[1][k])
-            self.put(k, chi[k], rho[k], one, two)
-
-    def put(self, k: int, chi: np.ndarray, rho: float, one: np.ndarray, two: np.ndarray) -> None:
-        self.chi[k], self.rho[k], self.one[k], self.two[k] = chi, rho, one, two
-        mix = lambda p, u: self.lam * u + (1 - self.lam) * p
-        i, j = self.i, self.j
-        s, u = one, self.u1
-        self.p1[k] = np.clip([mix(s, u), 1 - mix(s, u)], 0, 1)
-        cells = [(two, self.u2), (s[i] - two, u[i] - self.u2), (s[j] - two, u[j] - self.u2), (1 - s[i] - s[j] + two, 1 - u[i] - u[j] + self.u2)]
-        self.p2[k] = np.clip([mix(p, q) for p, q in cells], 0, 1)
-        self.l1[k], self.l2[k] = np.log(np.maximum(self.p1[k], TINY)), np.log(np.maximum(self.p2[k], TINY))
-
-    def divergence(self, k: int, others: np.ndarray, combo: int | str, k_first: np.ndarray, measure: str = "kl") -> np.ndarray:
-        """Divergence between k and each of ``others``; k_first: whether k is the first argument."""
-        out = np.zeros(len(others))
-        for at in range(0, len(others), 256):
-            o, first = others[at : at + 256], k_first[at : at + 256, None]
-            two = one = None
-            chi_k, chi_o = self.chi[k], self.chi[o]
-            union, common = chi_k | chi_o, chi_k & chi_o
-            if combo == 1:
-                two = union[:, self.i] & union[:, self.j]
-            elif combo == 2:
-                many = common.sum(1, keepdims=True) > 1
-                two, one = common[:, self.i] & common[:, self.j] & many, np.where(many, union & ~common, union)
-            elif combo == 3:
-                two = (chi_k[self.i] & chi_k[self.j])[None] | (chi_o[:, self.i] & chi_o[:, self.j])
-                one = np.zeros_like(union, dtype=float)
-                one += np.where(chi_k.sum() == 1, chi_k[None].astype(float), 0.0)
-                one += np.where(chi_o.sum(1, keepdims=True) == 1, chi_o.astype(float), 0.0)
-            else:
-                one = union
-            total = np.zeros(len(o))
-            for mask, p, l in ((two, self.p2, self.l2), (one, self.p1, self.l1)):
-                if mask is None:
-                    continue
-                if measure == "js":
-                    half = (p[k][None] + p[o]) / 2
-                    lh = np.log(np.maximum(half, TINY))
-                    terms = (p[k][None] * (l[k][None] - lh) + p[o] * (l[o] - lh)).sum(1) / 2
-                else:
-                    apart = l[k][None] - l[o]
-                    terms = np.where(first, (p[k][None] * apart).sum(1), -(p[o] * apart).sum(1))
-                total += (terms * mask).sum(1)
-            out[at : at + 256] = total
-        return out
+def _cut(types: DataFrame, ids: list[int]) -> DataFrame:
+    """Types reduced to the items that patterns use, a list no longer than the dictionary; equal ones are summed."""
+    used = F.lit(np.array(ids, np.int32)) if ids else F.array().cast("array<int>")
+    return types.select(F.array_intersect("items", used).alias("items"), "w").filter(F.size("items") > 0)
 
 
-def merge_loop(chi: np.ndarray, rho: np.ndarray, u: np.ndarray, bits: np.ndarray | None, weights: np.ndarray, total: float, K: int, combo: int | str = 3, lam: float = LAMBDA, tie: str = "gap", direction: str = "low_high", measure: str = "kl", stop: float | None = None, rebuild=None, start: tuple[np.ndarray, np.ndarray] | None = None) -> list[tuple]:
-    """Merges the nearest two clusters until K are left: (left, right, new, kl, gap, rho) for each step.
+def _packed(types: DataFrame, ids: list[int], patterns: DataFrame, blocks: int) -> DataFrame:
+    """block, bits, w: for every block the types that can hold one of its patterns, PACKED of them to a row.
 
-    Distances are rounded to 1e-9, so that equal ones are equal on any machine; then the tie measure decides, then
-    the ids. Only distances to the new cluster are computed in a step. bits: packed transactions of each pattern (they
-    are overwritten), or None if shares of unions are bounded by their sum. start: single and pair probabilities of clusters merged before.
+    A pattern's block is its first item modulo blocks, so a type goes to the blocks of its items only. Cutting makes
+    many types equal, which are summed; executors pack them: bits is a bitmap over types for each of ids, w their
+    weights. No type is left out.
     """
-    m = len(chi)
-    room = 2 * m - K
-    model = Models(chi, rho, u, lam, room, start)
-    cover = None if bits is None else dict(enumerate(bits))
-
-    def share(row: np.ndarray) -> float:
-        parts = ((np.unpackbits(row[at : at + SLICE]), weights[8 * at : 8 * (at + SLICE)]) for at in range(0, len(row), SLICE))
-        return sum(float(x[: len(w)] @ w) for x, w in parts) / total
-
-    dist = np.full((room, room), np.inf)
-    second = np.full((room, room), np.inf)
-
-    def fill(k: int, others: np.ndarray) -> None:
-        first = (k < others) if direction == "low_high" else (k > others)
-        kl = np.round(np.maximum(model.divergence(k, others, combo, first, measure), 0), 9)
-        if tie == "gap":
-            s = np.abs(model.rho[k] - model.rho[others]) / np.maximum(np.maximum(model.rho[k], model.rho[others]), 1e-300)
-        elif tie == "overlap":
-            both = np.array([share(cover[k] & cover[o]) for o in others])
-            either = np.array([share(cover[k] | cover[o]) for o in others])
-            s = 1 - both / np.maximum(either, 1e-300)
-        else:
-            s = np.zeros(len(others))
-        lo, hi = np.minimum(k, others), np.maximum(k, others)
-        dist[lo, hi], second[lo, hi] = kl, np.round(s, 9)
-
-    for k in range(m - 1):
-        fill(k, np.arange(k + 1, m))
-    alive = np.zeros(room, bool)
-    alive[:m] = True
-    best = dist.min(1)  # nearest later cluster of each
-    out = []
-    for step in range(m - K):
-        new = m + step
-        kl = best[alive].min()
-        if stop is not None and kl > stop:
-            break
-        rows = np.flatnonzero(alive & (best == kl))
-        p, q, s = -1, -1, np.inf
-        for r in rows:
-            for c in np.flatnonzero(dist[r] == kl):
-                if second[r, c] < s:
-                    p, q, s = int(r), int(c), second[r, c]
-        a, b = model.rho[p], model.rho[q]
-        if cover is not None:
-            cover[new] = np.bitwise_or(cover[p], cover.pop(q), out=cover.pop(p))
-            rho_new = share(cover[new])
-        else:
-            rho_new = min(1.0, a + b)
-        one, two = (a * model.one[p] + b * model.one[q]) / (a + b), (a * model.two[p] + b * model.two[q]) / (a + b)
-        merged = model.chi[p] | model.chi[q]
-        if rebuild is not None:
-            one, two = rebuild(cover[new], merged)
-        model.put(new, merged, rho_new, one, two)
-        alive[[p, q]] = False
-        dist[[p, q]] = np.inf
-        dist[:, [p, q]] = np.inf
-        others = np.flatnonzero(alive)
-        if len(others):
-            fill(new, others)
-        alive[new] = True
-        best = dist.min(1)
-        out.append((step, p, q, new, float(kl), float(s if np.isfinite(s) else 0), float(rho_new)))
-    return out
-
-
-def _inputs(baskets: Baskets, patterns: DataFrame, ids: list[int], group: F.Column | None = None, blocks: int = 1) -> DataFrame:
-    """Rows of the merging tasks: patterns (w null), and for every block all types, cut to the patterns' items.
-
-    Cutting makes many types equal, which are summed. Executors pack PACKED types to a row: bits holds a bitmap over
-    them for each of ids, w their weights as doubles. No type is left out.
-    """
-    group = F.lit(0) if group is None else group
-    types = _cut(baskets.types, patterns).groupBy("items").agg(F.sum("w").cast("double").alias("w")).filter(F.size("items") > 0)
+    block = F.explode(F.array_distinct(F.transform("items", lambda i: F.pmod(i, F.lit(blocks))))) if blocks > 1 else F.lit(0)
+    cut = _cut(types, ids).select("items", "w", block.alias("block"))
+    if blocks > 1:
+        own = patterns.select(F.pmod(F.get("items", F.lit(0)), F.lit(blocks)).alias("block"), F.explode("items").alias("i")).groupBy("block").agg(F.collect_set("i").alias("used"))
+        cut = cut.join(small(own), "block").select("block", F.array_sort(F.array_intersect("items", "used")).alias("items"), "w")
+    cut = cut.groupBy("block", "items").agg(F.sum("w").cast("double").alias("w"))
     known = np.array(ids, np.int64)
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, w, n, now = np.zeros((len(known), PACKED), bool), np.zeros(PACKED), 0, None
+
         def full() -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array([np.packbits(held, axis=1).tobytes()], pa.binary()), pa.array([w.tobytes()], pa.binary())], ["bits", "w"])
+            size = n + -n % 8
+            return pa.RecordBatch.from_arrays([pa.array([now], pa.int32()), pa.array([np.packbits(held[:, :size], axis=1).tobytes()], pa.binary()), pa.array([w[:size].tobytes()], pa.binary())], ["block", "bits", "w"])
 
-        held, w, n = np.zeros((len(known), PACKED), bool), np.zeros(PACKED), 0
         for batch in batches:
-            for items, weight in zip(batch.column("items").to_pylist(), batch.column("w").to_pylist()):
-                held[np.searchsorted(known, items), n], w[n] = True, weight
-                n += 1
-                if n == PACKED:
+            for k, items, weight in zip(batch.column("block").to_pylist(), batch.column("items").to_pylist(), batch.column("w").to_pylist()):
+                if n and (k != now or n == PACKED):
                     yield full()
                     held[:], w[:], n = False, 0, 0
+                now = k
+                held[np.searchsorted(known, items), n], w[n] = True, weight
+                n += 1
         if n:
-            n += -n % 8
-            held, w = held[:, :n], w[:n]
             yield full()
 
-    packed = staged(types.mapInArrow(pack, "bits binary, w binary"), "cut").select(
-        F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"), F.lit(-1).alias("pid"), F.lit(None).cast("array<int>").alias("items"), F.lit(0.0).alias("sup"), "bits", "w"
-    )
-    none = F.lit(None).cast("binary")
-    return patterns.select(group.cast("int").alias("block"), F.col("pid").cast("int").alias("pid"), "items", "sup", none.alias("bits"), none.alias("w")).unionByName(packed)
+    return cut.sortWithinPartitions("block").mapInArrow(pack, "block int, bits binary, w binary")
+
+
+def sketched(types: DataFrame, patterns: DataFrame, k: int = SKETCH) -> DataFrame:
+    """pid, h, w: hashes and weights of the k types of smallest hash that hold each pattern (patterns: pid, items).
+
+    Tasks keep k for each pattern; partial sketches meet 64 by 64, so no task sees more than 64 k types of a pattern.
+    """
+
+    def least(h: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        h, first = np.unique(h, return_index=True)
+        return h[:k], w[first][:k]
+
+    def batch_of(rows: dict[int, tuple[np.ndarray, np.ndarray]], task: int) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays(
+            [pa.array(list(rows), pa.int32()), pa.array([task] * len(rows), pa.int64()), pa.array([h.tobytes() for h, _ in rows.values()], pa.binary()), pa.array([w.tobytes() for _, w in rows.values()], pa.binary())], ["pid", "task", "h", "w"]
+        )
+
+    def part(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kept: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        for batch in batches:
+            pids, hs, ws = batch.column("pid").to_numpy(), batch.column("h").to_numpy().view(np.uint64), batch.column("w").to_numpy()
+            for p in np.unique(pids):
+                own = pids == p
+                old = kept.get(int(p), (np.zeros(0, np.uint64), np.zeros(0)))
+                kept[int(p)] = least(np.concatenate([old[0], hs[own]]), np.concatenate([old[1], ws[own]]))
+        yield batch_of(kept, TaskContext.get().partitionId())
+
+    def add(g: pd.DataFrame) -> pd.DataFrame:
+        h, w = least(np.concatenate([np.frombuffer(x, np.uint64) for x in g["h"]]), np.concatenate([np.frombuffer(x, float) for x in g["w"]]))
+        return pd.DataFrame({"pid": [g["pid"].iloc[0]], "task": [g["task"].iloc[0]], "h": [h.tobytes()], "w": [w.tobytes()]})
+
+    held = coverage.contains(types, patterns).join(small(patterns.select("pid", "items")), "items")
+    rows = held.select("pid", F.xxhash64("type_id", F.lit(3)).alias("h"), F.col("w").cast("double").alias("w"))
+    parts = staged(rows.mapInArrow(part, "pid int, task bigint, h binary, w binary"), "sketches")
+    tasks = (parts.agg(F.max("task")).first()[0] or 0) + 1
+    while True:
+        tasks = -(-tasks // 64)
+        parts = staged(parts.withColumn("task", F.floor(F.col("task") / 64).cast("bigint")).groupBy("pid", "task").applyInPandas(add, "pid int, task bigint, h binary, w binary"), "sketches")
+        if tasks <= 1:
+            return parts.select("pid", "h", "w")
+
+
+class _Setting:
+    """What merging tasks need besides their rows: background over the items in use, and the loop's options."""
+
+    def __init__(self, ids: list[int], u: np.ndarray, total: float, union: str, merge: str, **loop):
+        self.ids, self.u, self.total, self.union, self.merge, self.loop = ids, u, total, union, merge, loop
+        self.place = {v: k for k, v in enumerate(ids)}
+
+    def matrix(self, sets: Iterable[Iterable[int]]) -> np.ndarray:
+        sets = list(sets)
+        out = np.zeros((len(sets), len(self.ids)), bool)
+        for r, own in enumerate(sets):
+            out[r, [self.place[int(x)] for x in own]] = True
+        return out
+
+    def merged(self, g: pd.DataFrame, types: pd.DataFrame, target: int, theta=None, near: np.ndarray | None = None) -> list[tuple]:
+        """Merges the clusters of g (items, sup; patterns: the item sets whose transactions they unite; sketch)."""
+        chi, covers, rebuild = self.matrix(g["items"]), None, None
+        tie = self.loop["tie"]
+        exact = self.merge == "exact"
+        if self.union == "sketch":
+            covers = Sketches([h for h, _ in g["sketch"]], [w for _, w in g["sketch"]], self.total, SKETCH)
+        elif self.union == "bitmap" or exact or tie == "overlap":
+            held = np.concatenate([np.zeros((len(self.ids), 0), np.uint8), *(np.frombuffer(x, np.uint8).reshape(len(self.ids), -1) for x in types["bits"])], axis=1)
+            weights = np.concatenate([np.zeros(0), *(np.frombuffer(x, float) for x in types["w"])])
+            bits = np.zeros((len(g), held.shape[1]), np.uint8)
+            for r, sets in enumerate(g["patterns"]):
+                for own in sets:
+                    bits[r] |= np.bitwise_and.reduce(held[[self.place[int(x)] for x in own]], axis=0)
+            covers = Covers(bits, weights, self.total)
+            if exact:
+
+                def rebuild(slot: int, own: np.ndarray) -> np.ndarray:
+                    both, n = np.zeros((len(own), len(own))), 0.0
+                    for at in range(0, bits.shape[1], SLICE):
+                        w = np.unpackbits(bits[slot, at : at + SLICE]) * weights[8 * at : 8 * (at + SLICE)]
+                        here = np.unpackbits(held[own, at : at + SLICE], axis=1).astype(float)
+                        both, n = both + (here * w) @ here.T, n + w.sum()
+                    return both / max(n, 1e-300)
+
+                if theta is not None:
+                    theta = [rebuild(k, np.flatnonzero(chi[k])) if len(sets) > 1 else t for k, (t, sets) in enumerate(zip(theta, g["patterns"]))]
+        return merge_loop(chi, g["sup"].to_numpy(float), self.u, covers, target, rebuild=rebuild, theta=theta, near=near, **self.loop)
+
+
+def _own_rows(rows: pd.DataFrame) -> tuple[pd.DataFrame, pd.DataFrame, np.ndarray | None]:
+    """Patterns by pid with their sketches; packed types; the table of first distances if rows carry it."""
+    rows = rows.assign(pid=rows["pid"].fillna(-1).astype(int))
+    own = rows[rows["kind"] == 0].sort_values("pid", ignore_index=True)
+    own["patterns"] = [[x] for x in own["items"]]
+    sketch = {r.pid: (np.frombuffer(r.bits, np.uint64), np.frombuffer(r.w, float)) for r in rows[rows["kind"] == 2].itertuples()}
+    own["sketch"] = [sketch.get(p, (np.zeros(0, np.uint64), np.zeros(0))) for p in own["pid"]]
+    known = rows[rows["kind"] == 3]
+    near = None
+    if len(known):
+        near = np.full((len(own), len(own)), np.inf)
+        for r in known.itertuples():
+            row = np.frombuffer(r.w, float)
+            near[r.pid, r.pid + 1 :] = near[r.pid + 1 :, r.pid] = row
+    return own, rows[rows["kind"] == 1], near
+
+
+def first_distances(patterns: DataFrame, setting: _Setting) -> DataFrame:
+    """pid, w: each pattern's distances to all later ones (as bytes), computed by as many tasks as there are cores.
+
+    What is broadcast are the patterns' items; one row of the result has at most 8 bytes for each pattern.
+    """
+    spark = patterns.sparkSession
+    known = spark.sparkContext.broadcast([r["items"] for r in patterns.select("pid", "items").orderBy("pid").collect()])
+    m, parts = len(known.value), max(1, min(len(known.value), 4 * spark.sparkContext.defaultParallelism))
+    how = {k: setting.loop[k] for k in ("lam", "combo", "direction", "measure")}
 
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ks = [k for part in batch.column("id").to_pylist() for k in range(part, m - 1, parts)]
+            for k, row in rows_of_distances(setting.matrix(known.value), setting.u, ks=ks, **how):
+                yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([row.tobytes()], pa.binary())], ["pid", "w"])
 
-def agglomerate(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str = 3, lam: float = LAMBDA, tie: str = "gap", merge: str = "approx", direction: str = "low_high", measure: str = "kl", stop: float | None = None, union: str = "bitmap", engine: str = "arrow", blocks: int = 1) -> DataFrame:
+    return staged(spark.range(0, parts, 1, parts).mapInArrow(rows, "pid int, w binary"), "distances")
+
+
+def agglomerate(
+    baskets: Baskets, patterns: DataFrame, K: int, combo: int | str = 3, lam: float = LAMBDA, tie: str = "gap", merge: str = "approx", direction: str = "low_high", measure: str = "kl",
+    stop: float | None = None, union: str = "bitmap", engine: str = "arrow", blocks: int = 1,
+) -> DataFrame:
     """The dendrogram (step, left_id, right_id, new_id, kl, gap, rho) from single patterns down to K clusters.
 
-    patterns: pid 0..m-1, items, n, sup. arrow: the loop, which is sequential by nature, runs in one task on m models
-    of the items in use. dataframe: every step is a query (for small m). blocked: patterns are dealt into blocks by
-    their first item, each block is merged on its own by a task, and the survivors by one; with one block it is arrow.
-    union sum: shares of unions are bounded by their sum instead of counted.
+    patterns: pid 0..m-1, items, n, sup. arrow: first distances are computed by a job, the loop, which is sequential by
+    nature, runs in one task on m sparse models and m^2 distances. dataframe: every step is a query (for small m; no
+    overlap ties, no sketches). blocked: patterns are dealt into blocks by their first item, each block is merged by a
+    task, and the survivors by one; with one block it is arrow.
+    union bitmap: shares of unions are exact, from one bit for each pattern and distinct cut type in the merging task.
+    sketch: they are estimated from SKETCH types of each pattern, whatever the number of types. sum: bounded by the sum.
     """
     checked(lam)
     m = patterns.count()
     if not 1 <= K <= max(m, 1):
         raise ValueError("K lies between 1 and the number of patterns")
-    if tie not in TIES:
-        raise ValueError(f"tie is one of {TIES}")
+    for value, known in ((tie, TIES), (merge, MERGES), (union, UNIONS), (engine, ("arrow", "dataframe", "blocked")), (combo, divergence.COMBINATIONS), (measure, ("kl", "js")), (direction, ("low_high", "high_low"))):
+        if value not in known:
+            raise ValueError(f"{value!r} is none of {known}")
+    if union != "bitmap" and (merge == "exact" or (tie == "overlap" and union == "sum")):
+        raise ValueError("exact merges and overlaps need the transactions: union is bitmap (or sketch, for overlaps)")
     if engine == "dataframe":
-        return _by_queries(baskets, patterns, K, combo, lam, direction)
-    bg = [(r["i"], r["j"], r["u"]) for r in profiles.background(_cut(baskets.types, patterns), baskets.total).collect()]
-    ids = sorted({i for i, j, _ in bg if i == j})
-    place, d = {v: k for k, v in enumerate(ids)}, len(ids)
-    u = np.zeros((d, d))
-    for i, j, p in bg:
-        u[place[i], place[j]] = u[place[j], place[i]] = p
-    total = float(baskets.total)
-
-    def matrix(items: pd.Series) -> np.ndarray:
-        out = np.zeros((len(items), d), bool)
-        for r, own in enumerate(items):
-            out[r, [place[int(x)] for x in own]] = True
-        return out
-
-    def one(g: pd.DataFrame, types: pd.DataFrame, target: int, start=None) -> list[tuple]:
-        """Merges the clusters of g (items, sup, and patterns: the item sets whose transactions they unite).
-
-        start(g) are the models of clusters that are merged already; without it each is a single pattern.
-        """
-        held = np.concatenate([np.zeros((d, 0), np.uint8), *(np.frombuffer(x, np.uint8).reshape(d, -1) for x in types["bits"])], axis=1)
-        weights = np.concatenate([np.zeros(0), *(np.frombuffer(x, float) for x in types["w"])])
-        bits = rebuild = None
-        if union == "bitmap" or merge == "exact" or tie == "overlap":
-            bits = np.zeros((len(g), held.shape[1]), np.uint8)
-            for r, sets in enumerate(g["patterns"]):
-                for own in sets:
-                    bits[r] |= np.bitwise_and.reduce(held[[place[int(x)] for x in own]], axis=0)
-        if merge == "exact":
-            i, j = np.triu_indices(d, 1)
-
-            def rebuild(row: np.ndarray, chi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-                both, total = np.zeros((d, d)), 0.0
-                for at in range(0, len(row), SLICE):
-                    w = np.unpackbits(row[at : at + SLICE]) * weights[8 * at : 8 * (at + SLICE)]
-                    here = np.unpackbits(held[:, at : at + SLICE], axis=1).astype(float)
-                    both, total = both + (here * w) @ here.T, total + w.sum()
-                both *= np.outer(chi, chi) / max(total, 1e-300)
-                return np.diag(both).copy(), both[i, j]
-
-        chi, began = matrix(g["items"]), None
-        if start is not None:
-            began = start(matrix)
-            for k, sets in enumerate(g["patterns"]):
-                if rebuild is not None and len(sets) > 1:
-                    began[0][k], began[1][k] = rebuild(bits[k], chi[k])
-        return merge_loop(chi, g["sup"].to_numpy(float), u, bits, weights, total, target, combo, lam, tie, direction, measure, stop, rebuild, began)
-
-    def parted(g: pd.DataFrame) -> tuple[pd.DataFrame, pd.DataFrame]:
-        own = g[g["w"].isna()].sort_values("pid", ignore_index=True)
-        own["patterns"] = [[x] for x in own["items"]]
-        return own, g[g["w"].notna()]
-
-    if engine == "arrow" or blocks <= 1:
+        if tie == "overlap" or union == "sketch":
+            raise ValueError("engine dataframe knows the ties gap and none, and the unions bitmap and sum")
+        return _by_queries(baskets, patterns, K, combo, lam, tie, merge, direction, measure, stop, union)
+    ids = sorted(r["i"] for r in patterns.select(F.explode("items").alias("i")).distinct().collect())
+    place, u = {v: k for k, v in enumerate(ids)}, np.zeros((len(ids), len(ids)))
+    for r in profiles.background(_cut(baskets.types, ids), baskets.total).collect():
+        u[place[r["i"]], place[r["j"]]] = u[place[r["j"]], place[r["i"]]] = r["u"]
+    setting = _Setting(ids, u, float(baskets.total), union, merge, combo=combo, lam=lam, tie=tie, direction=direction, measure=measure, stop=stop)
+    if engine == "arrow":
+        blocks = 1
+
+    def rows_of(block: F.Column, parts: int, near: bool) -> DataFrame:
+        none = F.lit(None)
+        shape = lambda df, kind, b, pid=none, items=none, sup=none, bits=none, w=none: df.select(
+            b.cast("int").alias("block"), F.lit(kind).alias("kind"), pid.cast("int").alias("pid"), items.cast("array<int>").alias("items"), sup.cast("double").alias("sup"), bits.cast("binary").alias("bits"), w.cast("binary").alias("w")
+        )
+        out = shape(patterns, 0, block, F.col("pid"), F.col("items"), F.col("sup"))
+        if union == "bitmap":
+            out = out.unionByName(shape(_packed(baskets.types, ids, patterns, parts), 1, F.col("block"), bits=F.col("bits"), w=F.col("w")))
+        if union == "sketch":
+            known = sketched(baskets.types, patterns).join(small(patterns.select("pid", block.alias("block"))), "pid")
+            out = out.unionByName(shape(known, 2, F.col("block"), F.col("pid"), bits=F.col("h"), w=F.col("w")))
+        if near and m > SPREAD:
+            out = out.unionByName(shape(first_distances(patterns, setting), 3, F.lit(0), F.col("pid"), w=F.col("w")))
+        return staged(out, "merging")
+
+    if blocks <= 1:
 
         def run(g: pd.DataFrame) -> pd.DataFrame:
-            own, types = parted(g)
-            return pd.DataFrame(one(own, types, K) if len(own) else [], columns=["step", "left_id", "right_id", "new_id", "kl", "gap", "rho"])
+            own, types, near = _own_rows(g)
+            return pd.DataFrame(setting.merged(own, types, K, near=near) if len(own) else [], columns=_NAMES)
 
-        return _inputs(baskets, patterns, ids).groupBy("block").applyInPandas(run, DENDROGRAM)
-    if engine != "blocked":
-        raise ValueError("engine is arrow, dataframe or blocked")
+        return rows_of(F.lit(0), 1, True).groupBy("block").applyInPandas(run, DENDROGRAM)
 
     def block(both: pd.DataFrame) -> pd.DataFrame:
-        g, types = parted(both)
+        g, types, _ = _own_rows(both)
         target = max(1, int(np.ceil(len(g) * max(K * 4 / m, 0.05))))
-        rows = one(g, types, min(target, len(g))) if len(g) else []
+        rows = setting.merged(g, types, min(target, len(g))) if len(g) else []
         name = lambda k: int(g["pid"][k]) if k < len(g) else -1 - k  # noqa: E731 - negative: made in this block
         return pd.DataFrame({"block": both["block"].iloc[0], "step": [r[0] for r in rows], "a": [name(r[1]) for r in rows], "b": [name(r[2]) for r in rows], "made": [-1 - r[3] for r in rows], "kl": [r[4] for r in rows], "gap": [r[5] for r in rows], "rho": [r[6] for r in rows]})
 
-    dealt = _inputs(baskets, patterns, ids, F.pmod(F.get("items", F.lit(0)), F.lit(blocks)), blocks)
+    dealt = rows_of(F.pmod(F.get("items", F.lit(0)), F.lit(blocks)), blocks, False)
     first = staged(dealt.groupBy("block").applyInPandas(block, "block int, step int, a int, b int, made int, kl double, gap double, rho double"), "blocks")
-    return _second_level(baskets, patterns, first, one, ids, K, m)
+    return _second_level(rows_of(F.lit(0), 1, False), first, setting, K, m)
 
 
-def _second_level(baskets: Baskets, patterns: DataFrame, first: DataFrame, one, ids: list[int], K: int, m: int) -> DataFrame:
+def _second_level(dealt: DataFrame, first: DataFrame, setting: _Setting, K: int, m: int) -> DataFrame:
     """Joins the blocks' merges into one numbering and merges what they left (dendrograms have at most m rows)."""
     rows = first.orderBy("block", "step").toPandas()
     number, out = {}, []
@@ -313,55 +283,64 @@ def _second_level(baskets: Baskets, patterns: DataFrame, first: DataFrame, one,
     group = [place[top[p]] for p in range(m)]
 
     def run(both: pd.DataFrame) -> pd.DataFrame:
-        types = both[both["w"].notna()]
-        own = both[both["w"].isna()].sort_values("pid", ignore_index=True)
+        own, types, _ = _own_rows(both)
         own["gid"] = [group[p] for p in own["pid"]]
-        g = own.groupby("gid").agg(items=("items", lambda x: sorted({int(i) for s in x for i in s})), patterns=("items", list)).reset_index()
+        g = own.groupby("gid").agg(items=("items", lambda x: sorted({int(i) for s in x for i in s})), patterns=("items", list), sketch=("sketch", list)).reset_index()
         rho = dict(zip(own["pid"], own["sup"])) | {r[3]: r[6] for r in out}
         g["sup"] = [rho[alive[k]] for k in g["gid"]]
-
-        def models(matrix) -> tuple[np.ndarray, np.ndarray]:
-            """The blocks' merges again, on probabilities only; those of merged clusters are let go."""
-            items = dict(zip(own["pid"], own["items"]))
-            held: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-            take = lambda k: held.pop(k) if k in held else single(matrix(pd.Series([items[k]]))[0])
-            for _, a, b, new, *_ in out:
-                (p1, p2), (q1, q2) = take(a), take(b)
-                held[new] = (rho[a] * p1 + rho[b] * q1) / (rho[a] + rho[b]), (rho[a] * p2 + rho[b] * q2) / (rho[a] + rho[b])
-            both = [take(alive[k]) for k in g["gid"]]
-            return np.array([x for x, _ in both]), np.array([x for _, x in both])
-
-        left = one(g, types, min(K, len(g)), models)
+        parts = []
+        for held in g["sketch"]:
+            h, at = np.unique(np.concatenate([x for x, _ in held]), return_index=True)
+            parts.append((h[:SKETCH], np.concatenate([w for _, w in held])[at][:SKETCH]))
+        g["sketch"] = parts
+        # The blocks' merges again, on probabilities only; those of merged clusters are let go.
+        items, kept = {p: sorted(setting.place[int(x)] for x in i) for p, i in zip(own["pid"], own["items"])}, {}
+        take = lambda k: kept.pop(k) if k in kept else (items[k], np.ones((len(items[k]), len(items[k]))))
+        for _, a, b, new, *_ in out:
+            both_parts = [(rho[a], *take(a)), (rho[b], *take(b))]
+            chi = sorted(set(both_parts[0][1]) | set(both_parts[1][1]))
+            t = np.zeros((len(chi), len(chi)))
+            for w, i, x in both_parts:
+                at = np.searchsorted(chi, i)
+                t[np.ix_(at, at)] += w * x / (rho[a] + rho[b])
+            kept[new] = chi, t
+        theta = [take(alive[k])[1] for k in g["gid"]]
+        left = setting.merged(g, types, min(K, len(g)), theta)
         name = lambda k: alive[int(g["gid"][k])] if k < len(g) else m + len(out) + k - len(g)
-        rows = out + [(len(out) + s, name(a), name(b), name(n), kl, gp, rho) for s, a, b, n, kl, gp, rho in left]
-        return pd.DataFrame(rows, columns=["step", "left_id", "right_id", "new_id", "kl", "gap", "rho"])
+        return pd.DataFrame(out + [(len(out) + s, name(a), name(b), name(n), kl, gp, r) for s, a, b, n, kl, gp, r in left], columns=_NAMES)
 
-    return _inputs(baskets, patterns, ids).groupBy("block").applyInPandas(run, DENDROGRAM)
+    return dealt.groupBy("block").applyInPandas(run, DENDROGRAM)
 
 
-def _cut(types: DataFrame, patterns: DataFrame) -> DataFrame:
-    """Types reduced to the items that patterns use; the list of those is no longer than the dictionary."""
-    used = patterns.select(F.explode("items").alias("i")).distinct().agg(F.collect_list("i").alias("used"))
-    return types.join(F.broadcast(used)).select("type_id", F.array_intersect("items", "used").alias("items"), "w")
-
-
-def _by_queries(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str, lam: float, direction: str) -> DataFrame:
-    """The same loop with a query for each step: distances by divergence.pairwise, merges by profiles.merge_approx."""
+def _by_queries(baskets: Baskets, patterns: DataFrame, K: int, combo: int | str, lam: float, tie: str, merge: str, direction: str, measure: str, stop: float | None, union: str) -> DataFrame:
+    """The same loop with a query for each step: distances by divergence.pairwise, merges by profiles."""
     spark = patterns.sparkSession
-    bg = staged(profiles.background(_cut(baskets.types, patterns), baskets.total), "bg")
+    bg = staged(profiles.background(baskets.types, baskets.total), "bg")
     state = profiles.singletons(patterns)
     groups = patterns.select("items", F.col("pid").alias("gid"))
     m, out = patterns.count(), []
+    gap = F.round("gap", 9) if tie == "gap" else F.lit(0.0)
     for step in range(m - K):
-        near = divergence.pairwise(state, bg, combo, lam, direction).select(F.struct(F.round("kl", 9).alias("kl"), F.round("gap", 9).alias("gap"), "gp", "gq").alias("x")).agg(F.min("x").alias("x")).first()["x"]
+        # ids grow with every merge, so gp < gq is earlier and later here as well
+        near = divergence.pairwise(state, bg, combo, lam, direction, measure).select(F.struct(F.greatest(F.round("kl", 9), F.lit(0.0)).alias("kl"), gap.alias("gap"), "gp", "gq").alias("x")).agg(F.min("x").alias("x")).first()["x"]
+        if stop is not None and near["kl"] > stop:
+            break
         new = m + step
-        into = state.heads.select("gid", F.when(F.col("gid").isin(near["gp"], near["gq"]), F.lit(new)).otherwise(F.col("gid")).alias("new"))
-        groups = staged(groups.withColumn("gid", F.when(F.col("gid").isin(near["gp"], near["gq"]), F.lit(new)).otherwise(F.col("gid"))), "groups")
+        moved = F.when(F.col("gid").isin(near["gp"], near["gq"]), F.lit(new)).otherwise(F.col("gid"))
+        into = state.heads.select("gid", moved.alias("new"))
+        groups = staged(groups.withColumn("gid", moved), "groups")
         merged = profiles.merge_approx(state, into)
-        n = coverage.union_size(coverage.union(baskets.types, groups.filter(F.col("gid") == new)))
-        rho = (n.first()["n"] if not n.isEmpty() else 0) / float(baskets.total)
-        heads = merged.heads.select("gid", "chi", "n", F.when(F.col("gid") == new, F.lit(rho)).otherwise(F.col("rho_low")).alias("rho"), "members")
-        state = profiles.Profiles(staged(heads, "heads"), staged(merged.theta, "theta"))
+        joined = groups.filter(F.col("gid") == new)
+        if union == "sum":
+            rho = merged.heads.filter(F.col("gid") == new).first()["rho_high"]
+        else:
+            n = coverage.union_size(coverage.union(baskets.types, joined))
+            rho = (n.first()["n"] if not n.isEmpty() else 0) / float(baskets.total)
+        theta = merged.theta
+        if merge == "exact":
+            theta = theta.filter(F.col("gid") != new).unionByName(profiles.build(baskets.types, baskets.total, joined).theta.select("gid", "i", "j", "p"))
+        heads = merged.heads.select("gid", "chi", "n", F.when(F.col("gid") == new, F.lit(float(rho))).otherwise(F.col("rho_low")).alias("rho"), "members")
+        state = profiles.Profiles(staged(heads, "heads"), staged(theta, "theta"))
         out.append((step, int(near["gp"]), int(near["gq"]), new, float(near["kl"]), float(near["gap"]), float(rho)))
     return spark.createDataFrame(out, DENDROGRAM)
 
@@ -397,7 +376,7 @@ def kmeans(baskets: Baskets, patterns: DataFrame, K: int, iterations: int = 10,
     """pid, gid: K-means over single-pattern profiles. Seeds are the K largest supports; a centre is the weighted
     mean of its members' models, and patterns go to the centre of least divergence. K centres are broadcast; patterns
     are assigned in parallel."""
-    bg = staged(profiles.background(_cut(baskets.types, patterns), baskets.total), "bg")
+    bg = staged(profiles.background(baskets.types, baskets.total), "bg")
     own = profiles.singletons(patterns)
     seeds = patterns.orderBy(F.desc("n"), "pid").limit(K).select("pid", F.row_number().over(Window.orderBy(F.desc("n"), "pid")).alias("gid"))
     assigned = staged(patterns.select("pid").join(F.broadcast(seeds), "pid").select("pid", "gid"), "assigned")

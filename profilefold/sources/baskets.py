@@ -101,9 +101,12 @@ def from_words(rows: DataFrame, tid: str | Column, text: Column, xi: float, stri
 
 
 def from_types(spark: SparkSession, rows: Sequence[tuple[Sequence[str], int]]) -> Baskets:
-    """Baskets from a few literal (items, weight) rows, as in worked examples."""
-    combos = spark.createDataFrame([(sorted(set(i)), w) for i, w in rows], "tokens array<string>, w bigint")
-    return encode_weighted(combos)
+    """Baskets from a few literal (items, weight) rows, as in worked examples; rows of equal items are summed."""
+    summed: dict[tuple[str, ...], int] = {}
+    for items, w in rows:
+        key = tuple(sorted(set(items)))
+        summed[key] = summed.get(key, 0) + w
+    return encode_weighted(spark.createDataFrame([(list(k), w) for k, w in summed.items()], "tokens array<string>, w bigint"))
 
 
 def read_text(spark: SparkSession, path: str, separator: str = r"\s+") -> DataFrame:

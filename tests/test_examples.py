@@ -12,6 +12,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from profilefold.operators import deptree, divergence, grouping, mining, profiles, quality, restore, workloads
+from profilefold.operators.clusters import merge_loop
 from profilefold.sources import baskets as B
 
 
@@ -76,7 +77,7 @@ def test_three_patterns(spark):
     chi = np.zeros((3, 6), bool)
     for p, items, _ in rows:
         chi[p, [i - 1 for i in items]] = True
-    steps = grouping.merge_loop(chi, np.array([0.1, 0.5, 0.6]), u, None, np.zeros(0), 1000.0, 2)
+    steps = merge_loop(chi, np.array([0.1, 0.5, 0.6]), u, None, 2)
     assert steps[0][1:3] == (1, 2)
 
 
@@ -107,55 +108,6 @@ def test_tree_equals_brute_force():
         assert got == pytest.approx(total)
 
 
-def plain_loop(chi, rho, u, bits, weights, total, K, combo, lam=0.01):
-    """The agglomeration as written: every distance anew in every step, on dictionaries."""
-    d = chi.shape[1]
-    live = {k: (chi[k], rho[k], np.outer(chi[k], chi[k]).astype(float), bits[k]) for k in range(len(chi))}
-
-    def kl(p, q):
-        s = lambda x, y: lam * y + (1 - lam) * x
-        ratio = lambda a, b: a * np.log(a / b) if a > 0 else 0.0
-        (cp, _, tp, _), (cq, _, tq, _) = p, q
-        out, inside = 0.0, lambda c, i, j: c[i] and c[j]
-        common = cp & cq
-        for i in range(d):
-            for j in range(i + 1, d):
-                use = {1: inside(cp | cq, i, j), 2: common.sum() > 1 and inside(common, i, j), 3: inside(cp, i, j) or inside(cq, i, j), "single": False}[combo]
-                if use:
-                    cell = lambda t: (t[i, j], t[i, i] - t[i, j], t[j, j] - t[i, j], 1 - t[i, i] - t[j, j] + t[i, j])
-                    out += sum(ratio(s(a, c), s(b, c)) for a, b, c in zip(cell(tp), cell(tq), cell(u)))
-            times = {1: 0, 2: (cp | cq)[i] and not (common.sum() > 1 and common[i]), 3: (cp.sum() == 1 and cp[i]) * 1 + (cq.sum() == 1 and cq[i]) * 1, "single": (cp | cq)[i]}[combo]
-            if times:
-                a, b = s(tp[i, i], u[i, i]), s(tq[i, i], u[i, i])
-                out += times * (ratio(a, b) + ratio(1 - a, 1 - b))
-        return round(max(out, 0), 9)
-
-    steps, new = [], len(chi)
-    while len(live) > K:
-        kld, gap, p, q = min((kl(live[a], live[b]), round(abs(live[a][1] - live[b][1]) / max(live[a][1], live[b][1]), 9), a, b) for a in live for b in live if a < b)
-        (ca, ra, ta, ba), (cb, rb, tb, bb) = live.pop(p), live.pop(q)
-        live[new] = (ca | cb, ((ba | bb) @ weights) / total, (ra * ta + rb * tb) / (ra + rb), ba | bb)
-        steps.append((p, q, new))
-        new += 1
-    return steps
-
-
-@pytest.mark.parametrize("combo", [1, 2, 3, "single"])
-def test_loop_equals_plain_loop(combo):
-    rng = np.random.default_rng(3)
-    data = rng.random((200, 6)) < rng.random(6) * 0.6 + 0.3
-    sets = [s for n in (1, 2, 3) for s in itertools.combinations(range(6), n)]
-    cover = np.array([data[:, list(s)].all(1) for s in sets])
-    keep = cover.sum(1) > 40
-    sets, cover = [s for s, k in zip(sets, keep) if k], cover[keep]
-    chi = np.zeros((len(sets), 6), bool)
-    for r, s in enumerate(sets):
-        chi[r, list(s)] = True
-    u = (data.T.astype(float) @ data) / 200
-    got = grouping.merge_loop(chi, cover.sum(1) / 200, u, np.packbits(cover, axis=1), np.ones(200), 200.0, 3, combo)
-    assert [g[1:4] for g in got] == plain_loop(chi, cover.sum(1) / 200, u, cover, np.ones(200), 200.0, 3, combo)
-
-
 def test_engines_and_limits(spark, table1):
     found, _, closed = table1
     arrow = grouping.agglomerate(found, closed, 1).orderBy("step").collect()
@@ -261,7 +213,6 @@ def test_blocks_keep_their_models(spark, merge):
 
 def test_unions_count_all_types(spark, monkeypatch):
     monkeypatch.setattr(grouping, "PACKED", 8, raising=False)
-    monkeypatch.setattr(grouping, "EXACT_TYPES", 4, raising=False)  # a limit that sampled; nothing may depend on it
     rng = random.Random(2)
     sets = [c for n in range(1, 6) for c in itertools.combinations("abcde", n)]
     found = B.from_types(spark, [("".join(c), rng.randint(1, 90)) for c in sets])

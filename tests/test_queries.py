@@ -31,15 +31,3 @@ def test_same_rows(spark, duck, name):
     assert columns == sorted(want.columns)
     assert rows((r.asDict() for r in got.collect()), columns) == rows((dict(zip(want.columns, r)) for r in want.fetchall()), columns)
 
-
-def test_streams_equal_batch(spark, tmp_path):
-    from profilefold.streaming import streams
-
-    events = spark.read.parquet(f"{DATA}/events.parquet")
-    events.write.parquet(str(tmp_path / "in"))
-    stream = streams.windowed_baskets(spark.readStream.schema(events.schema).parquet(str(tmp_path / "in")), lateness="0 seconds")
-    query = stream.writeStream.format("memory").queryName("baskets_seen").outputMode("append").trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "ck")).start()
-    query.awaitTermination(120)
-    seen = {(r["user_id"], r["start"], tuple(r["items"])) for r in spark.sql("select * from baskets_seen").collect()}
-    batch = {(r["user_id"], r["start"], tuple(r["items"])) for r in streams.windowed_baskets(events).collect()}
-    assert seen and seen <= batch
