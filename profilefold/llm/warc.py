@@ -23,38 +23,41 @@ from .common import scratch_path, stored, table
 DICTIONARY, FRAME = struct.pack("<I", 0x184D2A5D), struct.pack("<I", 0xFD2FB528)
 EMPTY_FRAME = struct.pack("<II", 0x184D2A50, 0)
 DATE = "2024-01-01T00:00:00Z"
-#: Bytes of records after which an archive is closed, and from which its dictionary is trained.
-ARCHIVE, SAMPLE, DICTIONARY_SIZE, DICTIONARY_LEAST = 8 << 20, 1 << 20, 16 << 10, 256 << 10
+#: Bytes of records after which an archive is closed, and from which its dictionary is trained, in slices.
+ARCHIVE, SAMPLE, DICTIONARY_SIZE, SLICE = 8 << 20, 1 << 20, 16 << 10, 4 << 10
 MANDATORY = ("WARC-Type", "WARC-Record-ID", "WARC-Date", "Content-Length")
 
 
-def record(page_id: int, url: str | None, payload: bytes, length: int, digest: str, refers_to: int | None) -> bytes:
+def record(page_id: int | None, url: str | None, payload: bytes, length: int, digest: str, refers_to: int | None) -> bytes:
     """One record. A revisit has the response's HTTP head and no payload; its length is the full payload's."""
     http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {length}\r\n\r\n".encode()
     block = http + (payload if refers_to is None else b"")
     head = [
         "WARC/1.1", f"WARC-Type: {'response' if refers_to is None else 'revisit'}", f"WARC-Record-ID: <urn:uuid:{uuid.uuid5(uuid.NAMESPACE_OID, f'{page_id}:{digest}')}>",
         f"WARC-Date: {DATE}", f"WARC-Target-URI: {(url or 'about:blank').replace(chr(13), '').replace(chr(10), '')}", f"WARC-Payload-Digest: sha256:{digest}", f"WARC-Block-Digest: sha256:{hashlib.sha256(block).hexdigest()}",
-        f"X-Page-Id: {page_id}", *([f"WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"X-Refers-To-Page: {refers_to}"] if refers_to is not None else []),
+        *([] if page_id is None else [f"X-Page-Id: {page_id}"]), *([f"WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"X-Refers-To-Page: {refers_to}"] if refers_to is not None else []),
         "Content-Type: application/http; msgtype=response", f"Content-Length: {len(block)}",
     ]
     return "\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
 
 
 def archive(records: list[bytes], level: int = 3) -> bytes:
-    """One archive: the dictionary frame (absent where there is too little to learn from), then a frame per record."""
-    sample, total = [], 0
+    """One archive: the dictionary frame, then a frame per record.
+
+    The dictionary is trained on slices of the first SAMPLE bytes, so long records count like short ones. Where the
+    trainer finds too little in common there is none.
+    """
+    head, total = [], 0
     for r in records:
-        if total + len(r) > SAMPLE and sample:
+        head.append(r[: SAMPLE - total])
+        total += len(head[-1])
+        if total >= SAMPLE:
             break
-        sample.append(r)
-        total += len(r)
-    trained = None
-    if total >= DICTIONARY_LEAST and len(sample) >= 16:
-        try:
-            trained = zstandard.train_dictionary(DICTIONARY_SIZE, sample)
-        except zstandard.ZstdError:  # the trainer finds nothing in common
-            trained = None
+    sample = [r[at : at + SLICE] for r in head for at in range(0, len(r), SLICE)]
+    try:
+        trained = zstandard.train_dictionary(DICTIONARY_SIZE, sample)
+    except zstandard.ZstdError:
+        trained = None
     out = []
     if trained is not None:
         raw = trained.as_bytes()
@@ -115,7 +118,7 @@ def parse(raw: bytes) -> dict:
     revisit = fields["WARC-Type"] == "revisit"
     if not revisit and (len(payload) != size or hashlib.sha256(payload).hexdigest() != digest):
         raise ValueError("the payload differs from its length or digest")
-    return {"page_id": int(fields["X-Page-Id"]), "payload_bytes": size, "payload_digest": digest, "record_type": fields["WARC-Type"], "refers_to": int(fields["X-Refers-To-Page"]) if revisit else None, "url": fields["WARC-Target-URI"], "payload": None if revisit else payload}
+    return {"page_id": int(fields["X-Page-Id"]) if "X-Page-Id" in fields else None, "payload_bytes": size, "payload_digest": digest, "record_type": fields["WARC-Type"], "refers_to": int(fields["X-Refers-To-Page"]) if revisit else None, "url": fields["WARC-Target-URI"], "payload": None if revisit else payload}
 
 
 def records_of(pages: DataFrame, least: int = 100) -> DataFrame:
@@ -123,18 +126,18 @@ def records_of(pages: DataFrame, least: int = 100) -> DataFrame:
 
     Among equal payloads of at least ``least`` bytes the smallest page_id is the response. Copies are found on
     digests alone: the smallest id of each digest that occurs twice is aggregated map-side and joined back,
-    where a hot digest's rows are split over tasks by a salt. Null html is an empty payload.
+    where a hot digest's rows are split over tasks by a salt. Null html is an empty payload. A page without an id is
+    never the smallest: it revisits one that has an id, and is a response where none has. Rows that repeat the
+    smallest page_id are responses all.
     """
-    spark = pages.sparkSession
     base = pages.select("page_id", "url", F.coalesce(F.col("html"), F.lit("")).cast("binary").alias("payload"))
     base = base.withColumns({"length": F.length("payload").cast("bigint"), "digest": F.sha2("payload", 256)})
     firsts = base.filter(F.col("length") >= least).groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).filter("n > 1")
     firsts = stored(firsts, "firsts").select(F.col("digest").alias("_digest"), "first", F.explode(F.sequence(F.lit(0), F.lit(31))).alias("_salt"))
-    del spark
-    salted = base.withColumn("salt", F.pmod(F.xxhash64("page_id"), F.lit(32)).cast("int"))
+    salted = base.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(32)).cast("int"))
     return (
         salted.join(firsts, (F.col("digest") == F.col("_digest")) & (F.col("salt") == F.col("_salt")), "left")
-        .withColumn("refers_to", F.when(F.col("first") < F.col("page_id"), F.col("first")))
+        .withColumn("refers_to", F.when(F.col("page_id").isNull() | (F.col("first") < F.col("page_id")), F.col("first")))
         .select("page_id", "url", F.when(F.col("refers_to").isNull(), F.col("payload")).otherwise(F.lit(b"")).alias("payload"), "length", "digest", "refers_to")
     )
 
