@@ -1,25 +1,29 @@
 """Secret scan: fixed patterns, and credential formats learned by grammar inference.
 
-For each format a prefix tree of labelled credentials is folded into a probabilistic automaton: states whose
-outgoing frequencies are compatible by a Hoeffding bound are merged. A candidate string is a secret of the
-format that its automaton accepts with the best likelihood per symbol, if that is near the labelled ones'.
+Labelled credentials are samples of public formats, and what the fixed patterns find in documents outside the held-out
+fold. For each label a prefix tree of its credentials is folded into a probabilistic automaton: states whose outgoing
+frequencies are compatible by a Hoeffding bound are merged. A candidate string is a secret of the format that its
+automaton accepts with a likelihood per symbol near the labelled ones'.
 """
 
 from __future__ import annotations
 
 import hashlib
 import math
+import os
 import random
 import re
 import string
+from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import table
+from .common import fold, stored, table
 from .textops import pieces
 
 PIECE = 1_000_000
@@ -43,10 +47,13 @@ CANDIDATE = re.compile(r"[A-Za-z0-9][A-Za-z0-9_+/=.-]{15,}")
 #: Fewest characters of a learned credential.
 LEAST = 16
 SIGNS = "_+/=.-"
-_DIGIT, _SIGN = re.compile(r"[0-9]"), re.compile(r"[_+/=.-]")
+_SIGN = re.compile(r"[_+/=.-]")
 _WORDS = ("passw", "secret", "token", "api")
-#: Symbols a candidate's characters stand for once its literal head is over.
+#: Most characters of a literal head: those that all samples of a format begin with.
 HEAD = 4
+#: Labelled credentials of one kind, and documents looked at for them.
+PER_KIND, LABEL_DOCS = 240, 50_000
+_ANY = r"(?i:passw|secret|token|api_?key)|AKIA|[0-9a-f]{32}"
 
 
 def labelled(seed: int = 11, each: int = 240) -> dict[str, list[str]]:
@@ -56,27 +63,33 @@ def labelled(seed: int = 11, each: int = 240) -> dict[str, list[str]]:
     return {kind: ["".join(map(draw, parts)) for _ in range(each)] for kind, parts in FORMATS.items()}
 
 
-def _symbol(c: str, i: int) -> str:
-    if i < HEAD or not c.isascii() or not c.isalnum():
+def _symbol(c: str, i: int, head: int) -> str:
+    if i < head or not c.isascii() or not c.isalnum():
         return c
     return "9" if c.isdigit() else "a" if c.islower() else "A"
 
 
-def symbols(text: str) -> list[str]:
+def symbols(text: str, head: int) -> list[str]:
     """The first characters stand for themselves, later ones for their class; signs always for themselves."""
-    return [_symbol(c, i) for i, c in enumerate(text)]
+    return [_symbol(c, i, head) for i, c in enumerate(text)]
 
 
 class Automaton:
-    """A probabilistic automaton learned from samples by merging compatible prefix-tree states."""
+    """A probabilistic automaton learned from samples by merging compatible prefix-tree states.
 
-    def __init__(self, samples: list[str], confidence: float = 0.05, slack: float = 0.6):
+    lengths: how often each length was seen counts as well, as one more symbol; a format without a literal head needs it.
+    """
+
+    def __init__(self, samples: list[str], confidence: float = 0.05, slack: float = 0.6, lengths: bool = False):
+        self.head = min(HEAD, len(os.path.commonprefix(samples)))
+        self.lengths = Counter(map(len, samples)) if lengths else None
+        self.samples = len(samples)
         self.next: list[dict[str, int]] = [{}]
         self.count: list[dict[str, int]] = [{}]
         self.end: list[int] = [0]
         for s in samples:
             at = 0
-            for c in symbols(s):
+            for c in symbols(s, self.head):
                 if c not in self.next[at]:
                     self.next[at][c] = len(self.next)
                     self.next.append({})
@@ -154,20 +167,21 @@ class Automaton:
                     if r not in depth:
                         depth[r] = depth[p] + 1
                         stack.append(r)
-            self._deep = {r for r, d in depth.items() if d >= HEAD}
+            self._deep = {r for r, d in depth.items() if d >= self.head}
         return q in self._deep
 
     def walk(self, text: str, start: int, stop: int) -> Iterator[tuple[int, float]]:
         """(end, natural log-likelihood per symbol, the end included) wherever text[start:end] is accepted, end <= stop."""
         at, total = 0, 0.0
         for n in range(stop - start):
-            c = _symbol(text[start + n], n)
+            c = _symbol(text[start + n], n, self.head)
             if c not in self.next[at]:
                 return
             total += math.log(self.count[at][c] / self._total(at))
             at = self.next[at][c]
             if self.end[at]:
-                yield start + n + 1, (total + math.log(self.end[at] / self._total(at))) / (n + 2)
+                seen = 0.0 if self.lengths is None else math.log((self.lengths[n + 1] + 0.5) / (self.samples + 1))
+                yield start + n + 1, (total + seen + math.log(self.end[at] / self._total(at))) / (n + 2)
 
     def rate(self, text: str) -> float | None:
         """Log-likelihood per symbol of the whole text; None where the automaton does not accept."""
@@ -182,8 +196,39 @@ class Automaton:
         return last
 
 
+def labelled_in(docs: DataFrame, per_kind: int = PER_KIND, max_docs: int = LABEL_DOCS) -> dict[str, list[str]]:
+    """Credentials that the fixed patterns find in documents outside the held-out fold, by kind: ``like_assign`` and so on.
+
+    Read are about ``max_docs`` documents, chosen by a hash of their id; of each kind the ``per_kind`` values of smallest
+    hash are kept. Kinds of fewer than 20 values are left out.
+    """
+    share = min(1.0, max_docs / max(docs.count(), 1))
+    sampled = docs.filter(fold("doc_id") != 1).filter(F.pmod(F.xxhash64("doc_id", F.lit(41)), F.lit(1_000_000)) < int(1e6 * share)).filter(F.col("text").rlike(_ANY)).select("text")
+
+    def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        least: dict[str, dict[str, int]] = {k: {} for k, *_ in BASE}
+        for batch in batches:
+            for _, texts in pieces(batch.column("text"), PIECE):
+                for text in texts:
+                    for kind, a, b in base_spans(text):
+                        if b - a >= LEAST:
+                            least[kind][text[a:b]] = xxhash.xxh3_64_intdigest(text[a:b]) >> 1
+                least = {k: dict(sorted(v.items(), key=lambda x: (x[1], x[0]))[:per_kind]) for k, v in least.items()}
+        rows = [(k, value, h) for k, v in least.items() for value, h in v.items()]
+        yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.string()), pa.array([r[1] for r in rows], pa.string()), pa.array([r[2] for r in rows], pa.int64())], ["kind", "value", "h"])
+
+    found = stored(sampled.mapInArrow(find, "kind string, value string, h bigint"), "labelled")
+    out = {kind: [r["value"] for r in found.filter(F.col("kind") == kind).select("h", "value").distinct().orderBy("h", "value").limit(per_kind).collect()] for kind, *_ in BASE}
+    return {f"like_{k}": v for k, v in out.items() if len(v) >= 20}
+
+
 def learn(samples: dict[str, list[str]] | None = None) -> dict[str, Automaton]:
-    return {k: Automaton(v) for k, v in sorted((samples or labelled()).items())}
+    """An automaton for each label. Those of a literal head are sure of it; others must match in length and likelihood."""
+    out = {}
+    for k, v in sorted((samples or labelled()).items()):
+        headed = len(os.path.commonprefix(v)) >= HEAD
+        out[k] = Automaton(v) if headed else Automaton(v, slack=0.02, lengths=True)
+    return out
 
 
 def base_spans(text: str) -> list[tuple[str, int, int]]:
@@ -207,14 +252,12 @@ def learned_spans(text: str, automata: dict[str, Automaton], base: list[tuple[st
     it may be glued to a name, a path or a host. The longest one from the first start wins.
     """
     out = []
-    if not _DIGIT.search(text):
-        return out
     for m in CANDIDATE.finditer(text):
         done, b = m.start(), m.start() + len(m[0].rstrip(".=/+"))
         for start in (done, *(x.end() for x in _SIGN.finditer(text, done, b))):
             if start < done:
                 continue
-            found = [(*x, k) for k, auto in automata.items() if (x := auto.accepts(text, start, b)) and _DIGIT.search(text, start, x[0])]
+            found = [(*x, k) for k, auto in automata.items() if (x := auto.accepts(text, start, b))]
             if found:
                 end, _, kind = max(found)
                 if not any(x < end and start < y for _, x, y in base):
@@ -284,4 +327,6 @@ def redact(docs: DataFrame, samples: dict[str, list[str]] | None = None, mark: s
 
 
 def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return scan(table(spark, sf_dir, "documents"))
+    """The digest of scan(), with labels from the public formats and from the table itself."""
+    docs = table(spark, sf_dir, "documents")
+    return scan(docs, labelled() | labelled_in(docs))
