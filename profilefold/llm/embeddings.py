@@ -20,6 +20,8 @@ from pyspark.sql import types as T
 
 from .common import components, stored, table
 
+#: Numbers (classes x dimension) in one tile.
+TILE_VALUES = 1 << 18
 #: Pairs whose turned product is this near the threshold are decided on the original coordinates.
 NEAR = 1e-9
 
@@ -98,21 +100,21 @@ def _roots(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
     return root
 
 
-def near_duplicates(vectors: DataFrame, threshold: float = 0.98, tile: int = 1024) -> DataFrame:
+def near_duplicates(vectors: DataFrame, threshold: float = 0.98, tile_values: int = TILE_VALUES) -> DataFrame:
     """vec_id, n_links, component_id, kept: one row for each row of vectors (columns vec_id, embedding, label).
 
     Only rows with equal, non-null labels and equally many components are compared. A vector that is null, zero,
     or has null or non-finite components links with nothing, nor does a row without vec_id or label. Equal
-    vectors of a label are one class with a count, so copies cost nothing. Tiles hold about ``tile`` classes;
-    a tile pair returns counts and local components only, never pairs.
+    vectors of a label are one class with a count, so copies cost nothing. Tiles hold about
+    ``tile_values`` numbers, whatever the dimension; a tile pair returns counts and local components only, never pairs.
     """
     spark = vectors.sparkSession
     number = lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf"))
-    doubles = F.transform("embedding", lambda v: v.cast("double"))
     usable = F.coalesce(
         F.col("vec_id").isNotNull() & F.col("label").isNotNull() & (F.size("embedding") > 0) & F.forall("embedding", number) & F.exists("embedding", lambda v: v != 0), F.lit(False)
     )
-    rows = vectors.select("vec_id", "label", doubles.alias("v"), usable.alias("ok"))
+    # Vectors move in the type they have; they are widened to doubles where they are compared.
+    rows = vectors.select("vec_id", "label", F.col("embedding").alias("v"), usable.alias("ok"))
     classes = stored(rows.filter("ok").groupBy("label", "v").agg(F.min("vec_id").alias("rep"), F.count("*").alias("m")).withColumn("dim", F.size("v")), "classes")
     axes = principal_axes(classes)
     shared = spark.sparkContext.broadcast(axes)
@@ -128,7 +130,7 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.98, tile: int = 102
             yield batch.append_column("strip", pa.array(strip))
 
     placed = classes.mapInArrow(lead, T.StructType([*classes.schema.fields, T.StructField("strip", T.IntegerType())]))
-    sizes = stored(placed.groupBy("label", "dim", "strip").agg(F.ceil(F.count("*") / tile).cast("int").alias("subs")), "strips")
+    sizes = stored(placed.groupBy("label", "dim", "strip").agg(F.ceil(F.count("*") * F.col("dim") / tile_values).cast("int").alias("subs")), "strips")
     # A class meets every tile of its own and the two neighbouring strips; the pair of tiles is the task.
     own = sizes.withColumnRenamed("subs", "here")
     near = sizes.select(F.col("label").alias("l2"), F.col("dim").alias("d2"), F.col("strip").alias("s2"), F.col("subs").alias("there"))
