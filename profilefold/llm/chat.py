@@ -20,7 +20,7 @@ def _head(role: Column, own: Column) -> Column:
     )
 
 
-def rotate(turns: DataFrame, part_turns: int = 64) -> DataFrame:
+def rotate(turns: DataFrame, part_turns: int = 512) -> DataFrame:
     """One row for each conversation, participant and part: conv_id, perspective, part, n_turns, n_own, text, mask.
 
     Participants are the distinct roles but ``system``; a null role speaks as ``unknown``. A system turn stands
@@ -60,7 +60,7 @@ def op8_chat_rotation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rotate(table(spark, sf_dir, "conversations"))
 
 
-def oracle(part_turns: int = 64) -> str:
+def oracle(part_turns: int = 512) -> str:
     return f"""
 WITH clean AS (
   SELECT conv_id, turn, coalesce(role, 'unknown') AS role, coalesce(text, '') AS text,
