@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from profilefold.functions.shipping import ship
 from profilefold.llm import decontaminate, jaccard, language_id, mixing, secrets
-from profilefold.llm.common import fold, stored, table
+from profilefold.llm.common import fold, fresh, stored, table
 
 #: No SQL can express the learned and random stages; tests hold each against a brute-force version.
 ORACLE_SQL = None
@@ -21,7 +21,8 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str, least:
     """Drops what has no language: null and letterless texts (`und`) and predictions hardly better than chance."""
     ship(spark)
     model = language_id.train(docs.filter(fold("doc_id") != 1))
-    return language_id.predict(docs, model).filter((F.col("lang_pred") != language_id.UNKNOWN) & (F.col("score") >= least)).select(docs.columns)
+    pred, score = fresh(docs, "_lang"), fresh(docs, "_score")
+    return language_id.predict(docs, model, pred, score).filter((F.col(pred) != language_id.UNKNOWN) & (F.col(score) >= least)).select(docs.columns)
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -31,11 +32,12 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     by id and text, so a copy takes no other row of its id with it.
     """
     ship(spark)
-    keyed = docs.withColumn("_key", F.xxhash64("text"))
-    lost = jaccard.copies(keyed.select("doc_id", "text", F.col("_key").alias("key")), k=5, percent=80).select(F.col("doc_id").alias("_lost"), F.col("key").alias("_copy"))
-    kept = keyed.join(jaccard.bounded(stored(lost, "lost")), F.col("doc_id").eqNullSafe(F.col("_lost")) & (F.col("_key") == F.col("_copy")), "left_anti")
-    if not keyed.groupBy("doc_id", "_key").agg(F.count("*").alias("n")).filter("n > 1").isEmpty():
-        kept = kept.dropDuplicates(["doc_id", "_key"])
+    key, other, copy = (fresh(docs, c) for c in ("_key", "_lost", "_copy"))
+    keyed = docs.withColumn(key, F.xxhash64("text"))
+    lost = jaccard.copies(keyed.select("doc_id", "text", F.col(key).alias("key")), k=5, percent=80).select(F.col("doc_id").alias(other), F.col("key").alias(copy))
+    kept = keyed.join(jaccard.bounded(stored(lost, "lost")), F.col("doc_id").eqNullSafe(F.col(other)) & (F.col(key) == F.col(copy)), "left_anti")
+    if not keyed.groupBy("doc_id", key).agg(F.count("*").alias("n")).filter("n > 1").isEmpty():
+        kept = kept.dropDuplicates(["doc_id", key])
     return kept.select(docs.columns)
 
 
@@ -46,13 +48,13 @@ def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every document stays; secrets in its text are replaced by a mark."""
+    """Every document stays; secrets in its text are replaced by a mark. Formats are learned from public ones and from docs."""
     ship(spark)
-    return secrets.redact(docs)
+    return secrets.redact(docs, secrets.labelled() | secrets.labelled_in(docs))
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents that the mix takes, with the number of copies and the words taken."""
+    """The documents that the mix takes, with the number of copies and the words taken (columns of these names are replaced)."""
     ship(spark)
     return mixing.mix(docs).filter("copies > 0")
 

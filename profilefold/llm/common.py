@@ -56,6 +56,13 @@ def stored(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def fresh(df: DataFrame, name: str) -> str:
+    """``name``, lengthened until no column of df has it."""
+    while name.lower() in map(str.lower, df.columns):
+        name += "_"
+    return name
+
+
 def fold(doc_id: Column | str) -> Column:
     """crc32 of the id as text, modulo 3. A null id counts as empty text (remainder 0)."""
     key = F.col(doc_id) if isinstance(doc_id, str) else doc_id

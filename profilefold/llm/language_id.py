@@ -8,6 +8,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import fold, table
 from .textops import mix, pieces
@@ -92,21 +93,21 @@ def train(docs: DataFrame, buckets: int = 1 << 15, orders: tuple[int, ...] = (1,
     return {"langs": langs, "weights": np.log(freq / freq.sum(0)).astype(np.float32), "prior": prior, "orders": orders}
 
 
-def predict(docs: DataFrame, model: dict) -> DataFrame:
-    """Adds ``lang_pred`` and ``score`` (posterior of the prediction) to rows with ``doc_id`` and ``text``.
+def predict(docs: DataFrame, model: dict, pred: str = "lang_pred", score: str = "score") -> DataFrame:
+    """Adds ``pred`` and ``score`` (posterior of the prediction) to rows with ``text``; columns of these names are replaced.
 
     Null texts, texts without a letter, and all texts where nothing could be learned get ``und`` and score 0.
     """
     spark = docs.sparkSession
     langs, prior, orders = model["langs"], model["prior"], model["orders"]
     weights = spark.sparkContext.broadcast(model["weights"])
-    fields = [f for f in docs.schema.fields if f.name not in ("lang_pred", "score")]
+    fields = [f for f in docs.schema.fields if f.name not in (pred, score)]
     buckets = model["weights"].shape[0]
 
     def label(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         matrix = weights.value
         for batch in batches:
-            pred, best = [], []
+            found, best = [], []
             for _, texts in pieces(batch.column("text"), PIECE):
                 total = np.tile(prior, (len(texts), 1)) if langs else np.zeros((len(texts), 1))
                 has = np.zeros(len(texts), bool)
@@ -117,14 +118,12 @@ def predict(docs: DataFrame, model: dict) -> DataFrame:
                             total[doc[first]] += np.add.reduceat(matrix[b], first, axis=0, dtype=np.float64)
                 top = total.argmax(1)
                 post = 1.0 / np.exp(np.minimum(total - total.max(1, keepdims=True), 0)).sum(1)
-                pred += [langs[t] if h else UNKNOWN for t, h in zip(top, has)]
+                found += [langs[t] if h else UNKNOWN for t, h in zip(top, has)]
                 best += [float(p) if h else 0.0 for p, h in zip(post, has)]
             columns = [batch.column(f.name) for f in fields]
-            yield pa.RecordBatch.from_arrays([*columns, pa.array(pred, pa.string()), pa.array(best, pa.float64())], [*(f.name for f in fields), "lang_pred", "score"])
+            yield pa.RecordBatch.from_arrays([*columns, pa.array(found, pa.string()), pa.array(best, pa.float64())], [*(f.name for f in fields), pred, score])
 
-    from pyspark.sql import types as T
-
-    schema = T.StructType([*fields, T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
+    schema = T.StructType([*fields, T.StructField(pred, T.StringType()), T.StructField(score, T.DoubleType())])
     return docs.select(*[F.col(f"`{f.name}`") for f in fields]).mapInArrow(label, schema)
 
 

@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 
 from .common import stored, table
 
+#: Columns that a mix adds.
+ADDED = ("size", "source_size", "target", "copies", "taken")
 #: Fixed weights, given to the sources in code-point order, repeating.
 WEIGHTS = (5, 2, 1)
 
@@ -78,18 +80,19 @@ def _round(units: DataFrame, level: int, seed: int, last: bool) -> DataFrame:
 
 
 def mix(docs: DataFrame, seed: int = 7, leaf: int = 4096, fan: int = 256, share: float = 1.5, most: float = 2.0) -> DataFrame:
-    """The rows of docs with size, source_size, target, copies and taken = copies * size.
+    """The rows of docs with size, source_size, target, copies and taken = copies * size (such columns of docs are replaced).
 
     Rows that agree in source, doc_id and text are one unit and get the same copies; a unit counts all its
     words. Units of a source start with the same expected copies (target / source size); the whole part is
     taken, the fraction is rounded. Leaves hold about ``leaf`` units by hash, residuals of ``fan`` leaves meet
     in a node of the next level, to the root of each source. Random draws come from ``seed`` and the node, and
     units meet in hash order, so reruns agree under any partitioning. A null text has size 0; a null source is
-    a source, last in order. The driver sees one row for each source.
+    a source, last in order; an empty table gives an empty mix. The driver sees one row for each source.
     """
     spark = docs.sparkSession
     size = F.coalesce(F.regexp_count("text", F.lit(r"[^\x20\x09-\x0D]+")), F.lit(0)).cast("bigint")
-    keyed = docs.withColumns({"size": size, "h": F.xxhash64("text", F.lit(seed))})
+    # The columns of docs travel in one struct, so that no name of theirs meets one of these.
+    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "source", F.col("doc_id").cast("bigint").alias("doc_id"), size.alias("size"), F.xxhash64("text", F.lit(seed)).alias("h"))
     units = stored(keyed.groupBy("source", "doc_id", "h", "size").agg(F.count("*").alias("m")), "units")
     per = units.groupBy("source").agg(F.sum(F.col("size") * F.col("m")).alias("words"), F.count("*").alias("units")).collect()
     sizes = {r["source"]: r["words"] for r in per}
@@ -101,7 +104,7 @@ def mix(docs: DataFrame, seed: int = 7, leaf: int = 4096, fan: int = 256, share:
     known = units.join(F.broadcast(plan), units["source"].eqNullSafe(plan["source"])).drop(plan["source"])
     whole = F.floor(F.col("rate") + 1e-12)
     level = known.filter("size > 0").select(
-        "k", F.pmod(F.xxhash64("doc_id", "h", F.lit(seed + 1)), F.col("leaves")).alias("bucket"), F.col("doc_id").cast("bigint").alias("doc_id"), "h",
+        "k", F.pmod(F.xxhash64("doc_id", "h", F.lit(seed + 1)), F.col("leaves")).alias("bucket"), "doc_id", "h",
         (F.col("size") * F.col("m")).alias("words"), F.greatest(F.col("rate") - whole, F.lit(0.0)).alias("p"),
     )
     done, widest, depth = None, max((r[5] for r in rows), default=1), 0
@@ -115,12 +118,12 @@ def mix(docs: DataFrame, seed: int = 7, leaf: int = 4096, fan: int = 256, share:
         level = rounded.filter("open").select("k", F.floor(F.col("bucket") / fan).alias("bucket"), "doc_id", "h", "words", "p")
         widest, depth = -(-widest // fan), depth + 1
     here = keyed.join(F.broadcast(plan), keyed["source"].eqNullSafe(plan["source"])).drop(plan["source"])
-    return (
+    mixed = (
         here.join(done.withColumnsRenamed({"doc_id": "_d", "h": "_h", "k": "_k"}), F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("h") == F.col("_h")) & (F.col("k") == F.col("_k")), "left")
         .withColumn("copies", F.when(F.col("size") > 0, whole + F.coalesce("extra", F.lit(0))).otherwise(0).cast("bigint"))
         .withColumn("taken", F.col("copies") * F.col("size"))
-        .drop("_d", "_h", "_k", "extra", "h", "k", "rate", "leaves")
     )
+    return mixed.select(*[F.col(f"row.`{c}`").alias(c) for c in docs.columns if c not in ADDED], *ADDED)
 
 
 def op6_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:

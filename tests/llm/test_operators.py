@@ -117,9 +117,7 @@ def test_greedy_tiles_of_reordered_text():
     for _ in range(40):
         item = np.array([r.randint(0, 5) for _ in range(20)], np.uint64)
         doc = np.array([r.randint(0, 5) for _ in range(40)], np.uint64)
-        got = sum(n for _, _, n in decontaminate.greedy_tiles(doc, item, 3))
-        # Ties between equally long matches may be laid differently; the totals stay close.
-        assert abs(got - plain(doc.tolist(), item.tolist(), 3)) <= 6
+        assert sum(n for _, _, n in decontaminate.greedy_tiles(doc, item, 3)) == plain(doc.tolist(), item.tolist(), 3)
 
 
 def test_decontamination(spark, docs):
@@ -207,12 +205,15 @@ def test_chat(spark):
 
 def test_warc(spark):
     page = "<html>" + "abc déf " * 400
-    rows = [(i, f"http://x/{i}", page + str(i % 7)) for i in range(60)] + [(100, None, None), (101, "u\r\nX: y", "short"), (102, "v", "short")]
+    rows = [(i, f"http://x/{i}", page + str(i % 7)) for i in range(60)] + [(100, None, None), (101, "u\r\nX: y", "short"), (102, "v", "short"), (None, "w", page + "3"), (None, "w", page + "only"), (None, "w", page + "only"), (103, "z", page + "twice"), (103, "z", page + "twice")]
     pages = spark.createDataFrame(rows, "page_id bigint, url string, html string")
     path = scratch_path(spark, "warc")
     warc.write(warc.records_of(pages), path)
-    got = {r["page_id"]: r for r in warc.read(spark, path, payloads=True).collect()}
-    for i, _, html in rows:
+    read = warc.read(spark, path, payloads=True).collect()
+    # Without an id: a revisit of the smallest id, or responses where none has one. Rows that repeat an id are responses all.
+    assert sorted((str(r["page_id"]), r["record_type"], r["refers_to"]) for r in read if r["page_id"] in (None, 103)) == sorted([("103", "response", None)] * 2 + [("None", "revisit", 3)] + [("None", "response", None)] * 2, key=str)
+    got = {r["page_id"]: r for r in read}
+    for i, _, html in rows[:63]:
         raw = (html or "").encode()
         r = got[i]
         assert (r["payload_bytes"], r["payload_digest"]) == (len(raw), hashlib.sha256(raw).hexdigest())
@@ -220,6 +221,7 @@ def test_warc(spark):
         assert r["payload"] == (None if r["refers_to"] is not None else raw)
     data = warc.archive([warc.record(1, "u", f"payload {k} ".encode() * 3000, len(f"payload {k} ") * 3000, hashlib.sha256(f"payload {k} ".encode() * 3000).hexdigest(), None) for k in range(20)])
     assert data[:4] == warc.DICTIONARY and len(list(warc.frames(data + warc.EMPTY_FRAME))) == 20
+    assert warc.archive([warc.record(1, "u", (page * 300).encode(), len((page * 300).encode()), hashlib.sha256((page * 300).encode()).hexdigest(), None)])[:4] == warc.DICTIONARY  # one long record is enough
     good = warc.record(1, "u", b"p", 1, hashlib.sha256(b"p").hexdigest(), None)
     for bad in (good[:-1], good.replace(b"WARC/1.1", b"WARC/9"), good.replace(b"WARC-Date", b"WARC-Dote"), good.replace(b"\r\n\r\np\r\n", b"\r\n\r\nq\r\n")):
         with pytest.raises(ValueError):
@@ -241,8 +243,8 @@ def test_embeddings(spark):
     for k, (i, _, _) in enumerate(good):
         low = min(good[x][0] for x in range(len(good)) if root[x] == root[k])
         want[i] = (sum(a == k for a, _ in links), low, i == low)
-    for tile in (1024, 5):
-        got = {r["vec_id"]: (r["n_links"], r["component_id"], r["kept"]) for r in embeddings.near_duplicates(table, tile=tile).collect()}
+    for values in (embeddings.TILE_VALUES, 40):
+        got = {r["vec_id"]: (r["n_links"], r["component_id"], r["kept"]) for r in embeddings.near_duplicates(table, tile_values=values).collect()}
         assert got == want
     assert embeddings.near_duplicates(table.limit(0)).count() == 0
 
@@ -297,7 +299,7 @@ def test_pipeline_drops_only_the_copy(spark, tmp_path):
 def test_secrets_glued_to_signs(before, after):
     automata = secrets.learn()
     for kind in ("chat_bot", "code_host", "payment", "registry"):
-        for v in filter(re.compile("[0-9]").search, secrets.labelled(seed=9)[kind]):
+        for v in secrets.labelled(seed=9)[kind]:
             assert secrets.learned_spans(before + v + after, automata, []) == [(kind, len(before), len(before) + len(v))]
     maps = secrets.labelled(seed=9)["maps"]
     assert sum(any(k == "maps" for k, _, _ in secrets.learned_spans(before + v + after, automata, [])) for v in maps) >= 0.95 * len(maps)
@@ -313,3 +315,185 @@ def test_secrets_of_any_length(length):
     assert all(k == "web_token" for g in got for k, _, _ in g) and sum(g == [("web_token", 4, 4 + len(v))] for g, v in zip(got, tokens)) >= 34
     v = "sk_live_" + draw(secrets._BASE62, 99)
     assert secrets.learned_spans(v, automata, []) == [("payment", 0, len(v))]
+
+
+def test_labels_from_the_table(spark, docs):
+    rng = random.Random(3)
+    draw = lambda: "".join(rng.choice("0123456789abcdef") for _ in range(40))
+    more = spark.createDataFrame([(i, f'some text token = "{draw()}" end', "en", "s", 1) for i in range(200)], DOCS)
+    known = secrets.labelled_in(more)
+    held = {r["doc_id"] for r in more.select("doc_id", (F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 == 1).alias("h")).filter("h").collect()}
+    texts = {r["doc_id"]: r["text"] for r in more.collect()}
+    assert set(known) == {"like_assign", "like_hex"} and all(any(v in t for i, t in texts.items() if i not in held) for v in known["like_hex"])
+    automata = secrets.learn(secrets.labelled() | known)
+    found = [secrets.learned_spans(f"see {v} there", automata, []) for v in (draw() for _ in range(100))]
+    assert sum(bool(f) and f[0][1:] == (4, 44) for f in found) >= 95
+    for clean in ("internationalisations are words", "4122859641637651 is a number", "see mail3.example.com and http://www.example.com/some/long/path/of-words", "some_function_name_of_code(a)"):
+        assert secrets.learned_spans(clean, automata, []) == []
+    assert secrets.labelled_in(docs.limit(0)) == {}
+
+
+def test_secret_base_over_the_table(spark):
+    """The fixed patterns by plain search over a whole table."""
+    import os
+
+    path = "/root/testdata/sf0.001/documents.parquet"
+    if not os.path.exists(path):
+        pytest.skip("tables are not here")
+    got = {r["doc_id"]: r for r in secrets.op7_secret_scan(spark, "/root/testdata/sf0.001").collect()}
+    for r in spark.read.parquet(path).collect():
+        text, spans = r["text"] or "", []
+        for m in re.finditer(r"""(?ai:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", text):
+            spans += [(m.start(2), 0, m.end(2), "assign")] if len(m[2]) >= 8 else []
+        spans += [(m.start(), 1, m.end(), "access") for m in re.finditer("AKIA[A-Z0-9]+", text) if len(m[0]) >= 16]
+        spans += [(m.start(), 2, m.end(), "hex") for m in re.finditer("[0-9a-f]+", text) if len(m[0]) >= 32]
+        digest = ",".join(f"{k}:{a}:{b}" for a, _, b, k in sorted(spans))
+        own = got[r["doc_id"]]
+        assert own["base_sha256"] == hashlib.sha256(digest.encode()).hexdigest()
+        assert (own["n_assign"], own["n_access"], own["n_hex"]) == tuple(sum(s[3] == k for s in spans) for k in ("assign", "access", "hex"))
+        assert set(filter(None, digest.split(","))) <= set(own["spans"].split(","))
+
+
+def test_quality_equals_plain_ftrl(spark, docs):
+    """The same features, updates and average in plain Python loops."""
+    import zlib
+
+    labels = docs.filter("doc_id < 60").select("doc_id", (F.col("doc_id") % 3 != 0).cast("int").alias("quality"), F.lit(0).alias("toxic"))
+    buckets, shards, epochs, scale, alpha, beta, l1, l2 = 1 << 12, 2, 2, 10.0, 0.3, 1.0, 0.02, 0.02
+    weights = quality.train(docs, labels, buckets=buckets, shards=shards, epochs=epochs)
+
+    def mix(x):
+        x = ((x ^ (x >> 30)) * 0xBF58476D1CE4E5B9) % 2**64
+        x = ((x ^ (x >> 27)) * 0x94D049BB133111EB) % 2**64
+        return x ^ (x >> 31)
+
+    def vector(text):
+        h = [zlib.crc32(w) for w in re.findall(rb"[0-9A-Za-z\x80-\xff]+|[!-/:-@\[-`{-~]+", (text or "").encode())]
+        ids = [mix(x) % buckets for x in h] + [(1 if a == b else mix((a * 0x9E3779B1 + b) % 2**64)) % buckets for a, b in zip(h, h[1:])]
+        return {k: np.float32(scale * ids.count(k) / len(ids)) for k in set(ids)} if ids else {}
+
+    texts = {r["doc_id"]: r["text"] for r in docs.filter("doc_id < 60").collect()}
+    rank = F.xxhash64("doc_id", F.lit(31))
+    rows = docs.filter("doc_id < 60").select("doc_id", rank.alias("rank"), F.pmod(rank, F.lit(shards)).alias("shard"), (F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3).alias("fold")).collect()
+    total = np.zeros(buckets + 1)
+    for s in range(shards):
+        z, n = {}, {}
+        w = lambda k: 0.0 if abs(z.get(k, 0.0)) <= l1 else -(z[k] - np.sign(z[k]) * l1) / ((beta + n[k] ** 0.5) / alpha + l2)  # noqa: B023, E731
+        for _ in range(epochs):
+            for r in sorted((r for r in rows if r["shard"] == s and r["fold"] != 1), key=lambda r: r["rank"]):
+                x = {k: float(v) for k, v in vector(texts[r["doc_id"]]).items()} | {buckets: 1.0}
+                own = {k: w(k) for k in x}
+                p = 1 / (1 + np.exp(-np.clip(sum(own[k] * v for k, v in x.items()), -35, 35)))
+                for k, v in x.items():
+                    g = (p - (r["doc_id"] % 3 != 0)) * v
+                    sigma = ((n.get(k, 0.0) + g * g) ** 0.5 - n.get(k, 0.0) ** 0.5) / alpha
+                    z[k], n[k] = z.get(k, 0.0) + g - sigma * own[k], n.get(k, 0.0) + g * g
+        for k in z:
+            total[k] += w(k) / shards
+    assert np.abs(weights - total).max() < 1e-4 and np.abs(total).max() > 0.01
+    for r in quality.score(docs.filter("doc_id < 60"), weights).collect():
+        x = vector(texts[r["doc_id"]])
+        assert r["score"] == pytest.approx(1 / (1 + np.exp(-(sum(total[k] * float(v) for k, v in x.items()) + total[buckets]))), abs=1e-4)
+
+
+def test_language_equals_plain_bayes(spark, docs):
+    """The same n-grams counted in dictionaries, and posteriors of a plain multinomial model."""
+    model = language_id.train(docs, buckets=1 << 12, max_docs_per_lang=10**6)
+    rows = [r for r in docs.collect() if r["text"] is not None and r["lang"] is not None]
+
+    def grams(text):
+        t = re.sub(" +", " ", "".join(c if c.isalpha() else " " for c in f" {text.lower()} "))
+        return [t[i : i + n] for n in (1, 2, 3) for i in range(len(t) - n + 1)]
+
+    def bucket(g):
+        h = len(g)
+        for c in g:
+            h = (h * 0x100000001B3 + ord(c)) % 2**64
+        h = ((h ^ (h >> 30)) * 0xBF58476D1CE4E5B9) % 2**64
+        h = ((h ^ (h >> 27)) * 0x94D049BB133111EB) % 2**64
+        return (h ^ (h >> 31)) % (1 << 12)
+
+    counts = {k: np.full(1 << 12, 0.5) for k in ("en", "fr")}
+    for r in rows:
+        for g in grams(r["text"]):
+            counts[r["lang"]][bucket(g)] += 1
+    assert model["langs"] == ["en", "fr"]
+    want = np.stack([np.log(counts[k] / counts[k].sum()) for k in ("en", "fr")], 1)
+    assert np.abs(model["weights"] - want).max() < 1e-4
+    prior = np.log([sum(r["lang"] == k for r in rows) / len(rows) for k in ("en", "fr")])
+    for r in language_id.predict(docs.filter("doc_id < 40 or doc_id = 300 or doc_id = 303"), model).collect():
+        if r["text"] is None or not any(map(str.isalpha, r["text"])):
+            assert (r["lang_pred"], r["score"]) == ("und", 0.0)
+            continue
+        total = prior + sum(want[bucket(g)] for g in grams(r["text"]))
+        assert r["lang_pred"] == ("en", "fr")[int(total.argmax())] and r["score"] == pytest.approx(1 / np.exp(total - total.max()).sum(), abs=1e-3)
+
+
+CLASH = ["k", "h", "size", "score", "lang_pred", "key", "_key", "_lost", "_copy", "_lang", "row", "rep", "target", "copies", "part", "words", "_words", "n"]
+
+
+def test_stages_keep_odd_columns(spark, docs, tmp_path):
+    """Columns with the names that operators use inside: kept by every stage but the last, which replaces its own."""
+    import corpus_pipeline as P
+
+    spark.createDataFrame([(1, "no such passage is in any of the texts at all")], "item_id bigint, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    odd = docs.filter("doc_id is null or doc_id < 210 or doc_id > 299").withColumns({c: F.concat(F.lit(c), F.coalesce(F.col("doc_id").cast("string"), F.lit("-"))) for c in CLASH}).cache()
+    plain = docs.filter("doc_id is null or doc_id < 210 or doc_id > 299").cache()
+    for name, stage in P.STAGES:
+        got = stage(spark, odd, str(tmp_path)).collect()
+        assert sorted((str(r["doc_id"]), r["text"] or "") for r in got) == sorted((str(r["doc_id"]), r["text"] or "") for r in stage(spark, plain, str(tmp_path)).collect()), name
+        added = mixing.ADDED if name == "mix_sources" else ()
+        assert got and all(r[c] == f"{c}{'-' if r['doc_id'] is None else r['doc_id']}" for r in got for c in CLASH if c not in added), name
+        assert stage(spark, odd.limit(0), str(tmp_path)).count() == 0
+
+
+def test_operators_pass_over_odd_columns(spark, docs):
+    odd = docs.withColumns({c: F.lit("x") for c in CLASH})
+    same = lambda f: sorted(map(str, f(odd).collect())) == sorted(map(str, f(docs).collect()))
+    labels = docs.filter("doc_id < 60").select("doc_id", F.lit(1).alias("quality"), F.lit(0).alias("toxic"))
+    bench = spark.createDataFrame([(1, "alpha beta gamma delta epsilon")], "item_id bigint, text string").withColumn("doc_id", F.lit(3))
+    for f in (licenses.scan, jaccard.join, language_id.identify, lambda d: quality.score(d, quality.train(d, labels.withColumn("text", F.lit("x")))), lambda d: decontaminate.contaminated(d, bench), secrets.scan, lambda d: mixing.mix(d).select("doc_id", "size", "source_size", "target", "taken", "copies")):
+        assert same(f)
+    pages = spark.createDataFrame([(1, "u", "x" * 200)], "page_id bigint, url string, html string")
+    assert warc.records_of(pages.withColumns({c: F.lit("x") for c in ("payload", "length", "digest", "salt", "first")})).collect() == warc.records_of(pages).collect()
+    vectors = spark.createDataFrame([(1, [1.0, 0.0], 0), (2, [1.0, 0.01], 0)], "vec_id bigint, embedding array<float>, label int")
+    assert sorted(embeddings.near_duplicates(vectors.withColumns({c: F.lit("x") for c in ("v", "ok", "rep", "m", "dim", "strip")})).collect()) == sorted(embeddings.near_duplicates(vectors).collect())
+
+
+def test_greedy_tiles_end_to_end(spark):
+    """Every document against every item by plain longest-first tiling."""
+    rng, words = random.Random(7), [f"t{k}" for k in range(9)]
+    items = [(k, " ".join(rng.choice(words) for _ in range(rng.randint(3, 14)))) for k in range(6)]
+    rows = []
+    for k in range(60):
+        text = [rng.choice(words) for _ in range(rng.randint(0, 30))]
+        cut = rng.choice(items)[1].split()
+        at = rng.randrange(len(cut))
+        rows.append((k, " ".join(text[:10] + cut[at:] + text[10:20] + cut[:at] + text[20:])))
+
+    def tiled(doc, item):
+        free_d, free_i, total, tiles = [True] * len(doc), [True] * len(item), 0, 0
+        while True:
+            best = (0, 0, 0)
+            for i in range(len(item)):
+                for j in range(len(doc)):
+                    n = 0
+                    while i + n < len(item) and j + n < len(doc) and free_i[i + n] and free_d[j + n] and item[i + n] == doc[j + n]:
+                        n += 1
+                    best = max(best, (n, -i, -j))
+            n, i, j = best[0], -best[1], -best[2]
+            if n < 5:
+                return total, tiles
+            total, tiles = total + n, tiles + 1
+            for k in range(n):
+                free_i[i + k] = free_d[j + k] = False
+
+    want = set()
+    for d, text in rows:
+        for k, item in items:
+            total, tiles = tiled(text.split(), item.split())
+            if total >= 0.6 * len(item.split()):
+                want.add((d, k, total, tiles))
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {(r["doc_id"], r["item_id"], r["covered_words"], r["n_tiles"]) for r in decontaminate.contaminated(docs, spark.createDataFrame(items, "item_id bigint, text string")).collect()}
+    assert len(want) > 20 and got == want
