@@ -34,8 +34,10 @@ from .textops import ASCII_LOWER, mix, pieces, release, window_hashes, word_hash
 PIECE = 4_000_000
 #: Counters of the sketch, and counters in one block of it.
 SKETCH, SKETCH_BLOCK = 1 << 20, 1 << 16
-#: Classes of a list that one task holds from each side.
-BLOCK = 512
+#: Classes of a list, and shingles of their sets, that one task holds from each side.
+BLOCK, BLOCK_SHINGLES = 512, 1 << 21
+#: Subsets that a light set may list; larger sets are heavy, whatever the cost.
+MOST_SUBSETS = 10_000
 #: Bits of a set's parity, and the columns that hold them.
 PARITY = 1024
 BITS = [f"p{i}" for i in range(PARITY // 64)]
@@ -131,9 +133,11 @@ def light_cost(n: int, percent: int) -> int:
 
 
 def boundary(sizes: dict[int, int], list_length: float, percent: int, most: int = 60) -> int:
-    """Largest light size with the least total of subsets listed and postings scanned."""
+    """Largest light size with the least total of subsets listed and postings scanned; no set lists over MOST_SUBSETS."""
     least, best = math.inf, 0
     for b in range(0, most + 1):
+        if light_cost(b, percent) > MOST_SUBSETS:
+            break
         cost = 0.0
         for n, sets in sizes.items():
             if n <= b:
@@ -305,8 +309,11 @@ def _labelled(pairs: DataFrame) -> DataFrame:
     return components(nodes, pairs).select(F.col("id.d1").alias("d1"), F.col("id.d2").alias("d2"), "component")
 
 
-def _sized(groups: DataFrame) -> DataFrame:
-    return stored(groups.join(groups.groupBy("component").agg(F.count("*").alias("size")), "component"), "groups")
+def _sized(groups: DataFrame, classes: DataFrame) -> DataFrame:
+    """Members of groups with the size of their group: classes, or what their sets take if that is more."""
+    known = groups.join(classes.select("d1", "d2", "n"), ["d1", "d2"])
+    size = F.greatest(F.count("*"), F.ceil(F.sum("n") * BLOCK / BLOCK_SHINGLES))
+    return stored(groups.join(known.groupBy("component").agg(size.alias("size")), "component"), "groups")
 
 
 def _solve(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFrame]:
@@ -373,11 +380,11 @@ def _solve(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFrame]
     # Members that sizes and parities leave a partner: components of what may be linked bound those of what is.
     attributes = classes.select("d1", "d2", "n", *BITS)
     maybe = dealt(members, "sig").join(attributes, "d1").repartition("task").sortWithinPartitions("task", "d1", "d2").mapInArrow(prune, pair)
-    sized = _sized(_labelled(maybe))
+    sized = _sized(_labelled(maybe), classes)
     large = stored(rows.filter("wide is not null").join(sized.select("d1", "d2"), ["d1", "d2"], "left_semi").select("d1", "d2", "wide").dropDuplicates(["d1", "d2"]), "large")
     if not large.isEmpty():
         again = dealt(sized, "component").join(attributes, ["d1", "d2"]).join(large, ["d1", "d2"], "left").repartition("task").sortWithinPartitions("task", "d1", "d2").mapInArrow(prune, pair)
-        sized = _sized(_labelled(again))
+        sized = _sized(_labelled(again), classes)
 
     readers = bounded(stored(classes.join(sized.select("d1", "d2"), ["d1", "d2"], "left_semi").select(F.col("rep").alias("_rep")).distinct(), "readers"))
 
