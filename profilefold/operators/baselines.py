@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-import pandas as pd
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from profilefold.operators import grouping, mining, profiles, restore
+from profilefold.operators import coverage, grouping, mining, profiles, restore
+from profilefold.plans.staging import staged
 from profilefold.sources.baskets import Baskets
 
 
@@ -31,32 +32,33 @@ def hybrid(baskets: Baskets, patterns: DataFrame, groups: DataFrame, method: str
 def covering_sets(patterns: DataFrame, k: int) -> DataFrame:
     """The k sets that greedily cover the most patterns: rank, items, gain, covered (share of all patterns so far).
 
-    Candidates are the maximal patterns; patterns carry no support here. One task holds the pattern set.
+    Candidates are the maximal patterns; patterns carry no support here. Which candidate holds which pattern is found
+    once, by the pattern's last item; a step counts what is left for each candidate and drops what the best one holds
+    (ties: the set that comes first).
     """
-    top = mining.maximal(patterns).select("items", F.lit(True).alias("top"))
-    rows = patterns.select("items").join(top, "items", "left")
-
-    def run(g: pd.DataFrame) -> pd.DataFrame:
-        sets = sorted(tuple(int(x) for x in i) for i in g["items"])
-        tops = sorted(tuple(int(x) for x in i) for i in g["items"][g["top"].notna()])
-        below = {t: {s for s in sets if set(s) <= set(t)} for t in tops}
-        left, out = set(sets), []
-        for rank in range(min(k, len(tops))):
-            best = max(tops, key=lambda t: (len(below[t] & left), [-x for x in t]))
-            gain = len(below[best] & left)
-            if not gain:
-                break
-            left -= below[best]
-            out.append((rank + 1, list(best), gain, 1 - len(left) / len(sets)))
-        return pd.DataFrame(out, columns=["rank", "items", "gain", "covered"])
-
-    return rows.withColumn("_all", F.lit(1)).groupBy("_all").applyInPandas(run, "rank int, items array<int>, gain int, covered double")
+    spark = patterns.sparkSession
+    sets = patterns.select("items").distinct()
+    total = sets.count()
+    left = staged(coverage.contains(mining.maximal(patterns).select(F.col("items").alias("type_id"), "items", F.lit(1).alias("w")), sets).select(F.col("type_id").alias("top"), "items"), "covering")
+    out = []
+    for rank in range(k):
+        best = left.groupBy("top").agg(F.count("*").cast("int").alias("gain")).orderBy(F.desc("gain"), "top").first()
+        if best is None:
+            break
+        own = left.filter(F.col("top") == F.lit(np.array(best["top"], np.int32))).select("items")
+        left = staged(left.join(own, "items", "left_anti"), "covering")
+        out.append((rank + 1, best["top"], best["gain"], 0.0))
+    rows, so_far = [], 0
+    for rank, top, gain, _ in out:
+        so_far += gain
+        rows.append((rank, top, gain, so_far / total))
+    return spark.createDataFrame(rows, "rank int, items array<int>, gain int, covered double")
 
 
 def score_covering(patterns: DataFrame, sets: DataFrame) -> DataFrame:
     """patterns, covered: how many patterns are subsets of a chosen set."""
-    own = sets.select(F.col("items").alias("chosen"))
-    hit = patterns.select("items").join(F.broadcast(own), F.size(F.array_except("items", "chosen")) == 0, "left_semi")
+    chosen = sets.select(F.xxhash64("items").alias("type_id"), "items", F.lit(1).alias("w"))
+    hit = coverage.contains(chosen, patterns.select("items")).select("items").distinct()
     return patterns.agg(F.count("*").alias("patterns")).crossJoin(F.broadcast(hit.agg(F.count("*").alias("covered"))))
 
 

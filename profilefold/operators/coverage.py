@@ -2,10 +2,19 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
+
+import numpy as np
+import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from profilefold.plans.sizes import small
+from profilefold.plans.sizes import few, small
+from profilefold.plans.staging import staged
+
+#: Patterns on either side of one comparison of covers.
+TILE = 2048
 
 
 def contains(types: DataFrame, patterns: DataFrame) -> DataFrame:
@@ -25,9 +34,13 @@ def union(types: DataFrame, groups: DataFrame) -> DataFrame:
     The set of groups is formed inside each type's row before anything moves, by two map-side steps.
     """
     anchored = groups.select("gid", F.col("items").alias("_p"), F.element_at("items", -1).alias("anchor"))
+    if not few(groups):  # too many patterns to send to every task: patterns and items meet by a shuffle
+        long = types.select("type_id", "w", "items", F.explode("items").alias("anchor"))
+        met = long.join(anchored, "anchor").filter(F.size(F.array_except("_p", "items")) == 0)
+        return met.select("gid", "type_id", "items", "w").dropDuplicates(["type_id", "gid"])
     by_anchor = anchored.groupBy("anchor").agg(F.collect_list(F.struct("gid", F.col("_p").alias("items"))).alias("posts"))
     long = types.select("type_id", "w", "items", F.explode("items").alias("anchor"))
-    hit = long.join(small(by_anchor), "anchor").select(
+    hit = long.join(F.broadcast(by_anchor), "anchor").select(
         "type_id", "w", "items",
         F.array_distinct(F.transform(F.filter("posts", lambda p: F.size(F.array_except(p["items"], F.col("items"))) == 0), lambda p: p["gid"])).alias("gids"),
     )
@@ -37,19 +50,20 @@ def union(types: DataFrame, groups: DataFrame) -> DataFrame:
 def union_size(members: DataFrame, mode: str = "exact") -> DataFrame:
     """gid, n: transactions in each group's union. ``members`` is the result of union().
 
-    exact: sum of weights. bitmap: counts types in compressed buckets (types of weight 1 only make it equal exact).
-    sketch: approximate distinct types, scaled by their mean weight.
+    exact: sum of weights. bitmap: types of one weight are counted in bitmaps by bucket, times that weight; equal to
+    exact where no two types share a place (ids modulo 2^40). sketch: theta sketches of the types of one weight.
     """
     if mode == "exact":
         return members.groupBy("gid").agg(F.sum("w").alias("n"))
     if mode == "bitmap":
         place = F.pmod("type_id", F.lit(2**40))
         return (
-            members.groupBy("gid", F.bitmap_bucket_number(place).alias("b")).agg(F.bitmap_count(F.bitmap_construct_agg(F.bitmap_bit_position(place))).alias("n"))
-            .groupBy("gid").agg(F.sum("n").alias("n"))
+            members.groupBy("gid", "w", F.bitmap_bucket_number(place).alias("b")).agg(F.bitmap_count(F.bitmap_construct_agg(F.bitmap_bit_position(place))).alias("n"))
+            .groupBy("gid").agg(F.sum(F.col("n") * F.col("w")).alias("n"))
         )
     if mode == "sketch":
-        return members.groupBy("gid").agg((F.hll_sketch_estimate(F.hll_sketch_agg("type_id", F.lit(14))) * F.avg("w")).cast("bigint").alias("n"))
+        per = members.groupBy("gid", "w").agg(F.theta_sketch_estimate(F.theta_sketch_agg("type_id", F.lit(14))).alias("n"))
+        return per.groupBy("gid").agg(F.sum(F.col("n") * F.col("w")).cast("bigint").alias("n"))
     raise ValueError("mode is exact, bitmap or sketch")
 
 
@@ -58,12 +72,56 @@ def bounds(rho_p: F.Column, rho_q: F.Column) -> tuple[F.Column, F.Column]:
     return F.greatest(rho_p, rho_q), F.least(F.lit(1.0), rho_p + rho_q)
 
 
-def overlap(types: DataFrame, patterns: DataFrame) -> DataFrame:
-    """Jaccard similarity of the supporting transactions of every two patterns that share any: p, q, jaccard."""
-    cover = contains(types, patterns)
-    n = cover.groupBy("items").agg(F.sum("w").alias("n"))
-    left = cover.select("type_id", "w", F.col("items").alias("p"))
-    right = cover.select("type_id", F.col("items").alias("q"))
-    both = left.join(right, "type_id").filter(F.col("p") < F.col("q")).groupBy("p", "q").agg(F.sum("w").alias("both"))
-    a, b = n.select(F.col("items").alias("p"), F.col("n").alias("np")), n.select(F.col("items").alias("q"), F.col("n").alias("nq"))
-    return both.join(a, "p").join(b, "q").select("p", "q", (F.col("both") / (F.col("np") + F.col("nq") - F.col("both"))).alias("jaccard"))
+def overlap(types: DataFrame, patterns: DataFrame, tile: int = TILE) -> DataFrame:
+    """Jaccard similarity of the supporting transactions of every two patterns that share any: p, q, jaccard.
+
+    Executors hold patterns against their types as 0/1 matrices and send one sum for each pair and task, so nothing
+    grows with the patterns in a type. Patterns meet tile by tile, one pass over the types for each pair of tiles.
+    """
+    spark = types.sparkSession
+    sets = [tuple(r["items"]) for r in patterns.select("items").distinct().orderBy("items").collect()]
+    tiles = [sets[at : at + tile] for at in range(0, len(sets), tile)]
+    shared = [spark.sparkContext.broadcast(t) for t in tiles]
+    parts = None
+    for a, left in enumerate(shared):
+        for b, right in enumerate(shared[a:], a):
+            part = types.select("items", "w").mapInArrow(_shared_weight(left, right, a * tile, b * tile), "p int, q int, both bigint")
+            parts = part if parts is None else parts.unionByName(part)
+    named = spark.createDataFrame(list(enumerate(map(list, sets))), "k int, items array<int>")
+    if parts is None:
+        return spark.createDataFrame([], "p array<int>, q array<int>, jaccard double")
+    sums = staged(parts.groupBy("p", "q").agg(F.sum("both").alias("both")), "overlap")
+    own = sums.filter("p = q")
+    a, b = (own.select(F.col("p").alias(c), F.col("both").alias(f"n{c}")).join(small(named.select(F.col("k").alias(c), F.col("items").alias(f"items_{c}"))), c) for c in ("p", "q"))
+    share = F.col("both") / (F.col("np") + F.col("nq") - F.col("both"))
+    return sums.filter("p < q").join(small(a), "p").join(small(b), "q").select(F.col("items_p").alias("p"), F.col("items_q").alias("q"), share.alias("jaccard"))
+
+
+def _shared_weight(left: Broadcast, right: Broadcast, first: int, second: int) -> Callable:
+    """A map over types: weight of the types that hold both patterns, for each pair that has any (p <= q)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        place: dict[int, int] = {}
+        for s in (*left.value, *right.value):
+            for i in s:
+                place.setdefault(i, len(place))
+        both = np.zeros((len(left.value), len(right.value)))
+
+        def held(sets: list[tuple[int, ...]], rows: np.ndarray) -> np.ndarray:
+            return np.stack([rows[:, [place[i] for i in s]].all(1) for s in sets]).astype(float)
+
+        for batch in batches:
+            rows = np.zeros((batch.num_rows, len(place)), bool)
+            items = batch.column("items")
+            flat, sizes = items.flatten().to_numpy(), np.diff(items.offsets.to_numpy())
+            known = np.array([place.get(int(i), -1) for i in flat], np.int64)
+            at = np.repeat(np.arange(batch.num_rows), sizes)
+            rows[at[known >= 0], known[known >= 0]] = True
+            w = batch.column("w").to_numpy().astype(float)
+            both += (held(left.value, rows) * w) @ held(right.value, rows).T
+        p, q = np.nonzero(both)
+        keep = p + first <= q + second
+        p, q = p[keep], q[keep]
+        yield pa.RecordBatch.from_arrays([pa.array((p + first).astype(np.int32)), pa.array((q + second).astype(np.int32)), pa.array(np.rint(both[p, q]).astype(np.int64))], ["p", "q", "both"])
+
+    return run

@@ -39,14 +39,20 @@ def frequent(baskets: Baskets, xi: float, max_len: int | None = None, strict: bo
     found, k = level, 1
     while (max_len is None or k < max_len) and not level.isEmpty():
         k += 1
-        head, last = F.slice("items", 1, k - 2) if k > 2 else F.array().cast("array<int>"), F.element_at("items", -1)
-        stems = level.select("items", F.when(F.lit(k > 2), head).otherwise(F.array().cast("array<int>")).alias("head"), last.alias("last"))
+        if k == 2:
+            # Pairs are counted as they occur, map-side first; no candidates are made up.
+            own = F.flatten(F.transform("items", lambda x: F.transform(F.filter("items", lambda y: y > x), lambda y: F.struct(x.alias("i"), y.alias("j")))))
+            pairs = types.select("w", F.explode(own).alias("c")).groupBy("c").agg(F.sum("w").alias("n")).filter(F.col("n") >= least)
+            level = staged(_shape(pairs.select(F.array("c.i", "c.j").alias("items"), "n"), baskets.total), "level")
+            found = found.unionByName(level)
+            continue
+        head, last = F.slice("items", 1, k - 2), F.element_at("items", -1)
+        stems = level.select("items", head.alias("head"), last.alias("last"))
         other = stems.select(F.col("head").alias("head2"), F.col("last").alias("last2"))
         joined = stems.join(other, (F.col("head") == F.col("head2")) & (F.col("last") < F.col("last2"))).select(F.array_append("items", F.col("last2")).alias("items"))
-        if k > 2:
-            parts = joined.select("items", F.explode(F.sequence(F.lit(0), F.lit(k - 1))).alias("at")).select("items", _without("items", "at").alias("part"))
-            known = level.select(F.col("items").alias("part"))
-            joined = parts.join(known, "part", "left_semi").groupBy("items").agg(F.count("*").alias("parts")).filter(F.col("parts") == k).select("items")
+        parts = joined.select("items", F.explode(F.sequence(F.lit(0), F.lit(k - 1))).alias("at")).select("items", _without("items", "at").alias("part"))
+        known = level.select(F.col("items").alias("part"))
+        joined = staged(parts.join(known, "part", "left_semi").groupBy("items").agg(F.count("*").alias("parts")).filter(F.col("parts") == k).select("items"), "candidates")
         counted = contains(types, joined).groupBy("items").agg(F.sum("w").alias("n")).filter(F.col("n") >= least)
         level = staged(_shape(counted, baskets.total), "level")
         found = found.unionByName(level)
@@ -89,11 +95,24 @@ def subsets(items: str | F.Column) -> F.Column:
 
 
 def expand_closed(closed_patterns: DataFrame) -> DataFrame:
-    """All frequent patterns and supports from the closed ones: a pattern's support is the largest of its closed supersets'."""
-    return (
-        closed_patterns.select(F.explode(subsets("items")).alias("items"), "n", "sup").groupBy("items").agg(F.max("n").alias("n"), F.max("sup").alias("sup"))
-        .select("items", F.size("items").alias("len"), "n", "sup")
-    )
+    """All frequent patterns and supports from the closed ones: a pattern's support is the largest of its closed supersets'.
+
+    Patterns lose one item at a time, longest first, and equal ones are summed up in each round, so that no row holds
+    more than one pattern.
+    """
+    longest = closed_patterns.agg(F.max(F.size("items"))).first()[0] or 0
+    best = lambda df: df.groupBy("items").agg(F.max("n").alias("n"), F.max("sup").alias("sup"))
+    level, found = None, None
+    for k in range(longest, 0, -1):
+        level_rows = closed_patterns.filter(F.size("items") == k).select("items", "n", "sup")
+        if level is not None:
+            shorter = level.withColumn("at", F.explode(F.sequence(F.lit(0), F.lit(k)))).select(F.filter("items", lambda x, i: i != F.col("at")).alias("items"), "n", "sup")
+            level_rows = level_rows.unionByName(shorter)
+        level = staged(best(level_rows), "expanded")
+        found = level if found is None else found.unionByName(level)
+    if found is None:
+        found = closed_patterns.select("items", "n", "sup")
+    return found.select("items", F.size("items").alias("len"), "n", "sup")
 
 
 def topk(patterns: DataFrame, k: int, min_len: int = 1) -> DataFrame:

@@ -35,6 +35,10 @@ def rollup_error(rows: DataFrame, *by: str) -> DataFrame:
     return rows.rollup(*by).agg(F.count("*").alias("patterns"), F.avg(relative_error()).alias("j"))
 
 
+def cube_error(rows: DataFrame, *by: str) -> DataFrame:
+    return rows.cube(*by).agg(F.count("*").alias("patterns"), F.avg(relative_error()).alias("j"))
+
+
 def compression(patterns: int, heads: DataFrame) -> DataFrame:
     """profiles, patterns, ratio and the number of parameters kept (single: d, pairwise: d(d+1)/2 for each profile)."""
     d = F.size("chi").cast("bigint")

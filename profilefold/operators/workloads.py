@@ -6,10 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from profilefold.operators import grouping, mining, profiles, quality, restore
-from profilefold.plans.staging import staged
+from profilefold.plans.sizes import small
+from profilefold.plans.staging import ranked, staged
 from profilefold.sources import baskets as B
 from profilefold.sources.baskets import Baskets
 
@@ -36,20 +36,23 @@ def _is(name: str, column: str) -> F.Column:
     return F.concat(F.lit(f"{name}="), F.col(column).cast("string"))
 
 
-def attrs(spark: SparkSession, sf_dir: str, xi: float = 0.0) -> Baskets:
-    """Order lines as dense transactions of attribute values; all rows count, as weighted types."""
+def attr_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """tokens, w: order lines as dense transactions of attribute values; all rows count, as weighted types."""
     r = lambda n: _read(spark, sf_dir, n)
     rows = (
         r("lineitem").join(r("orders"), F.col("l_orderkey") == F.col("o_orderkey")).join(r("customer"), F.col("o_custkey") == F.col("c_custkey"))
         .join(r("nation"), F.col("c_nationkey") == F.col("n_nationkey")).join(r("part"), F.col("l_partkey") == F.col("p_partkey"))
     )
     sign = F.when(F.col("c_acctbal") < 0, F.lit("balance=neg")).otherwise(F.lit("balance=pos"))
-    combos = B.from_attributes(rows, [
+    return B.from_attributes(rows, [
         _is("flag", "l_returnflag"), _is("line", "l_linestatus"), _is("status", "o_orderstatus"), _is("priority", "o_orderpriority"), _is("segment", "c_mktsegment"), _is("region", "n_regionkey"),
         _is("type", "p_type"), _bin("discount", "l_discount", 0.03), _bin("tax", "l_tax", 0.03), _bin("quantity", "l_quantity", 10.0), _bin("price", "l_extendedprice", 20000.0),
         _bin("size", "p_size", 10.0), F.concat(F.lit("shipped="), F.year("l_shipdate").cast("string")), F.concat(F.lit("ordered="), F.year("o_orderdate").cast("string")), sign,
     ])
-    return B.encode_weighted(combos, xi)
+
+
+def attrs(spark: SparkSession, sf_dir: str, xi: float = 0.0) -> Baskets:
+    return B.encode_weighted(attr_rows(spark, sf_dir), xi)
 
 
 def entities(spark: SparkSession, sf_dir: str, xi: float = 0.0) -> Baskets:
@@ -59,8 +62,30 @@ def entities(spark: SparkSession, sf_dir: str, xi: float = 0.0) -> Baskets:
     return B.encode_weighted(B.from_attributes(rows, [_is("nation", "c_nationkey"), _is("region", "n_regionkey"), _is("segment", "c_mktsegment"), sign]), xi)
 
 
-def docs(spark: SparkSession, sf_dir: str, xi: float) -> Baskets:
-    return B.from_words(_read(spark, sf_dir, "documents"), "doc_id", F.col("text"), xi)
+def suppliers(spark: SparkSession, sf_dir: str, xi: float = 0.0) -> Baskets:
+    """Suppliers as transactions of nation, region and balance sign."""
+    rows = _read(spark, sf_dir, "supplier").join(_read(spark, sf_dir, "nation"), F.col("s_nationkey") == F.col("n_nationkey")).join(_read(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
+    sign = F.when(F.col("s_acctbal") < 0, F.lit("balance=neg")).otherwise(F.lit("balance=pos"))
+    return B.encode_weighted(B.from_attributes(rows, [_is("nation", "n_name"), _is("region", "r_name"), sign]), xi)
+
+
+def docs(spark: SparkSession, sf_dir: str, xi: float, quality: int | None = None) -> Baskets:
+    """Documents as sets of words; those that ``labels`` marks with a quality, if one is asked for."""
+    rows = _read(spark, sf_dir, "documents")
+    if quality is not None:
+        rows = rows.join(_read(spark, sf_dir, "labels").filter(F.col("quality") == quality).select("doc_id").distinct(), "doc_id", "left_semi")
+    return B.from_words(rows, "doc_id", F.col("text"), xi)
+
+
+def bench_words(spark: SparkSession, sf_dir: str, xi: float) -> Baskets:
+    return B.from_words(_read(spark, sf_dir, "benchmark"), "item_id", F.col("text"), xi)
+
+
+def tags(spark: SparkSession, sf_dir: str, xi: float) -> Baskets:
+    """Pages as sets of tag names."""
+    names = F.regexp_extract_all("html", F.lit("<([A-Za-z][A-Za-z0-9]*)"), 1)
+    rows = _read(spark, sf_dir, "pages").select("page_id", F.explode_outer(names).alias("tag"))
+    return B.from_rows(rows, "page_id", F.lower("tag"), xi)
 
 
 def lines(spark: SparkSession, sf_dir: str, xi: float) -> Baskets:
@@ -90,28 +115,47 @@ def signs(spark: SparkSession, sf_dir: str, xi: float = 0.0, dims: int = 24) ->
 
 
 def numbered(patterns: DataFrame) -> DataFrame:
-    """Adds pid 0..m-1 by length, then items. Pattern sets are bounded by mining, not by the data."""
-    return patterns.withColumn("pid", (F.row_number().over(Window.orderBy("len", "items")) - 1).cast("int"))
+    """Adds pid 0..m-1 by length, then items."""
+    return ranked(patterns, [F.col("len"), F.col("items")], "pid", 0).withColumn("pid", F.col("pid").cast("int"))
 
 
-#: Workload: transactions by ξ, ξ, longest pattern.
+#: Workload: transactions by ξ, ξ, longest pattern (closedness is tested one item deeper).
 SETTINGS: dict[str, tuple[Callable, float, int | None]] = {
     "docs": (docs, 0.4, None),
     "lines": (lines, 0.05, 6),
     "attrs": (attrs, 0.1, None),
     "brand": (lambda s, d, xi: by_order(s, d, "p_brand", xi), 0.004, None),
     "type": (lambda s, d, xi: by_order(s, d, "p_type", xi), 0.004, None),
+    "name": (lambda s, d, xi: by_order(s, d, "p_name", xi), 0.002, None),
+    "entities": (entities, 0.01, None),
+    "suppliers": (suppliers, 0.01, None),
+    "user_keys": (user_keys, 0.2, 3),
+    "page_words": (page_words, 0.5, 4),
+    "talk": (talk, 0.5, 4),
+    "signs": (signs, 0.25, None),
+    "bench_words": (bench_words, 0.1, 3),
+    "tags": (tags, 0.5, None),
+    "quality0": (lambda s, d, xi: docs(s, d, xi, 0), 0.4, None),
+    "quality1": (lambda s, d, xi: docs(s, d, xi, 1), 0.4, None),
 }
+METHODS = ("indep", "hybrid", "chain", "tree", "tree_local")
+#: Profile ids of several cuts in one table: cut * SHIFT + id in the dendrogram.
+SHIFT = 1 << 32
 
 
-def prepared(spark: SparkSession, sf_dir: str, name: str, xi: float | None = None) -> tuple[Baskets, DataFrame]:
-    """Transactions and numbered closed patterns of a workload. Mines one item deeper than the cap, so that closedness is true."""
+def mined(spark: SparkSession, sf_dir: str, name: str, xi: float | None = None) -> tuple[Baskets, DataFrame]:
+    """Transactions and frequent patterns of a workload, one item deeper than its cap."""
     make, default, max_len = SETTINGS[name]
     xi = default if xi is None else xi
     found = make(spark, sf_dir, xi)
     found = Baskets(staged(found.types, "types"), staged(found.items, "items"), found.total)
-    patterns = mining.closed(mining.frequent(found, xi, None if max_len is None else max_len + 1), max_len)
-    return found, staged(numbered(patterns), "patterns")
+    return found, staged(mining.frequent(found, xi, None if max_len is None else max_len + 1), "frequent")
+
+
+def prepared(spark: SparkSession, sf_dir: str, name: str, xi: float | None = None) -> tuple[Baskets, DataFrame]:
+    """Transactions and numbered closed patterns of a workload. Mines one item deeper than the cap, so that closedness is true."""
+    found, frequent = mined(spark, sf_dir, name, xi)
+    return found, staged(numbered(mining.closed(frequent, SETTINGS[name][2])), "patterns")
 
 
 def errors(found: Baskets, patterns: DataFrame, groups: DataFrame, method: str, background: DataFrame | None = None, rule: str = "max", order: str = "id") -> DataFrame:
@@ -122,36 +166,67 @@ def errors(found: Baskets, patterns: DataFrame, groups: DataFrame, method: str,
     return restore.restored(patterns, picked)
 
 
-def compare(spark: SparkSession, sf_dir: str, name: str, Ks: list[int], methods: tuple[str, ...] = ("indep", "hybrid", "chain", "tree", "tree_local"), combo: int = 3, lam: float = 0.01, xi: float | None = None, known: tuple[Baskets, DataFrame] | None = None) -> DataFrame:
-    """workload, method, K, patterns, j: the error of each method at each K, all cuts of two dendrograms."""
+def rebuilt(found: Baskets, patterns: DataFrame, cut: DataFrame) -> profiles.Profiles:
+    """Exact profiles of all cuts (K, pid, gid) in one pass over the types."""
+    groups = patterns.join(small(cut), "pid").select("items", (F.col("K").cast("bigint") * SHIFT + F.col("gid")).alias("gid"))
+    built = profiles.build(found.types, found.total, staged(groups, "groups"))
+    return profiles.Profiles(staged(built.heads, "heads"), staged(built.theta, "theta"))
+
+
+def by_cut(targets: DataFrame, built: profiles.Profiles, method: str, background: DataFrame | None = None) -> DataFrame:
+    """method, K, pid, s_true, s_hat: the largest estimate of each target pattern (pid, items, sup) in each cut."""
+    found = restore.estimate(targets, built, "chain" if method == "hybrid" else method, background)
+    best = found.groupBy(F.floor(F.col("gid") / SHIFT).cast("int").alias("K"), "pid").agg(F.max("s_hat").alias("s_hat"))
+    return best.join(small(targets.select("pid", F.col("sup").alias("s_true"))), "pid").select(F.lit(method).alias("method"), "K", "pid", "s_true", "s_hat")
+
+
+def compare(
+    spark: SparkSession, sf_dir: str, name: str, Ks: list[int], methods: tuple[str, ...] = METHODS, combo: int | str = 3, lam: float = 0.01, xi: float | None = None,
+    known: tuple[Baskets, DataFrame] | None = None, targets: DataFrame | None = None, **options,
+) -> DataFrame:
+    """workload, method, K, patterns, j: the error of each method at each K, all cuts of two dendrograms.
+
+    indep and hybrid are cut from the dendrogram of single items, the others from that of ``combo``. targets: patterns
+    (pid, items, sup) to restore, the closed ones if not given. options go to grouping.agglomerate.
+    """
     found, patterns = known or prepared(spark, sf_dir, name, xi)
     m = patterns.count()
+    if not m:
+        return spark.createDataFrame([], "workload string, method string, K int, patterns bigint, j double")
     Ks = sorted({min(K, m) for K in Ks})
     bg = staged(profiles.background(found.types, found.total), "bg")
-    dendrograms = {}
-    for kind in {"single" if x in ("indep", "hybrid") else combo for x in methods}:
-        d = staged(grouping.agglomerate(found, patterns, min(Ks), combo=kind, lam=lam), "dendrogram")
-        dendrograms[kind] = staged(grouping.cuts(d, patterns, Ks), "cuts")
-    out = None
-    for method in methods:
-        cut = dendrograms["single" if method in ("indep", "hybrid") else combo]
-        for K in Ks:
-            rows = errors(found, patterns, cut.filter(F.col("K") == K).select("pid", "gid"), "chain" if method == "hybrid" else method, bg)
-            j = quality.restoration_error(rows).select(F.lit(name).alias("workload"), F.lit(method).alias("method"), F.lit(K).alias("K"), "patterns", "j")
-            out = j if out is None else out.unionByName(j)
-    return out
-
-
-def combinations(spark: SparkSession, sf_dir: str, name: str, Ks: list[int], lam: float = 0.01) -> DataFrame:
+    rows = None
+    for kind, own in (("single", [x for x in methods if x in ("indep", "hybrid")]), (combo, [x for x in methods if x not in ("indep", "hybrid")])):
+        if not own:
+            continue
+        dendrogram = staged(grouping.agglomerate(found, patterns, min(Ks), combo=kind, lam=lam, **options), "dendrogram")
+        built = rebuilt(found, patterns, staged(grouping.cuts(dendrogram, patterns, Ks), "cuts"))
+        for method in own:
+            part = by_cut(patterns if targets is None else targets, built, method, bg)
+            rows = part if rows is None else rows.unionByName(part)
+    return quality.restoration_error(rows, "method", "K").select(F.lit(name).alias("workload"), "method", "K", "patterns", "j")
+
+
+def combinations(spark: SparkSession, sf_dir: str, name: str, Ks: list[int], lam: float = 0.01, known: tuple[Baskets, DataFrame] | None = None) -> DataFrame:
     """workload, combo, K, patterns, j with the chain estimator, for the three combinations."""
-    parts = [compare(spark, sf_dir, name, Ks, ("chain",), combo, lam).withColumn("combo", F.lit(combo)).drop("method") for combo in (1, 2, 3)]
+    known = known or prepared(spark, sf_dir, name)
+    parts = [compare(spark, sf_dir, name, Ks, ("chain",), combo, lam, known=known).withColumn("combo", F.lit(combo)).drop("method") for combo in (1, 2, 3)]
     return parts[0].unionByName(parts[1]).unionByName(parts[2])
 
 
-def sensitivity(spark: SparkSession, sf_dir: str, name: str, Ks: list[int], lams: tuple[float, ...] = (0.1, 0.01, 0.001)) -> DataFrame:
+def sensitivity(spark: SparkSession, sf_dir: str, name: str, Ks: list[int], lams: tuple[float, ...] = (0.1, 0.01, 0.001), known: tuple[Baskets, DataFrame] | None = None) -> DataFrame:
     """workload, lam, K, patterns, j of the chain estimator for several shares of the background."""
-    out = None
+    known, out = known or prepared(spark, sf_dir, name), None
     for lam in lams:
-        part = compare(spark, sf_dir, name, Ks, ("chain",), 3, lam).withColumn("lam", F.lit(lam)).drop("method")
+        part = compare(spark, sf_dir, name, Ks, ("chain",), 3, lam, known=known).withColumn("lam", F.lit(lam)).drop("method")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def directions(spark: SparkSession, sf_dir: str, name: str, Ks: list[int], known: tuple[Baskets, DataFrame] | None = None) -> DataFrame:
+    """workload, direction, K, patterns, j of the chain estimator with the divergence taken either way."""
+    known, out = known or prepared(spark, sf_dir, name), None
+    for direction in ("low_high", "high_low"):
+        part = compare(spark, sf_dir, name, Ks, ("chain",), known=known, direction=direction).withColumn("direction", F.lit(direction)).drop("method")
         out = part if out is None else out.unionByName(part)
     return out

@@ -43,13 +43,84 @@ _ERRORS = _TYPE + """,
 best AS (SELECT 'indep' AS method, p, max(s) AS s FROM indep GROUP BY p UNION ALL SELECT 'chain', p, max(s) FROM chain GROUP BY p),
 errors AS (SELECT method, len, abs(s - sup) / sup AS e, (s - sup) / sup AS signed FROM best JOIN pats USING (p))"""
 
-_BRAND = "WITH " + _TX.format(column="p_brand", xi=0.004) + """,
-b AS (SELECT item_id AS i, CAST(1 AS BIGINT) << (item_id - 1) AS b FROM kept),
-freq AS MATERIALIZED (
-  SELECT x.b AS p, 1 AS len, sum(w) AS n FROM b x JOIN types ON mask & x.b <> 0 GROUP BY x.b
-  UNION ALL SELECT x.b | y.b, 2, sum(w) FROM b x JOIN b y ON x.i < y.i JOIN types ON mask & (x.b | y.b) = x.b | y.b GROUP BY 1
-  UNION ALL SELECT x.b | y.b | z.b, 3, sum(w) FROM b x JOIN b y ON x.i < y.i JOIN b z ON y.i < z.i JOIN types ON mask & (x.b | y.b | z.b) = x.b | y.b | z.b GROUP BY 1),
-pats AS MATERIALIZED (SELECT p, len, CAST(n AS BIGINT) AS n, round(n / total, 8) AS sup FROM freq, total WHERE n > 0.004 * total)"""
+def _levels(deepest: int) -> str:
+    """freq(p, len, n): frequent masks by level up to ``deepest`` items, of bits(i, b), types(mask, w) and least(n).
+
+    A level extends the one before by a later item; the last must come out empty where nothing caps the length.
+    """
+    first = "f1 AS MATERIALIZED (SELECT b AS p, i AS last, sum(w) AS n FROM bits JOIN types ON mask & b = b GROUP BY b, i HAVING sum(w) >= (SELECT n FROM least))"
+    more = [
+        f"""f{k} AS MATERIALIZED (SELECT c.p, any_value(c.last) AS last, sum(w) AS n FROM (SELECT f.p | b AS p, i AS last FROM f{k - 1} f JOIN bits ON i > f.last) c JOIN types ON mask & c.p = c.p
+  GROUP BY c.p HAVING sum(w) >= (SELECT n FROM least))"""
+        for k in range(2, deepest + 1)
+    ]
+    union = " UNION ALL ".join(f"SELECT p, {k} AS len, CAST(n AS BIGINT) AS n FROM f{k}" for k in range(1, deepest + 1))
+    return ",\n".join([first, *more, f"freq AS MATERIALIZED ({union})"])
+
+
+_WORDS = r"list_distinct(list_filter(string_split_regex(lower(coalesce({text}, '')), '[^\p{{L}}]+'), lambda x: x <> ''))"
+
+
+def _word_rows(table: str, tid: str, text: str) -> str:
+    return f"SELECT DISTINCT tid, unnest(ws) AS item FROM (SELECT {tid} AS tid, {_WORDS.format(text=text)} AS ws FROM {table})", f"SELECT count(DISTINCT {tid}) FROM {table}"
+
+
+_SIGN = "CASE WHEN {c} < 0 THEN 'balance=neg' ELSE 'balance=pos' END"
+_ATTR_TOKENS = """['flag=' || l_returnflag, 'line=' || l_linestatus, 'status=' || o_orderstatus, 'priority=' || o_orderpriority, 'segment=' || c_mktsegment, 'region=' || n_regionkey, 'type=' || p_type,
+  'discount=' || CAST(floor(l_discount / 0.03) AS BIGINT), 'tax=' || CAST(floor(l_tax / 0.03) AS BIGINT), 'quantity=' || CAST(floor(l_quantity / 10.0) AS BIGINT), 'price=' || CAST(floor(l_extendedprice / 20000.0) AS BIGINT),
+  'size=' || CAST(floor(p_size / 10.0) AS BIGINT), 'shipped=' || year(l_shipdate), 'ordered=' || year(o_orderdate), CASE WHEN c_acctbal < 0 THEN 'balance=neg' ELSE 'balance=pos' END]"""
+_ATTRS = f"SELECT list_sort(list_distinct(list_filter({_ATTR_TOKENS}, lambda x: x IS NOT NULL))) AS t FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN part ON l_partkey = p_partkey"
+_LINES = "(SELECT doc_id || ':' || pos AS tid, line FROM (SELECT doc_id, unnest(ls) AS line, unnest(range(len(ls))) AS pos FROM (SELECT doc_id, string_split(text, chr(10)) AS ls FROM documents WHERE text IS NOT NULL)))"
+
+
+def _of_lists(rows: str) -> tuple[str, str]:
+    """Transactions from token lists (column t) that have no id of their own."""
+    return f"SELECT k AS tid, unnest(t) AS item FROM (SELECT row_number() OVER () AS k, t FROM ({rows}))", f"SELECT count(*) FROM ({rows})"
+
+
+def _order_rows(column: str) -> tuple[str, str]:
+    return f"SELECT DISTINCT l_orderkey AS tid, {column} AS item FROM lineitem LEFT JOIN part ON l_partkey = p_partkey WHERE {column} IS NOT NULL", "SELECT count(DISTINCT l_orderkey) FROM lineitem"
+
+
+#: Workload: rows (tid, item) and number of transactions, threshold, longest pattern, levels to mine.
+_WORKLOADS = {
+    "docs": (*_word_rows("documents", "doc_id", "text"), 0.4, None, 9),
+    "lines": (*_word_rows(_LINES, "tid", "line"), 0.05, 6, 7),
+    "attrs": (*_of_lists(_ATTRS), 0.1, None, 5),
+    "brand": (*_order_rows("p_brand"), 0.004, None, 7),
+    "name": (*_order_rows("p_name"), 0.002, None, 6),
+    "user_keys": ("SELECT DISTINCT user_id AS tid, json_extract_string(props, '$.k') AS item FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL", "SELECT count(DISTINCT user_id) FROM events", 0.2, 3, 4),
+    "page_words": (*_word_rows("(SELECT page_id, regexp_replace(html, '(?s)<(script|style)[^>]*>.*?</(script|style)>|<[^>]*>|&[a-z]+;', ' ', 'g') AS bare FROM pages)", "page_id", "bare"), 0.5, 4, 5),
+    "talk": (*_word_rows("conversations", "conv_id", "text"), 0.5, 4, 5),
+    "signs": (*_of_lists("SELECT list_transform(range(24), lambda k: k || CASE WHEN embedding[k + 1] >= 0 THEN '+' ELSE '-' END) AS t FROM embeddings"), 0.25, None, 4),
+    "suppliers": (*_of_lists(f"SELECT ['nation=' || n_name, 'region=' || r_name, {_SIGN.format(c='s_acctbal')}] AS t FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"), 0.01, None, 4),
+    "bench_words": (*_word_rows("benchmark", "item_id", "text"), 0.1, 3, 4),
+}
+
+
+def _workload(name: str) -> str:
+    """freq, and total, of a workload; masks have 128 bits."""
+    rows, total, xi, most, deepest = _WORKLOADS[name]
+    one = "CAST(1 AS HUGEINT)"
+    return f"""WITH long AS MATERIALIZED ({rows}), total AS MATERIALIZED (SELECT ({total}) AS total),
+least AS MATERIALIZED (SELECT CAST(floor(CAST({xi} AS DECIMAL(9, 4)) * total) AS BIGINT) + 1 AS n FROM total),
+counts AS MATERIALIZED (SELECT item, count(*) AS n FROM long GROUP BY item HAVING count(*) >= (SELECT n FROM least)),
+bits AS MATERIALIZED (SELECT CAST(row_number() OVER (ORDER BY n DESC, item) AS INT) AS i, item, {one} << CAST(row_number() OVER (ORDER BY n DESC, item) - 1 AS HUGEINT) AS b FROM counts),
+types AS MATERIALIZED (SELECT mask, count(*) AS w FROM (SELECT tid, bit_or(b) AS mask FROM long JOIN bits USING (item) GROUP BY tid) GROUP BY mask),
+{_levels(deepest)}"""
+
+
+def _closed_of(name: str) -> str:
+    most = _WORKLOADS[name][3]
+    shown = "array_to_string(list_filter(range(1, 128), lambda i: (a.p >> CAST(i - 1 AS HUGEINT)) & CAST(1 AS HUGEINT) <> 0), ' ')"
+    cap = f"a.len <= {most} AND " if most else ""
+    return _workload(name) + f"""
+SELECT {shown} AS items, CAST(len AS INT) AS len, n, round(n / total, 8) AS sup FROM freq a, total
+WHERE {cap}NOT EXISTS (SELECT 1 FROM freq b WHERE b.n = a.n AND b.len = a.len + 1 AND b.p & a.p = a.p)"""
+
+
+_BRAND = _workload("brand")
+_BRAND_SHOWN = "array_to_string(list_filter(range(1, 64), lambda i: (p >> CAST(i - 1 AS HUGEINT)) & CAST(1 AS HUGEINT) <> 0), ' ') AS items, CAST(len AS INT) AS len, n, round(n / total, 8) AS sup"
 
 _ENTITIES = """WITH cust AS (
   SELECT ['nation=' || c_nationkey, 'region=' || n_regionkey, 'segment=' || c_mktsegment, CASE WHEN c_acctbal < 0 THEN 'balance=neg' ELSE 'balance=pos' END] AS t
@@ -58,11 +129,9 @@ total AS MATERIALIZED (SELECT count(*) AS total FROM cust),
 dict AS MATERIALIZED (SELECT row_number() OVER (ORDER BY n DESC, item) AS item_id, item, n FROM (SELECT item, count(*) AS n FROM (SELECT unnest(t) AS item FROM cust) GROUP BY item), total WHERE n > 0.01 * total),
 coded AS (SELECT k, bit_or(CAST(1 AS BIGINT) << (item_id - 1)) AS mask FROM (SELECT row_number() OVER () AS k, t FROM cust) c, UNNEST(t) u(item) JOIN dict USING (item) GROUP BY k),
 types AS MATERIALIZED (SELECT mask, count(*) AS w FROM coded GROUP BY mask),
-subs AS (SELECT w, list_reduce([x * b FOR x, b IN zip], lambda a, c: a + c) AS p FROM (SELECT 1 AS w, [1] AS zip) WHERE false),
 bits AS (SELECT mask, w, list_filter(range(0, 62), lambda i: mask & (CAST(1 AS BIGINT) << i) <> 0) AS bs FROM types),
 parts AS (SELECT w, list_sum(list_transform(range(0, len(bs)), lambda k: CASE WHEN s & (1 << k) <> 0 THEN CAST(1 AS BIGINT) << bs[k + 1] ELSE 0 END)) AS p FROM bits, range(1, 16) r(s) WHERE s < (1 << len(bs))),
 freq AS MATERIALIZED (SELECT CAST(p AS BIGINT) AS p, CAST(bit_count(CAST(p AS BIGINT)) AS INT) AS len, CAST(sum(w) AS BIGINT) AS n, round(sum(w) / any_value(total), 8) AS sup FROM parts, total GROUP BY p HAVING sum(w) > 0.01 * any_value(total))"""
-_ENTITIES = "\n".join(x for x in _ENTITIES.split("\n") if not x.startswith("subs AS"))
 _CLOSED = "NOT EXISTS (SELECT 1 FROM freq b WHERE b.p & a.p = a.p AND b.p <> a.p AND b.n = a.n)"
 _MAXIMAL = "NOT EXISTS (SELECT 1 FROM freq b WHERE b.p & a.p = a.p AND b.p <> a.p)"
 
@@ -77,11 +146,6 @@ def _distance(where: str, value: str | None = None, lam: float = LAMBDA) -> str:
     pair = lambda g: f"coalesce((SELECT t.p FROM theta t WHERE t.gid = {g} AND t.i = a AND t.j = b), 0)"
     back = lambda i, j: f"coalesce((SELECT u FROM bg WHERE bg.i = {i} AND bg.j = {j}), 0)"
     value = value or f"CASE WHEN a < b THEN {_kl('p', 'q')} ELSE CASE WHEN p1 > 0 THEN p1 * ln(p1 / q1) ELSE 0 END + CASE WHEN 1 - p1 > 0 THEN (1 - p1) * ln((1 - p1) / (1 - q1)) ELSE 0 END END"
-    cells = ", ".join(
-        f"{lam} * {u} + {1 - lam} * {v} AS {t}{c}"
-        for t, s in (("p", "p"), ("q", "q"))
-        for c, u, v in (("11", "uab", f"{s}ab"), ("10", "ua - uab", f"{s}a - {s}ab"), ("01", "ub - uab", f"{s}b - {s}ab"), ("00", "1 - ua - ub + uab", f"1 - {s}a - {s}b + {s}ab"), ("1", "ua", f"{s}a"))
-    ).replace(f"{lam} * ua - uab", f"{lam} * (ua - uab)")
     cells = ", ".join(
         f"{lam} * ({u}) + {1 - lam} * ({v}) AS {t}{c}"
         for t in ("p", "q")
@@ -102,7 +166,6 @@ _COMBO3 = f"{_INSIDE} OR (x.i = y.i AND bit_count(p) = 1 AND p & x.b <> 0)"
 # A master pattern of one item on both sides counts its item twice, once for each.
 _UNION = "(p | q) & x.b <> 0 AND (p | q) & y.b <> 0"
 _COMBO2 = f"CASE WHEN bit_count(p & q) > 1 THEN (x.i < y.i AND p & q & x.b <> 0 AND p & q & y.b <> 0) OR (x.i = y.i AND (p | q) & x.b <> 0 AND (p & q & x.b) = 0) ELSE x.i = y.i AND {_UNION} END"
-_HALF = "(p{c} + q{c}) / 2"
 _JS = (
     "CASE WHEN a < b THEN ("
     + " + ".join(f"p{c} * ln(p{c} / ((p{c} + q{c}) / 2)) + q{c} * ln(q{c} / ((p{c} + q{c}) / 2))" for c in ("11", "10", "01", "00"))
@@ -110,14 +173,12 @@ _JS = (
 )
 
 
-def _both_lone(sql: str, back: bool = False) -> str:
+def _both_lone(sql: str) -> str:
     """Combination 3 lists the item of a one-item master pattern for either side."""
     one = "SELECT gp, gq, x.i, x.i FROM two, ids x WHERE bit_count(q) = 1 AND q & x.b <> 0"
     return sql.replace("\nlooked AS", f"\nasked3 AS (SELECT gp, gq, a, b FROM asked UNION ALL {one}),\nlooked AS").replace("AS uab FROM asked)", "AS uab FROM asked3)")
 
 
-_P = "p{c} * ln(p{c} / q{c})"
-_MI = "p11 * ln(p11 / (pi * pj)) + p10 * ln(p10 / (pi * (1 - pj))) + p01 * ln(p01 / ((1 - pi) * pj)) + p00 * ln(p00 / ((1 - pi) * (1 - pj)))"
 _MI = " + ".join(f"CASE WHEN {c} > 0 THEN {c} * ln({c} / ({m})) ELSE 0 END" for c, m in (("p11", "pi * pj"), ("p10", "pi * (1 - pj)"), ("p01", "(1 - pi) * pj"), ("p00", "(1 - pi) * (1 - pj)")))
 _SUPPORT_STEPS = _TYPE + """,
 steps2 AS (SELECT c.gid, c.p, rho, ids.i, t.p AS pi, lag(ids.i) OVER w AS before, lag(t.p) OVER w AS p_before FROM covers c JOIN ids ON c.p & b <> 0
@@ -142,6 +203,75 @@ SELECT CAST(g.gid AS INT) AS gid, round(max(total), 8) AS kruskal, any_value(bit
 FROM grown g JOIN heads h ON h.gid = g.gid WHERE used = bit_count(chi) - 1 GROUP BY g.gid"""
 
 
+def _forest(node: str, edges: str) -> str:
+    """grown: acyclic edge sets of each ``node``'s graph (edges: node, e, i, j, w), with their sums and edges."""
+    keys = ", ".join(f"g.{c}" for c in node.split(", "))
+    return f"""
+grown({node}, last, used, total, parts, es) AS (
+  SELECT {node}, CAST(0 AS BIGINT), 0, CAST(0 AS DOUBLE), list_transform(range(0, 7), lambda k: k), CAST([] AS STRUCT(i INT, j INT)[]) FROM (SELECT DISTINCT {node} FROM nodes)
+  UNION ALL
+  SELECT {keys}, m.e, used + 1, total + m.w, list_transform(parts, lambda x: CASE WHEN x = parts[m.j + 1] THEN parts[m.i + 1] ELSE x END), list_append(es, {{'i': m.i, 'j': m.j}})
+  FROM grown g JOIN {edges} m ON {" AND ".join(f"m.{c} = g.{c}" for c in node.split(", "))} AND m.e > g.last AND parts[m.i + 1] <> parts[m.j + 1])"""
+
+
+def _smooth_mi() -> str:
+    """smi: mutual information of each profile's pairs after smoothing."""
+    s = lambda p, u: f"({LAMBDA} * ({u}) + {1 - LAMBDA} * ({p}))"
+    i, j = "coalesce(a.u, 0)", "coalesce(b.u, 0)"
+    ij = "coalesce(ab.u, 0)"
+    cells = ((s("p11", ij), f"{s('pi', i)} * {s('pj', j)}"), (s("p10", f"{i} - {ij}"), f"{s('pi', i)} * (1 - {s('pj', j)})"), (s("p01", f"{j} - {ij}"), f"(1 - {s('pi', i)}) * {s('pj', j)}"), (s("p00", f"1 - {i} - {j} + {ij}"), f"(1 - {s('pi', i)}) * (1 - {s('pj', j)})"))
+    value = " + ".join(f"CASE WHEN {c} > 0 THEN {c} * ln({c} / ({m})) ELSE 0 END" for c, m in cells)
+    return f"""
+smi AS MATERIALIZED (SELECT t.gid, t.i, t.j, round({value}, 12) AS w FROM joint t LEFT JOIN bg a ON a.i = t.i AND a.j = t.i LEFT JOIN bg b ON b.i = t.j AND b.j = t.j LEFT JOIN bg ab ON ab.i = t.i AND ab.j = t.j)"""
+
+
+def _tree_estimate() -> str:
+    """Estimates by the whole tree: its joint distribution is summed over all states that hold the pattern."""
+    return _TYPE + f""",{_smooth_mi()},
+nodes AS (SELECT gid, chi FROM heads),
+es AS (SELECT gid, i, j, w, row_number() OVER (PARTITION BY gid ORDER BY i, j) AS e FROM smi),{_forest("gid", "es")},
+best AS MATERIALIZED (SELECT gid, arg_max(es, total) AS es FROM grown JOIN heads USING (gid) WHERE used = bit_count(chi) - 1 GROUP BY gid),
+edge AS (SELECT gid, e.i AS i, e.j AS j FROM (SELECT gid, unnest(es) AS e FROM best)),
+degree AS MATERIALIZED (SELECT h.gid, ids.i, any_value(t.p) AS p, count(e.i) AS d FROM heads h JOIN ids ON chi & b <> 0 JOIN theta t ON t.gid = h.gid AND t.i = ids.i AND t.j = ids.i
+  LEFT JOIN edge e ON e.gid = h.gid AND (e.i = ids.i OR e.j = ids.i) GROUP BY h.gid, ids.i),
+states AS (SELECT gid, chi, s FROM heads, range(0, 64) r(s) WHERE s & ~chi = 0),
+node_part AS (SELECT gid, s, list_product(list(CASE WHEN d > 1 THEN pow(CASE WHEN s & (1 << (i - 1)) <> 0 THEN p ELSE 1 - p END, d - 1) WHEN d = 0 THEN 1 / CASE WHEN s & (1 << (i - 1)) <> 0 THEN p ELSE 1 - p END ELSE 1 END)) AS below FROM states JOIN degree USING (gid) GROUP BY gid, s),
+edge_part AS (SELECT x.gid, s, product(CASE WHEN s & (1 << (x.i - 1)) <> 0 THEN CASE WHEN s & (1 << (x.j - 1)) <> 0 THEN p11 ELSE p10 END ELSE CASE WHEN s & (1 << (x.j - 1)) <> 0 THEN p01 ELSE p00 END END) AS above
+  FROM states JOIN edge x USING (gid) JOIN joint t ON t.gid = x.gid AND t.i = x.i AND t.j = x.j GROUP BY x.gid, s),
+mass AS MATERIALIZED (SELECT n.gid, n.s, CASE WHEN coalesce(above, 1) = 0 THEN 0 ELSE coalesce(above, 1) / below END AS m FROM node_part n LEFT JOIN edge_part e ON e.gid = n.gid AND e.s = n.s)
+SELECT items, CAST(c.gid AS INT) AS gid, round(any_value(rho) * sum(m), 8) AS s_hat FROM covers c JOIN mass ON mass.gid = c.gid AND mass.s & c.p = c.p GROUP BY items, c.gid"""
+
+
+def _local_tree_estimate() -> str:
+    """Estimates by the tree over the pattern's own items: its edges' pairs over its inner nodes' singles."""
+    return _TYPE + f""",{_smooth_mi()},
+nodes AS (SELECT gid, p FROM covers),
+es AS (SELECT c.gid, c.p, i, j, w, row_number() OVER (PARTITION BY c.gid, c.p ORDER BY i, j) AS e FROM covers c JOIN smi ON smi.gid = c.gid WHERE c.p & (1 << (i - 1)) <> 0 AND c.p & (1 << (j - 1)) <> 0),{_forest("gid, p", "es")},
+best AS MATERIALIZED (SELECT gid, p, arg_max(es, total) AS es FROM grown WHERE used = bit_count(p) - 1 GROUP BY gid, p),
+edge AS (SELECT gid, p, e.i AS i, e.j AS j FROM (SELECT gid, p, unnest(es) AS e FROM best)),
+above AS (SELECT x.gid, x.p, product(p11) AS v FROM edge x JOIN joint t ON t.gid = x.gid AND t.i = x.i AND t.j = x.j GROUP BY x.gid, x.p),
+degree AS (SELECT c.gid, c.p, ids.i, any_value(t.p) AS q, count(x.i) AS d FROM covers c JOIN ids ON c.p & b <> 0 JOIN theta t ON t.gid = c.gid AND t.i = ids.i AND t.j = ids.i
+  LEFT JOIN edge x ON x.gid = c.gid AND x.p = c.p AND (x.i = ids.i OR x.j = ids.i) GROUP BY c.gid, c.p, ids.i),
+below AS (SELECT gid, p, product(CASE WHEN d = 0 THEN 1 / q ELSE pow(q, d - 1) END) AS v FROM degree GROUP BY gid, p)
+SELECT items, CAST(c.gid AS INT) AS gid, round(rho * CASE WHEN coalesce(a.v, 1) = 0 THEN 0 ELSE coalesce(a.v, 1) / b.v END, 8) AS s_hat FROM covers c JOIN below b ON b.gid = c.gid AND b.p = c.p LEFT JOIN above a ON a.gid = c.gid AND a.p = c.p"""
+
+
+def _greedy(k: int) -> str:
+    """Greedy covering: the state is the list of patterns that are left; every step takes the best candidate."""
+    return _ENTITIES.replace("WITH cust", "WITH RECURSIVE cust", 1) + f""",
+listed AS MATERIALIZED (SELECT p, list_filter(range(1, 62), lambda i: p & (CAST(1 AS BIGINT) << (i - 1)) <> 0) AS l FROM freq),
+tops AS MATERIALIZED (SELECT list([p] ORDER BY l) AS ts FROM listed a WHERE NOT EXISTS (SELECT 1 FROM freq b WHERE b.p & a.p = a.p AND b.p <> a.p)),
+flat AS MATERIALIZED (SELECT list_transform(ts, lambda x: x[1]) AS ts FROM tops),
+steps(rank, left_over, best, gain) AS (
+  SELECT 0, (SELECT list(p) FROM freq), CAST(0 AS BIGINT), CAST(0 AS BIGINT)
+  UNION ALL
+  SELECT rank + 1, list_filter(left_over, lambda x: x & ts[pos] <> x), ts[pos], gains[pos] FROM
+    (SELECT rank, left_over, ts, gains, list_position(gains, list_max(gains)) AS pos FROM
+      (SELECT rank, left_over, ts, list_transform(ts, lambda t: len(list_filter(left_over, lambda x: x & t = x))) AS gains FROM steps, flat WHERE rank < {k}))
+  WHERE gains[pos] > 0)
+SELECT rank, {_items('best', 62)} AS items, CAST(gain AS INT) AS gain, round(1 - len(left_over) / (SELECT count(*) FROM freq), 8) AS covered FROM steps WHERE rank > 0"""
+
+
 def oracle_sql() -> dict[str, str]:
     brand0 = "WITH " + _TX.format(column="p_brand", xi=0)
     ent = lambda where: _ENTITIES + f" SELECT {_items('p', 62)} AS items, len, n, sup FROM freq a WHERE {where}"
@@ -155,22 +285,32 @@ def oracle_sql() -> dict[str, str]:
         "item_dictionary": brand0 + " SELECT item_id, item, n, round(n / total, 8) AS u FROM dict, total",
         "pattern_support": _TYPE + f", asked(m) AS (VALUES (3), (4), (41), (63), (64)) SELECT {_items('m', 8)} AS items, CAST(bit_count(m) AS INT) AS len, CAST(coalesce(sum(w), 0) AS BIGINT) AS n, round(coalesce(sum(w), 0) / (SELECT total FROM total), 8) AS sup FROM asked LEFT JOIN types ON mask & m = m GROUP BY m",
         "frequent_type": _TYPE + f" SELECT {_items('p', 7)} AS items, CAST(bit_count(p) AS INT) AS len, CAST(n AS BIGINT) AS n, round(n / total, 8) AS sup FROM freq, total",
-        "frequent_brand": _BRAND + f" SELECT {_items('p')} AS items, len, n, sup FROM pats",
-        "topk_brand": _BRAND + f" SELECT {_items('p')} AS items, len, n, sup FROM pats WHERE len = 2 ORDER BY n DESC, list_filter(range(1, 64), lambda i: p & (CAST(1 AS BIGINT) << (i - 1)) <> 0) LIMIT 50",
+        "frequent_brand": _BRAND + f" SELECT {_BRAND_SHOWN} FROM freq, total",
+        "topk_brand": _BRAND + f" SELECT {_BRAND_SHOWN} FROM freq, total WHERE len >= 2 ORDER BY n DESC, len, list_filter(range(1, 64), lambda i: (p >> CAST(i - 1 AS HUGEINT)) & CAST(1 AS HUGEINT) <> 0) LIMIT 50",
+        "tx_attrs": f"SELECT array_to_string(t, ' ') AS tokens, count(*) AS w FROM ({_ATTRS}) GROUP BY 1",
+        "items_attrs": f"SELECT CAST(row_number() OVER (ORDER BY count(*) DESC, item) AS INT) AS item_id, item, count(*) AS n, round(count(*) / (SELECT count(*) FROM ({_ATTRS})), 8) AS u FROM (SELECT unnest(t) AS item FROM ({_ATTRS})) GROUP BY item",
+        **{f"closed_{name}": _closed_of(name) for name in _WORKLOADS},
+        "est_tree": _tree_estimate(),
+        "est_tree_sequential": _tree_estimate(),
+        "est_tree_local": _local_tree_estimate(),
+        "covering_sets": _greedy(20),
         "frequent_entities": ent("true"),
         "closed_entities": ent(_CLOSED),
         "maximal_entities": ent(_MAXIMAL),
         "expand_closed_entities": ent("true"),
-        "condensation": _ENTITIES + f" SELECT count(*) AS frequent, count(*) FILTER ({_CLOSED.replace('a.', 'a.')}) AS closed, count(*) FILTER ({_MAXIMAL}) AS maximal, round(count(*) FILTER ({_CLOSED}) / count(*), 8) AS closed_ratio, round(count(*) FILTER ({_MAXIMAL}) / count(*), 8) AS maximal_ratio FROM freq a",
+        "condensation": _ENTITIES + f" SELECT count(*) AS frequent, count(*) FILTER ({_CLOSED}) AS closed, count(*) FILTER ({_MAXIMAL}) AS maximal, round(count(*) FILTER ({_CLOSED}) / count(*), 8) AS closed_ratio, round(count(*) FILTER ({_MAXIMAL}) / count(*), 8) AS maximal_ratio FROM freq a",
         "covering_sets_score": _ENTITIES + f", chosen AS (SELECT p FROM (SELECT p, len, n, list_filter(range(1, 62), lambda i: p & (CAST(1 AS BIGINT) << (i - 1)) <> 0) AS l FROM freq a WHERE {_MAXIMAL}) ORDER BY n DESC, len, l LIMIT 3) SELECT count(*) AS patterns, count(*) FILTER (EXISTS (SELECT 1 FROM chosen c WHERE c.p & a.p = a.p)) AS covered FROM freq a",
         "rules_type": _TYPE + f" SELECT {_items('b.p', 7)} AS body, i AS head, CAST(f.n AS BIGINT) AS n, round(f.n / b.n, 8) AS confidence, round(f.n * (SELECT CAST(total AS DOUBLE) FROM total) / (b.n * h.n), 8) AS lift FROM freq f JOIN ids ON f.p & ids.b <> 0 JOIN freq b ON b.p = f.p - ids.b JOIN freq h ON h.p = ids.b WHERE f.n / b.n >= 0.3",
         "cover_type": _TYPE + " SELECT items, count(*) AS types, CAST(sum(w) AS BIGINT) AS n FROM pats JOIN types ON mask & p = p GROUP BY items",
-        "union_bitmap": _TYPE + " SELECT CAST(gid AS INT) AS gid, count(*) AS types FROM held GROUP BY gid",
+        "union_exact": _TYPE + " SELECT CAST(gid AS INT) AS gid, CAST(sum(w) AS BIGINT) AS n FROM held GROUP BY gid",
+        "union_bitmap": _TYPE + " SELECT CAST(gid AS INT) AS gid, CAST(sum(w) AS BIGINT) AS n FROM held GROUP BY gid",
+        "subsets_udtf": _TYPE + f" SELECT items, {_items('q.p', 7)} AS subset FROM pats JOIN masks q ON pats.p & q.p = q.p AND bit_count(q.p) <= 2",
         "profile_head": _TYPE + f" SELECT CAST(gid AS INT) AS gid, {_items('chi', 7)} AS chi, CAST(n AS BIGINT) AS n, round(rho, 8) AS rho, members FROM heads",
         "profile_theta": _TYPE + " SELECT CAST(gid AS INT) AS gid, i, j, CAST(n AS BIGINT) AS n, round(p, 8) AS p FROM theta",
         "profile_joint": _TYPE + " SELECT CAST(gid AS INT) AS gid, i, j, round(p11, 8) AS p11, round(p10, 8) AS p10, round(p01, 8) AS p01, round(p00, 8) AS p00 FROM joint",
         "smooth_theta": _TYPE + f" SELECT CAST(gid AS INT) AS gid, i, j, round({LAMBDA} * u + {1 - LAMBDA} * p, 8) AS p FROM theta JOIN bg USING (i, j)",
         "merge_approx": _TYPE + halves + " SELECT new AS gid, i, j, round(sum(p * rho) / any_value(r), 8) AS p FROM theta JOIN moved USING (gid) JOIN (SELECT new, sum(rho) AS r FROM moved GROUP BY new) USING (new) GROUP BY new, i, j",
+        "merge_udaf": _TYPE + halves + " SELECT new AS gid, i, j, round(sum(p * rho) / any_value(r), 8) AS p FROM theta JOIN moved USING (gid) JOIN (SELECT new, sum(rho) AS r FROM moved GROUP BY new) USING (new) GROUP BY new, i, j",
         "merge_exact": _TYPE + halves + """, held2 AS (SELECT DISTINCT new, mask, w FROM held JOIN moved USING (gid)), head2 AS (SELECT new, bit_or(chi) AS chi FROM moved GROUP BY new)
 SELECT h.new AS gid, x.i, y.i AS j, round(coalesce(sum(w) FILTER (mask & x.b <> 0 AND mask & y.b <> 0), 0) / sum(w), 8) AS p
 FROM head2 h JOIN ids x ON chi & x.b <> 0 JOIN ids y ON chi & y.b <> 0 AND y.i >= x.i JOIN held2 USING (new) GROUP BY h.new, x.i, y.i""",
@@ -196,6 +336,7 @@ SELECT a.items AS p, b.items AS q, round(sum(a.w) / (any_value(x.n) + any_value(
         "error_quantiles": _ERRORS + " SELECT method, round(quantile_cont(e, 0.5), 8) AS p50, round(quantile_cont(e, 0.95), 8) AS p95, round(max(e), 8) AS worst, round(avg(signed), 8) AS bias FROM errors GROUP BY method",
         "error_ratio": _ERRORS + ", j AS (SELECT avg(e) FILTER (method = 'chain') AS c, avg(e) FILTER (method = 'indep') AS i FROM errors) SELECT round(c, 8) AS chain, round(i, 8) AS indep, round(c / i, 6) AS ratio FROM j",
         "rollup_error": _ERRORS + " SELECT method, CAST(len AS INT) AS len, count(*) AS patterns, round(avg(e), 8) AS j FROM errors GROUP BY ROLLUP (method, len)",
+        "cube_error": _ERRORS + " SELECT method, CAST(len AS INT) AS len, count(*) AS patterns, round(avg(e), 8) AS j FROM errors GROUP BY CUBE (method, len)",
         "compression": _TYPE + " SELECT count(*) AS profiles, (SELECT count(*) FROM pats) AS patterns, round((SELECT count(*) FROM pats) / count(*), 8) AS ratio, CAST(sum(bit_count(chi)) AS BIGINT) AS singles, CAST(sum(bit_count(chi) * (bit_count(chi) + 1) // 2) AS BIGINT) AS parameters FROM heads",
         "session_baskets": """WITH e AS (SELECT user_id, ts, event_type, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WHERE ts IS NOT NULL WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
 s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e),

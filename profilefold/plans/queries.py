@@ -49,15 +49,30 @@ class Sample:
         return rows.join(self.patterns.select("pid", _text(F.col("items")).alias("items")), "pid").select("items", *columns)
 
 
-_samples: dict[tuple[str, str], Sample] = {}
+_kept: dict[tuple, object] = {}
+TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
+
+
+def forget() -> None:
+    """Drops what queries have prepared, so that the next one starts cold."""
+    _kept.clear()
+
+
+def _once(spark: SparkSession, sf_dir: str, name: str, make: Callable[[], object]):
+    """What several queries prepare alike is prepared once for each session and state of the folder's tables."""
+    stamps = []
+    for t in TABLES:
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{sf_dir}/{t}.parquet")
+        fs = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+        stamps.append((fs.getFileStatus(path).getModificationTime(), fs.getFileStatus(path).getLen()) if fs.exists(path) else None)
+    key = (spark.sparkContext.applicationId, sf_dir, name, *stamps)
+    if key not in _kept:
+        _kept[key] = make()
+    return _kept[key]
 
 
 def _sample(spark: SparkSession, sf_dir: str) -> Sample:
-    """Mined and profiled once for each session and folder; its tables lie in the shared folder."""
-    key = (spark.sparkContext.applicationId, sf_dir)
-    if key not in _samples:
-        _samples[key] = Sample(spark, sf_dir)
-    return _samples[key]
+    return _once(spark, sf_dir, "sample", lambda: Sample(spark, sf_dir))
 
 
 def tx_type(spark, d):
@@ -76,8 +91,11 @@ def tx_compact(spark, d):
 
 
 def tx_attrs(spark, d):
-    b = workloads.attrs(spark, d)
-    return b.items.select("item", "n", _r("u").alias("u"))
+    return workloads.attr_rows(spark, d).select(F.array_join("tokens", " ").alias("tokens"), "w")
+
+
+def items_attrs(spark, d):
+    return workloads.attrs(spark, d).items.select("item_id", "item", "n", _r("u").alias("u"))
 
 
 def item_dictionary(spark, d):
@@ -94,7 +112,7 @@ def frequent_type(spark, d):
 
 
 def frequent_brand(spark, d):
-    return _named(mining.frequent(workloads.by_order(spark, d, "p_brand", XI), XI, 3, engine="fpgrowth"))
+    return _named(mining.frequent(workloads.by_order(spark, d, "p_brand", XI), XI, engine="fpgrowth"))
 
 
 def frequent_entities(spark, d):
@@ -105,10 +123,6 @@ def closed_entities(spark, d):
     return _named(mining.closed(mining.frequent(workloads.entities(spark, d, 0.01), 0.01)))
 
 
-def closed_docs(spark, d):
-    return _named(_prepared(spark, d, "docs")[1])
-
-
 def maximal_entities(spark, d):
     return _named(mining.maximal(mining.frequent(workloads.entities(spark, d, 0.01), 0.01)))
 
@@ -123,7 +137,7 @@ def condensation(spark, d):
 
 
 def topk_brand(spark, d):
-    return _named(mining.topk(mining.frequent(workloads.by_order(spark, d, "p_brand", XI), XI, 2), 50, 2))
+    return _named(mining.topk(mining.frequent(workloads.by_order(spark, d, "p_brand", XI), XI), 50, 2))
 
 
 def rules_type(spark, d):
@@ -138,10 +152,15 @@ def cover_type(spark, d):
     return rows.select(_text(F.col("items")).alias("items"), "types", "n")
 
 
+def union_exact(spark, d):
+    s = _sample(spark, d)
+    return coverage.union_size(coverage.union(s.baskets.types, s.groups))
+
+
 def union_bitmap(spark, d):
-    """Distinct types in each group's union, by compressed bitmaps."""
+    """Transactions in each group's union, by compressed bitmaps."""
     s = _sample(spark, d)
-    return coverage.union_size(coverage.union(s.baskets.types, s.groups), "bitmap").select("gid", F.col("n").alias("types"))
+    return coverage.union_size(coverage.union(s.baskets.types, s.groups), "bitmap")
 
 
 def union_sketch(spark, d):
@@ -331,15 +350,8 @@ def session_baskets(spark, d):
     return streams.sessions(spark.read.parquet(f"{d}/events.parquet"), "30 minutes").groupBy("items").agg(F.count("*").alias("sessions"), F.sum("events").alias("events"))
 
 
-_mined: dict[tuple[str, str, str], tuple[B.Baskets, DataFrame]] = {}
-
-
 def _prepared(spark: SparkSession, sf_dir: str, name: str) -> tuple[B.Baskets, DataFrame]:
-    """A workload mined once for each session and folder."""
-    key = (spark.sparkContext.applicationId, sf_dir, name)
-    if key not in _mined:
-        _mined[key] = workloads.prepared(spark, sf_dir, name)
-    return _mined[key]
+    return _once(spark, sf_dir, name, lambda: workloads.prepared(spark, sf_dir, name))
 
 
 def _dendrogram(spark, d, name: str = "type", K: int = 5, **options) -> tuple[B.Baskets, DataFrame, DataFrame]:
@@ -387,7 +399,7 @@ def agglomerate_js(spark, d):
 
 def kmeans_type(spark, d):
     found, patterns = _prepared(spark, d, "type")
-    return grouping.kmeans(found, patterns, 5, iterations=3).join(patterns.select("pid", _text(F.col("items")).alias("items")), "pid").select("items", "gid")
+    return grouping.kmeans(found, patterns, 5, iterations=100).join(patterns.select("pid", _text(F.col("items")).alias("items")), "pid").select("items", "gid")
 
 
 def dendrogram_type(spark, d):
@@ -404,21 +416,128 @@ def hybrid_type(spark, d):
     return quality.restoration_error(restore.restored(patterns, baselines.hybrid(found, patterns, groups)))
 
 
-def sweep_type(spark, d):
-    return workloads.compare(spark, d, "type", [5, 10], known=_prepared(spark, d, "type"))
+def dendrogram_children(spark, d):
+    """The two clusters below the top of the dendrogram."""
+    tree = _dendrogram(spark, d, K=1)[2]
+    return explore.children(tree, tree.agg(F.max("new_id")).first()[0])
+
+
+def dendrogram_leaves(spark, d):
+    """The patterns below the last but one cluster."""
+    tree = _dendrogram(spark, d, K=1)[2]
+    return explore.leaves(tree, tree.agg(F.max("new_id") - 1).first()[0])
+
+
+def agglomerate_sketch(spark, d):
+    return _groups(spark, d, union="sketch")
+
+
+def agglomerate_reverse(spark, d):
+    return _groups(spark, d, direction="high_low")
+
+
+def blocked_error(spark, d):
+    """What merging in blocks first costs: the chain estimator's error under either engine."""
+    known = _prepared(spark, d, "docs")
+    part = lambda **o: workloads.compare(spark, d, "docs", [10, 50], ("chain",), known=known, **o)
+    return part().withColumn("engine", F.lit("arrow")).unionByName(part(engine="blocked", blocks=4).withColumn("engine", F.lit("blocked")))
+
+
+KS = [10, 20, 50, 100]
+
+
+def _sweep(name: str):
+    def query(spark, d):
+        return workloads.compare(spark, d, name, KS, known=_prepared(spark, d, name))
+
+    query.__name__ = f"sweep_{name}"
+    return query
+
+
+def _combinations(name: str):
+    def query(spark, d):
+        return workloads.combinations(spark, d, name, [5, *KS], known=_prepared(spark, d, name))
+
+    query.__name__ = f"combinations_{name}"
+    return query
+
+
+def sensitivity_docs(spark, d):
+    return workloads.sensitivity(spark, d, "docs", KS, known=_prepared(spark, d, "docs"))
+
+
+def directions_docs(spark, d):
+    return workloads.directions(spark, d, "docs", KS, known=_prepared(spark, d, "docs"))
+
+
+def sweep_frequent_docs(spark, d):
+    """Errors over all frequent patterns, restored from profiles of the closed ones."""
+    found, frequent = _once(spark, d, "frequent docs", lambda: workloads.mined(spark, d, "docs"))
+    targets = staged(workloads.numbered(frequent), "targets")
+    return workloads.compare(spark, d, "docs", [10, 50], known=_prepared(spark, d, "docs"), targets=targets)
+
+
+def sweep_quality(spark, d):
+    """Errors on the documents of either quality label."""
+    parts = [workloads.compare(spark, d, f"quality{q}", [10, 50], ("indep", "chain"), known=_prepared(spark, d, f"quality{q}")) for q in (0, 1)]
+    return parts[0].unionByName(parts[1])
+
+
+def cube_error(spark, d):
+    """Errors by method and length, and over either."""
+    return quality.cube_error(_by_method(spark, d), "method", "len").select("method", "len", "patterns", _r("j").alias("j"))
+
+
+#: Workloads of which the closed patterns are a query each.
+CLOSED = ("docs", "lines", "attrs", "brand", "name", "user_keys", "page_words", "talk", "signs", "suppliers", "bench_words", "tags")
+
+
+def _closed(name: str):
+    def query(spark, d):
+        return _named(_prepared(spark, d, name)[1])
+
+    query.__name__ = f"closed_{name}"
+    return query
+
+
+def subsets_udtf(spark, d):
+    """Subsets of up to two items of the closed patterns, by the table function."""
+    from profilefold import summary
+
+    summary.register(spark)
+    _sample(spark, d).patterns.createOrReplaceTempView("profilefold_closed")
+    return spark.sql("SELECT array_join(p.items, ' ') AS items, array_join(s.subset, ' ') AS subset FROM profilefold_closed p, LATERAL profilefold_subsets(p.items, 2) s")
+
+
+def merge_udaf(spark, d):
+    """The merge of groups by the aggregate function: each pair's probability, weighted by the groups' shares."""
+    from profilefold import summary
+
+    s = _sample(spark, d)
+    moved = s.profiles.theta.join(_halves(s), "gid").join(s.profiles.heads.select("gid", "rho"), "gid")
+    total = _halves(s).join(s.profiles.heads.select("gid", "rho"), "gid").groupBy("new").agg(F.sum("rho").alias("total"))
+    sums = moved.groupBy("new", "i", "j").agg(summary.mass("p", "rho").alias("mass")).join(F.broadcast(total), "new")
+    return sums.select(F.col("new").alias("gid"), "i", "j", _r(F.col("mass") / F.col("total")).alias("p"))
+
 
+def model_estimates(spark, d):
+    """Estimates of the closed patterns from a fitted, stored and reloaded model."""
+    from profilefold import summary
 
-def sweep_docs(spark, d):
-    return workloads.compare(spark, d, "docs", [10, 50], ("indep", "hybrid", "chain", "tree_local"), known=_prepared(spark, d, "docs"))
+    found = _once(spark, d, "model", lambda: summary.Summariser(xi=XI, K=6).fit(_types(spark, d)))
+    model = summary.SummaryModel.load(spark, found.save(summary.scratch(spark)))
+    return model.estimate(_sample(spark, d).patterns, "chain").join(_sample(spark, d).patterns.select("pid", _text(F.col("items")).alias("items")), "pid").select("items", _r("s_hat").alias("s_hat"))
 
 
 QUERIES: tuple[Callable[[SparkSession, str], DataFrame], ...] = (
-    tx_type, tx_brand, tx_compact, tx_attrs, item_dictionary, pattern_support, frequent_type, frequent_brand, frequent_entities, closed_entities, closed_docs, maximal_entities,
-    expand_closed_entities, condensation, topk_brand, rules_type, cover_type, union_bitmap, union_sketch, profile_head, profile_theta, profile_joint, smooth_theta, merge_approx, merge_exact,
+    tx_type, tx_brand, tx_compact, tx_attrs, items_attrs, item_dictionary, pattern_support, frequent_type, frequent_brand, frequent_entities, closed_entities, maximal_entities,
+    expand_closed_entities, condensation, topk_brand, rules_type, cover_type, union_exact, union_bitmap, union_sketch, profile_head, profile_theta, profile_joint, smooth_theta, merge_approx, merge_exact,
     mutual_info, dep_tree_gain, est_indep, est_chain, est_chain_support_order, est_tree, est_tree_sequential, est_tree_local, pick_max, pick_similar, pick_own, kl_combo1, kl_combo2, kl_combo3,
-    kl_combo3_reverse, kl_single, js_combo3, kl_present_only, support_gap, overlap_jaccard, restoration_error, error_quantiles, error_ratio, rollup_error, compression, covering_sets, covering_sets_score,
-    session_baskets, agglomerate_pairs, agglomerate_combo1, agglomerate_combo2, agglomerate_single, agglomerate_overlap_ties, agglomerate_exact_merge, agglomerate_blocked, agglomerate_js,
-    kmeans_type, dendrogram_type, dendrogram_path, hybrid_type, sweep_type, sweep_docs,
+    kl_combo3_reverse, kl_single, js_combo3, kl_present_only, support_gap, overlap_jaccard, restoration_error, error_quantiles, error_ratio, rollup_error, cube_error, compression, covering_sets,
+    covering_sets_score, session_baskets, agglomerate_pairs, agglomerate_combo1, agglomerate_combo2, agglomerate_single, agglomerate_overlap_ties, agglomerate_exact_merge, agglomerate_blocked,
+    agglomerate_js, agglomerate_sketch, agglomerate_reverse, blocked_error, kmeans_type, dendrogram_type, dendrogram_path, dendrogram_children, dendrogram_leaves, hybrid_type,
+    *map(_closed, CLOSED), *map(_sweep, ("type", "brand", "attrs", "lines", "docs")), *map(_combinations, ("docs", "lines", "attrs", "brand")), sensitivity_docs, directions_docs,
+    sweep_frequent_docs, sweep_quality, subsets_udtf, merge_udaf, model_estimates,
 )
 
 

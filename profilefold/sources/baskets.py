@@ -8,9 +8,9 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
-from pyspark.sql.window import Window
 
 from profilefold.plans.sizes import small
+from profilefold.plans.staging import ranked, staged
 
 TYPES_SCHEMA = T.StructType([T.StructField("type_id", T.LongType()), T.StructField("items", T.ArrayType(T.IntegerType())), T.StructField("w", T.LongType())])
 
@@ -52,14 +52,9 @@ class Baskets:
 
 
 def dictionary(counts: DataFrame, total: int, least: int = 1) -> DataFrame:
-    """item_id, item, n, u for items with n >= least; ids by falling count, then name.
-
-    Only frequent items are numbered: at most (mean length / xi) of them exist, so the one-task numbering is bounded.
-    """
-    frequent = counts.filter(F.col("n") >= least)
-    return frequent.select(
-        F.row_number().over(Window.orderBy(F.desc("n"), "item")).alias("item_id"), "item", "n", (F.col("n") / F.lit(float(max(total, 1)))).alias("u")
-    )
+    """item_id, item, n, u for items with n >= least; ids by falling count, then name, whatever their number."""
+    placed = ranked(counts.filter(F.col("n") >= least), [F.desc("n"), F.col("item")], "item_id")
+    return placed.select(F.col("item_id").cast("int").alias("item_id"), "item", "n", (F.col("n") / F.lit(float(max(total, 1)))).alias("u"))
 
 
 def compact(tx: DataFrame) -> DataFrame:
@@ -94,9 +89,9 @@ def from_rows(rows: DataFrame, tid: str | Column, token: str | Column, xi: float
 
 
 def from_words(rows: DataFrame, tid: str | Column, text: Column, xi: float, strict: bool = True) -> Baskets:
-    """One transaction for each row of words; infrequent words are dropped before the group."""
+    """One transaction for each id, of the words of all its rows; infrequent words are dropped before the group."""
     words = rows.select((F.col(tid) if isinstance(tid, str) else tid).alias("tid"), tokens(text).alias("ws"))
-    total = words.count()
+    total = words.select("tid").distinct().count()
     return encode(words.select("tid", F.explode("ws").alias("item")).distinct(), total, xi, strict)
 
 
@@ -110,8 +105,8 @@ def from_types(spark: SparkSession, rows: Sequence[tuple[Sequence[str], int]]) -
 
 
 def read_text(spark: SparkSession, path: str, separator: str = r"\s+") -> DataFrame:
-    """(tid, item) from text files of one transaction per line; the id is a hash of file and line position."""
-    lines = spark.read.text(path).select(F.monotonically_increasing_id().alias("tid"), F.split(F.trim("value"), separator).alias("items"))
+    """(tid, item) from text files of one transaction per line. Lines are numbered once, in a staged table."""
+    lines = staged(spark.read.text(path).select(F.monotonically_increasing_id().alias("tid"), F.split(F.trim("value"), separator).alias("items")), "lines")
     return lines.select("tid", F.explode("items").alias("item")).filter("item <> ''").distinct()
 
 
