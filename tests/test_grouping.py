@@ -45,8 +45,8 @@ def plain_distance(p, q, u, combo, measure):
 
 
 def plain_loop(sets, u, data, weights, K, combo=3, tie="gap", merge="approx", direction="low_high", measure="kl"):
-    """(left, right, new, kl, gap, rho): every distance anew in every step."""
-    d, total, live = len(u), weights.sum(), {}
+    """(left, right, new, kl, gap, rho): every pair is looked at in every step."""
+    d, total, live, known = len(u), weights.sum(), {}, {}
     for k, own in enumerate(sets):
         chi = np.zeros(d, bool)
         chi[list(own)] = True
@@ -57,7 +57,9 @@ def plain_loop(sets, u, data, weights, K, combo=3, tie="gap", merge="approx", di
         found = []
         for a, b in itertools.combinations(sorted(live), 2):
             p, q = (a, b) if direction == "low_high" else (b, a)
-            kl = round(max(plain_distance(live[p], live[q], u, combo, measure), 0), 9)
+            if (a, b) not in known:  # clusters do not change, so neither do their distances
+                known[a, b] = round(max(plain_distance(live[p], live[q], u, combo, measure), 0), 9)
+            kl = known[a, b]
             x, y = live[a][3], live[b][3]
             second = {"gap": abs(live[a][1] - live[b][1]) / max(live[a][1], live[b][1]), "overlap": 1 - weights[x & y].sum() / weights[x | y].sum(), "none": 0.0}[tie]
             found.append((kl, round(second, 9), a, b))
