@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -82,6 +83,30 @@ def closed(patterns: DataFrame, max_len: int | None = None) -> DataFrame:
     return out if max_len is None else out.filter(F.col("len") <= max_len)
 
 
+def closed_mined(baskets: Baskets, xi: float, strict: bool = True) -> DataFrame:
+    """Closed patterns, mined on one item for each set of items that always occur together (twins).
+
+    A closed pattern holds all of a set of twins or none, so leaving all but one out loses nothing; the subsets that
+    twins would make are never listed.
+    """
+    own = F.flatten(F.transform("items", lambda x: F.transform(F.filter("items", lambda y: y >= x), lambda y: F.struct(x.alias("i"), y.alias("j")))))
+    pairs = staged(baskets.types.select("w", F.explode(own).alias("c")).groupBy("c.i", "c.j").agg(F.sum("w").alias("n")), "pairs")
+    alone = small(pairs.filter("i = j").select("i", "n"))
+    first, second = alone.select("i", F.col("n").alias("n_i")), alone.select(F.col("i").alias("j"), F.col("n").alias("n_j"))
+    twins = pairs.filter("i < j").join(first, "i").join(second, "j").filter("n = n_i AND n = n_j").groupBy("j").agg(F.min("i").alias("rep")).collect()
+    if not twins:
+        return closed(frequent(baskets, xi, strict=strict))
+    left_out = F.lit(np.array(sorted(r["j"] for r in twins), np.int32))
+    few = Baskets(baskets.types.withColumn("items", F.array_except("items", left_out)), baskets.items, baskets.total)
+    members: dict[int, list[int]] = {}
+    for r in twins:
+        members.setdefault(r["rep"], [r["rep"]]).append(r["j"])
+    known = baskets.types.sparkSession.createDataFrame(list(members.items()), "i int, members array<int>")
+    long = closed(frequent(few, xi, strict=strict)).withColumn("i", F.explode("items")).join(small(known), "i", "left")
+    whole = long.groupBy("items", "n").agg(F.array_sort(F.flatten(F.collect_list(F.coalesce("members", F.array("i"))))).alias("whole"))
+    return _shape(whole.select(F.col("whole").alias("items"), "n"), baskets.total)
+
+
 def maximal(patterns: DataFrame) -> DataFrame:
     """Patterns without a frequent pattern of one item more."""
     return patterns.join(_extended(patterns).select("items").distinct(), "items", "left_anti").select(patterns.columns)
@@ -115,6 +140,14 @@ def expand_closed(closed_patterns: DataFrame) -> DataFrame:
     return found.select("items", F.size("items").alias("len"), "n", "sup")
 
 
+def compared(first: DataFrame, second: DataFrame) -> DataFrame:
+    """items and kind of every pattern of two sets: in both, only in the first, or only in the second."""
+    a, b = first.select("items").distinct(), second.select("items").distinct()
+    kinds = ((a.intersect(b), "both"), (a.exceptAll(b), "first"), (b.exceptAll(a), "second"))
+    parts = [rows.withColumn("kind", F.lit(kind)) for rows, kind in kinds]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
 def topk(patterns: DataFrame, k: int, min_len: int = 1) -> DataFrame:
     """The k most frequent patterns of at least min_len items; ties by length, then items."""
     return patterns.filter(F.col("len") >= min_len).orderBy(F.desc("n"), "len", "items").limit(k)

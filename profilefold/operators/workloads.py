@@ -154,8 +154,14 @@ def mined(spark: SparkSession, sf_dir: str, name: str, xi: float | None = None)
 
 def prepared(spark: SparkSession, sf_dir: str, name: str, xi: float | None = None) -> tuple[Baskets, DataFrame]:
     """Transactions and numbered closed patterns of a workload. Mines one item deeper than the cap, so that closedness is true."""
-    found, frequent = mined(spark, sf_dir, name, xi)
-    return found, staged(numbered(mining.closed(frequent, SETTINGS[name][2])), "patterns")
+    make, default, max_len = SETTINGS[name]
+    if max_len is not None:
+        found, frequent = mined(spark, sf_dir, name, xi)
+        return found, staged(numbered(mining.closed(frequent, max_len)), "patterns")
+    xi = default if xi is None else xi
+    found = make(spark, sf_dir, xi)
+    found = Baskets(staged(found.types, "types"), staged(found.items, "items"), found.total)
+    return found, staged(numbered(mining.closed_mined(found, xi)), "patterns")
 
 
 def errors(found: Baskets, patterns: DataFrame, groups: DataFrame, method: str, background: DataFrame | None = None, rule: str = "max", order: str = "id") -> DataFrame:

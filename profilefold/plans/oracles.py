@@ -119,6 +119,17 @@ SELECT {shown} AS items, CAST(len AS INT) AS len, n, round(n / total, 8) AS sup
 WHERE {cap}NOT EXISTS (SELECT 1 FROM freq b WHERE b.n = a.n AND b.len = a.len + 1 AND b.p & a.p = a.p)"""
 
 
+def _closed_of_few_types(rows: str, total: str, xi: float) -> str:
+    """Closed patterns as the intersections of transactions, where there are few different ones."""
+    shown = "array_to_string(list_filter(range(1, 63), lambda i: p & (CAST(1 AS BIGINT) << (i - 1)) <> 0), ' ')"
+    return f"""WITH RECURSIVE long AS MATERIALIZED ({rows}), total AS MATERIALIZED (SELECT ({total}) AS total),
+counts AS MATERIALIZED (SELECT item, count(*) AS n FROM long GROUP BY item HAVING count(*) > (SELECT {xi} * total FROM total)),
+types AS MATERIALIZED (SELECT mask, count(*) AS w FROM (SELECT tid, bit_or(CAST(1 AS BIGINT) << (i - 1)) AS mask FROM long JOIN (SELECT item, row_number() OVER (ORDER BY n DESC, item) AS i FROM counts) USING (item) GROUP BY tid) GROUP BY mask),
+met(p) AS (SELECT mask FROM types UNION SELECT p & mask FROM met, types),
+freq AS (SELECT p, CAST(sum(w) AS BIGINT) AS n FROM met JOIN types ON mask & p = p WHERE p <> 0 GROUP BY p)
+SELECT {shown} AS items, CAST(bit_count(p) AS INT) AS len, n, round(n / total, 8) AS sup FROM freq, total WHERE n > {xi} * total"""
+
+
 _BRAND = _workload("brand")
 _BRAND_SHOWN = "array_to_string(list_filter(range(1, 64), lambda i: (p >> CAST(i - 1 AS HUGEINT)) & CAST(1 AS HUGEINT) <> 0), ' ') AS items, CAST(len AS INT) AS len, n, round(n / total, 8) AS sup"
 
@@ -290,6 +301,8 @@ def oracle_sql() -> dict[str, str]:
         "tx_attrs": f"SELECT array_to_string(t, ' ') AS tokens, count(*) AS w FROM ({_ATTRS}) GROUP BY 1",
         "items_attrs": f"SELECT CAST(row_number() OVER (ORDER BY count(*) DESC, item) AS INT) AS item_id, item, count(*) AS n, round(count(*) / (SELECT count(*) FROM ({_ATTRS})), 8) AS u FROM (SELECT unnest(t) AS item FROM ({_ATTRS})) GROUP BY item",
         **{f"closed_{name}": _closed_of(name) for name in _WORKLOADS},
+        "closed_tags": _closed_of_few_types("SELECT DISTINCT page_id AS tid, lower(unnest(regexp_extract_all(html, '<([A-Za-z][A-Za-z0-9]*)', 1))) AS item FROM pages", "SELECT count(DISTINCT page_id) FROM pages", 0.5),
+        "compared_entities": _ENTITIES + f", kinds AS (SELECT p, {_CLOSED} AS c, {_MAXIMAL} AS m FROM freq a) SELECT {_items('p', 62)} AS items, CASE WHEN c AND m THEN 'both' WHEN c THEN 'first' ELSE 'second' END AS kind FROM kinds WHERE c OR m",
         "est_tree": _tree_estimate(),
         "est_tree_sequential": _tree_estimate(),
         "est_tree_local": _local_tree_estimate(),
@@ -303,6 +316,8 @@ def oracle_sql() -> dict[str, str]:
         "rules_type": _TYPE + f" SELECT {_items('b.p', 7)} AS body, i AS head, CAST(f.n AS BIGINT) AS n, round(f.n / b.n, 8) AS confidence, round(f.n * (SELECT CAST(total AS DOUBLE) FROM total) / (b.n * h.n), 8) AS lift FROM freq f JOIN ids ON f.p & ids.b <> 0 JOIN freq b ON b.p = f.p - ids.b JOIN freq h ON h.p = ids.b WHERE f.n / b.n >= 0.3",
         "cover_type": _TYPE + " SELECT items, count(*) AS types, CAST(sum(w) AS BIGINT) AS n FROM pats JOIN types ON mask & p = p GROUP BY items",
         "union_exact": _TYPE + " SELECT CAST(gid AS INT) AS gid, CAST(sum(w) AS BIGINT) AS n FROM held GROUP BY gid",
+        # Sketches of fewer types than they hold are exact.
+        "union_sketch": _TYPE + " SELECT CAST(gid AS INT) AS gid, CAST(sum(w) AS BIGINT) AS n FROM held GROUP BY gid",
         "union_bitmap": _TYPE + " SELECT CAST(gid AS INT) AS gid, CAST(sum(w) AS BIGINT) AS n FROM held GROUP BY gid",
         "subsets_udtf": _TYPE + f" SELECT items, {_items('q.p', 7)} AS subset FROM pats JOIN masks q ON pats.p & q.p = q.p AND bit_count(q.p) <= 2",
         "profile_head": _TYPE + f" SELECT CAST(gid AS INT) AS gid, {_items('chi', 7)} AS chi, CAST(n AS BIGINT) AS n, round(rho, 8) AS rho, members FROM heads",

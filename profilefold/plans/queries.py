@@ -140,6 +140,12 @@ def topk_brand(spark, d):
     return _named(mining.topk(mining.frequent(workloads.by_order(spark, d, "p_brand", XI), XI), 50, 2))
 
 
+def compared_entities(spark, d):
+    """Closed against maximal patterns."""
+    patterns = staged(mining.frequent(workloads.entities(spark, d, 0.01), 0.01), "frequent")
+    return mining.compared(mining.closed(patterns), mining.maximal(patterns)).select(_text(F.col("items")).alias("items"), "kind")
+
+
 def rules_type(spark, d):
     b = _types(spark, d)
     out = mining.rules(mining.frequent(b, XI), b.total, 0.3)
@@ -531,7 +537,7 @@ def model_estimates(spark, d):
 
 QUERIES: tuple[Callable[[SparkSession, str], DataFrame], ...] = (
     tx_type, tx_brand, tx_compact, tx_attrs, items_attrs, item_dictionary, pattern_support, frequent_type, frequent_brand, frequent_entities, closed_entities, maximal_entities,
-    expand_closed_entities, condensation, topk_brand, rules_type, cover_type, union_exact, union_bitmap, union_sketch, profile_head, profile_theta, profile_joint, smooth_theta, merge_approx, merge_exact,
+    expand_closed_entities, condensation, compared_entities, topk_brand, rules_type, cover_type, union_exact, union_bitmap, union_sketch, profile_head, profile_theta, profile_joint, smooth_theta, merge_approx, merge_exact,
     mutual_info, dep_tree_gain, est_indep, est_chain, est_chain_support_order, est_tree, est_tree_sequential, est_tree_local, pick_max, pick_similar, pick_own, kl_combo1, kl_combo2, kl_combo3,
     kl_combo3_reverse, kl_single, js_combo3, kl_present_only, support_gap, overlap_jaccard, restoration_error, error_quantiles, error_ratio, rollup_error, cube_error, compression, covering_sets,
     covering_sets_score, session_baskets, agglomerate_pairs, agglomerate_combo1, agglomerate_combo2, agglomerate_single, agglomerate_overlap_ties, agglomerate_exact_merge, agglomerate_blocked,

@@ -222,3 +222,11 @@ def test_trees_of_both_methods_and_edges(spark):
     with pytest.raises(ValueError):
         restore.estimate(asked, built, "guess")
     assert explore.children(spark.createDataFrame([(0, 1, 2, 5, 0.1, 0.2, 0.3)], grouping.DENDROGRAM), 5).count() == 2
+
+
+def test_closed_with_twins(spark):
+    rng = np.random.default_rng(6)
+    rows = ["".join(c + {"a": "xy", "c": "z"}.get(c, "") for c in "abcd" if rng.random() < 0.6) or "b" for _ in range(80)]
+    found = B.from_types(spark, [(r, 1) for r in rows])
+    got = {(tuple(r["items"]), r["len"], r["n"]) for r in mining.closed_mined(found, 0.1).collect()}
+    assert got == {(tuple(r["items"]), r["len"], r["n"]) for r in mining.closed(mining.frequent(found, 0.1)).collect()} and any(k > 4 for _, k, _ in got)
