@@ -43,6 +43,8 @@ PARITY = 1024
 BITS = [f"p{i}" for i in range(PARITY // 64)]
 #: Sets of more shingles than WIDE_FROM have so many bits besides; those are looked at only where the others kept a pair.
 WIDE, WIDE_FROM = 8192, 2000
+#: Postings of one signature from which they are counted by several tasks; found on one posting in SAMPLE.
+HOT, SAMPLE = 4096, 16
 #: Rows up to which a side (two or three longs a row) is broadcast; beyond, the join is shuffled.
 BROADCAST_ROWS = 1_000_000
 
@@ -316,6 +318,24 @@ def _sized(groups: DataFrame, classes: DataFrame) -> DataFrame:
     return stored(groups.join(known.groupBy("component").agg(size.alias("size")), "component"), "groups")
 
 
+def _lists(posted: DataFrame) -> DataFrame:
+    """sig, d1, size, x1, x2 of every list of two classes or more: its length, and a fingerprint of its members.
+
+    Most lists come from one shuffle by signature and a window over it. Long lists are dealt by signature and class:
+    their parts are counted apart, and what they sum to is joined back.
+    """
+    marks = lambda: {"size": F.count("*"), "x1": F.bit_xor(F.xxhash64("d1")), "x2": F.bit_xor(F.xxhash64("d1", F.lit(5)))}
+    long = stored(posted.filter(F.pmod(F.xxhash64("d1", F.lit(13)), F.lit(SAMPLE)) == 0).groupBy("sig").agg(F.count("*").alias("n")).filter(F.col("n") >= max(1, HOT // SAMPLE)).select("sig"), "long")
+    own = Window.partitionBy("sig")
+    if long.isEmpty():
+        return posted.repartition("sig").dropDuplicates(["sig", "d1"]).withColumns({k: v.over(own) for k, v in marks().items()}).filter("size > 1")
+    side = bounded(long)
+    short = posted.join(side, "sig", "left_anti").repartition("sig").dropDuplicates(["sig", "d1"]).withColumns({k: v.over(own) for k, v in marks().items()})
+    parts = stored(posted.join(side, "sig", "left_semi").dropDuplicates(["sig", "d1"]), "parts")
+    whole = parts.groupBy("sig").agg(*(v.alias(k) for k, v in marks().items()))
+    return short.unionByName(parts.join(bounded(stored(whole, "whole")), "sig")).filter("size > 1")
+
+
 def _solve(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFrame]:
     """The rows of docs (columns doc_id, text, key) with their classes, and component_id, c1, c2 of each class (d1, d2)
     that repeats or has links; c1, c2 name the component."""
@@ -352,13 +372,7 @@ def _solve(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFrame]
     def packed(sigs: list[np.ndarray], own: list[tuple[int, int]]) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array(np.concatenate(sigs).view(np.int64)), pa.array(np.repeat(np.array([d for d, _ in own], np.int64), [n for _, n in own]))], ["sig", "d1"])
 
-    # One shuffle by signature; sizes and fingerprints of the lists come from a window over it.
-    posted = source.mapInArrow(post, "sig bigint, d1 bigint").repartition("sig").dropDuplicates(["sig", "d1"])
-    own = Window.partitionBy("sig")
-    listed = posted.withColumns(
-        {"size": F.count("*").over(own), "x1": F.bit_xor(F.xxhash64("d1")).over(own), "x2": F.bit_xor(F.xxhash64("d1", F.lit(5))).over(own)}
-    ).filter("size > 1")
-    listed = stored(listed, "lists")
+    listed = stored(_lists(stored(source.mapInArrow(post, "sig bigint, d1 bigint"), "postings")), "lists")
     once = listed.groupBy("size", "x1", "x2").agg(F.min("sig").alias("sig")).select("sig")
     members = listed.select("sig", "d1", "size").join(once, "sig", "left_semi")
     classes = stored(rows.filter("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows"), *(F.first(c).alias(c) for c in ("n", *BITS))), "classes")
@@ -432,6 +446,7 @@ def copies(docs: DataFrame, k: int, percent: int) -> DataFrame:
 
 
 def op3_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """join() of documents. Null and wordless texts have no shingles and link with nothing; rows that repeat an id keep their own sets."""
     return join(table(spark, sf_dir, "documents"))
 
 
