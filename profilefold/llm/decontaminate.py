@@ -187,4 +187,5 @@ def without_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, coverage
 
 
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """contaminated() of documents and benchmark. Null and short texts match nothing; an empty benchmark gives no row; repeated rows give repeated pairs."""
     return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))

@@ -170,6 +170,7 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.98, tile_values: in
 
 
 def op9_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """near_duplicates() of embeddings. Rows without a usable vector, label or id link with nothing and are kept."""
     return near_duplicates(table(spark, sf_dir, "embeddings"))
 
 

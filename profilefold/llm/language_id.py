@@ -135,4 +135,5 @@ def identify(docs: DataFrame, **params) -> DataFrame:
 
 
 def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """identify() of documents. Null and letterless texts are ``und`` with score 0, as are all where nothing could be learned."""
     return identify(table(spark, sf_dir, "documents"))

@@ -131,6 +131,7 @@ def scan(docs: DataFrame, notices=NOTICES, base=BASE, least: float = 0.5) -> Dat
 
 
 def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """scan() of documents. Null and empty texts: no words, empty labels, score 0, null places. A row for each row, repeats too."""
     return scan(table(spark, sf_dir, "documents"))
 
 

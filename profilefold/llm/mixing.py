@@ -127,5 +127,6 @@ def mix(docs: DataFrame, seed: int = 7, leaf: int = 4096, fan: int = 256, share:
 
 
 def op6_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """mix() of documents. A null text has size 0 and is not taken; a null source is a source; rows equal in id, source and text get equal copies."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "source")
     return mix(docs).select("doc_id", "size", "source_size", "target", "taken", "copies")

@@ -119,5 +119,6 @@ def score(docs: DataFrame, weights: np.ndarray, scale: float = 10.0) -> DataFram
 
 
 def op2_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """score() of documents. Null and empty texts score by the bias alone; without usable labels every score is 0.5. Null ids are never held out."""
     docs = table(spark, sf_dir, "documents")
     return score(docs, train(docs, table(spark, sf_dir, "labels")))

@@ -193,6 +193,7 @@ def read(spark: SparkSession, path: str, payloads: bool = False) -> DataFrame:
 
 
 def op4_warc_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pages written by write() and read back. Null html is an empty payload; pages without an id are never the smallest; rows that repeat the smallest id are responses all."""
     path = scratch_path(spark, "warc")
     write(records_of(table(spark, sf_dir, "pages")), path)
     return read(spark, path).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")

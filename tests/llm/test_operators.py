@@ -497,3 +497,22 @@ def test_greedy_tiles_end_to_end(spark):
     docs = spark.createDataFrame(rows, "doc_id bigint, text string")
     got = {(r["doc_id"], r["item_id"], r["covered_words"], r["n_tiles"]) for r in decontaminate.contaminated(docs, spark.createDataFrame(items, "item_id bigint, text string")).collect()}
     assert len(want) > 20 and got == want
+
+
+def test_long_lists_are_dealt(spark, docs, monkeypatch):
+    rows = docs.filter("doc_id is not null").select("doc_id", "text").cache()
+    want = sorted(map(tuple, jaccard.join(rows).collect()))
+    posted = spark.createDataFrame([(s, d) for s in range(6) for d in range(s * 3 + 1)] * 2, "sig bigint, d1 bigint")
+    lists = sorted(map(tuple, jaccard._lists(posted).select("sig", "d1", "size", "x1", "x2").collect()))
+    monkeypatch.setattr(jaccard, "HOT", 2)
+    monkeypatch.setattr(jaccard, "SAMPLE", 1)
+    assert sorted(map(tuple, jaccard._lists(posted).select("sig", "d1", "size", "x1", "x2").collect())) == lists and {r[2] for r in lists} == {4, 7, 10, 13, 16}
+    assert sorted(map(tuple, jaccard.join(rows).collect())) == want
+
+
+def test_chat_pieces(spark):
+    turns = spark.createDataFrame([(1, None, "ann", f"t{k}") for k in range(7)] + [(1, 3, "bob", "x")] * 5 + [(1, 600, "ann", "late")], "conv_id int, turn int, role string, text string")
+    got = {(r["perspective"], r["part"], r["piece"]): (r["n_turns"], r["n_own"]) for r in chat.rotate(turns, most_rows=3).collect()}
+    assert got == {(who, part, piece): (n, n if who == speaker else 0) for who in ("ann", "bob") for part, piece, n, speaker in ((-1, 0, 3, "ann"), (-1, 1, 3, "ann"), (-1, 2, 1, "ann"), (0, 0, 3, "bob"), (0, 1, 2, "bob"), (1, 0, 1, "ann"))}
+    whole = {(r["perspective"], r["part"]): r["n_turns"] for r in chat.rotate(turns).collect()}
+    assert whole == {(who, part): n for who in ("ann", "bob") for part, n in ((-1, 7), (0, 5), (1, 1))}
