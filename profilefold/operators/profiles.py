@@ -2,14 +2,22 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from profilefold.functions.smoothing import joint
 from profilefold.operators import coverage
-from profilefold.plans.sizes import small
+from profilefold.plans.sizes import few, small
+from profilefold.plans.staging import staged
+
+#: Items of patterns up to which types are held as rows of a matrix, and numbers in one slice of it.
+WIDE, SLICE = 4096, 1 << 22
 
 
 @dataclass
@@ -26,19 +34,32 @@ def master(groups: DataFrame) -> DataFrame:
     return chi.join(groups.groupBy("gid").agg(F.count("*").alias("members")), "gid")
 
 
-def build(types: DataFrame, total: int, groups: DataFrame) -> Profiles:
+def build(types: DataFrame, total: int, groups: DataFrame, engine: str = "matrix") -> Profiles:
     """Exact profiles of groups (items, gid) in one pass over the types.
 
-    Types are cut to the master pattern before pairs are formed, so a long transaction costs at most |chi|^2,
-    and pairs are summed map-side: each task sends at most groups x |chi|^2 sums.
+    matrix: tasks hold patterns against slices of their types as 0/1 matrices and add up each group's pairs; no type
+    moves, and a task sends at most groups x |chi|^2 sums. sql: types meet patterns by joins, are cut to the master
+    pattern before pairs are formed, and pairs are summed map-side; taken as well where there are more patterns than
+    may be broadcast or more items than WIDE.
     """
+    if engine not in ("matrix", "sql"):
+        raise ValueError("engine is matrix or sql")
     chi = master(groups)
+    if engine == "matrix" and few(groups):
+        sums = _summed(types, groups)
+        if sums is not None:
+            size = sums.filter("i IS NULL").select("gid", "n")
+            return _finished(chi, size, sums.filter("i IS NOT NULL"), total)
     members = coverage.union(types, groups)
     cut = members.join(small(chi.select("gid", "chi")), "gid").select("gid", "w", F.array_intersect("items", "chi").alias("own"))
     cut = cut.groupBy("gid", "own").agg(F.sum("w").alias("w"))
     pairs = F.flatten(F.transform("own", lambda x: F.transform(F.filter("own", lambda y: y >= x), lambda y: F.struct(x.alias("i"), y.alias("j")))))
     sums = cut.select("gid", "w", F.explode(pairs).alias("c")).groupBy("gid", F.col("c.i").alias("i"), F.col("c.j").alias("j")).agg(F.sum("w").alias("n"))
     size = cut.groupBy("gid").agg(F.sum("w").alias("n"))
+    return _finished(chi, size, sums, total)
+
+
+def _finished(chi: DataFrame, size: DataFrame, sums: DataFrame, total: int) -> Profiles:
     heads = chi.join(size, "gid").select("gid", "chi", "n", (F.col("n") / float(total)).alias("rho"), "members")
     # Pairs that never occur together are kept as 0, so that every pair of the master pattern has a row.
     grid = heads.select("gid", F.col("n").alias("size"), F.explode(F.flatten(F.transform("chi", lambda x: F.transform(F.filter("chi", lambda y: y >= x), lambda y: F.struct(x.alias("i"), y.alias("j")))))).alias("c")).select("gid", "size", F.col("c.i").alias("i"), F.col("c.j").alias("j"))
@@ -46,6 +67,66 @@ def build(types: DataFrame, total: int, groups: DataFrame) -> Profiles:
     return Profiles(heads, theta)
 
 
+def _summed(types: DataFrame, groups: DataFrame) -> DataFrame | None:
+    """gid, i, j, n: weight of a group's transactions, by pair (i <= j) of its master pattern and in all (i null).
+
+    None where patterns have more than WIDE different items.
+    """
+    spark = types.sparkSession
+    named = staged(groups.select("gid").distinct(), "gids")
+    gids = [r["gid"] for r in named.orderBy("gid").collect()]
+    rows = groups.select("gid", "items").collect()
+    ids = sorted({i for r in rows for i in r["items"]})
+    if len(ids) > WIDE:
+        return None
+    place, number = {v: k for k, v in enumerate(ids)}, {g: k for k, g in enumerate(gids)}
+    sets = sorted({tuple(r["items"]) for r in rows})
+    at = {s: k for k, s in enumerate(sets)}
+    own: list[set[int]] = [set() for _ in gids]
+    for r in rows:
+        own[number[r["gid"]]].add(at[tuple(r["items"])])
+    shared = spark.sparkContext.broadcast((ids, sets, [np.array(sorted(x)) for x in own]))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids, sets, own = shared.value
+        known = np.array(ids, np.int64)
+        held = np.zeros((len(sets), len(ids)), np.float32)
+        for k, s in enumerate(sets):
+            held[k, [place[i] for i in s]] = 1
+        length = held.sum(1)
+        chis = [np.flatnonzero(held[x].any(0)) for x in own]
+        sums, size = [np.zeros((len(c), len(c))) for c in chis], np.zeros(len(own))
+        step = max(1, SLICE // max(len(sets), len(ids), 1))
+        for batch in batches:
+            items, weights = batch.column("items"), batch.column("w").to_numpy().astype(float)
+            flat, ends = items.flatten().to_numpy().astype(np.int64), items.offsets.to_numpy()
+            slot = np.minimum(np.searchsorted(known, flat), len(known) - 1) if len(known) else np.zeros(len(flat), int)
+            used = known[slot] == flat if len(known) else np.zeros(len(flat), bool)
+            line = np.repeat(np.arange(batch.num_rows), np.diff(ends))
+            for a in range(0, batch.num_rows, step):
+                w = weights[a : a + step]
+                x = np.zeros((len(w), len(ids)), np.float32)
+                cut = slice(ends[a] - ends[0], ends[min(a + step, batch.num_rows)] - ends[0])
+                x[line[cut][used[cut]] - a, slot[cut][used[cut]]] = 1
+                cover = x @ held.T >= length
+                for k, patterns in enumerate(own):
+                    hit = np.flatnonzero(cover[:, patterns].any(1))
+                    if len(hit):
+                        part = x[np.ix_(hit, chis[k])].astype(float)
+                        sums[k] += (part * w[hit, None]).T @ part
+                        size[k] += w[hit].sum()
+        for k, (c, n) in enumerate(zip(chis, sums)):
+            i, j = np.nonzero(np.triu(n))
+            column = lambda v, kind: pa.array(v, kind)
+            yield pa.RecordBatch.from_arrays(
+                [column([k] * (len(i) + 1), pa.int32()), column([*known[c[i]].tolist(), None], pa.int32()), column([*known[c[j]].tolist(), None], pa.int32()), column([*np.rint(n[i, j]).astype(np.int64).tolist(), round(size[k])], pa.int64())], ["k", "i", "j", "n"]
+            )
+
+    numbered = spark.createDataFrame(list(enumerate(gids)), T.StructType([T.StructField("k", T.IntegerType()), T.StructField("gid", groups.schema["gid"].dataType)]))
+    parts = types.select("items", "w").mapInArrow(run, "k int, i int, j int, n bigint")
+    return staged(parts.groupBy("k", "i", "j").agg(F.sum("n").alias("n")).filter("n > 0"), "sums").join(F.broadcast(numbered), "k").select("gid", "i", "j", "n")
+
+
 refresh = build
 
 

@@ -16,14 +16,8 @@ def _items(mask: str, most: int = 64) -> str:
     return f"array_to_string(list_filter(range(1, {most}), lambda i: {mask} & (CAST(1 AS BIGINT) << (i - 1)) <> 0), ' ')"
 
 
-_TYPE = "WITH RECURSIVE " + _TX.format(column="p_type", xi=0) + f""",
-masks AS MATERIALIZED (SELECT p FROM range(1, 64) r(p)),
-freq AS MATERIALIZED (SELECT p, sum(w) AS n FROM masks, types WHERE mask & p = p GROUP BY p HAVING sum(w) > 0.004 * (SELECT total FROM total)),
-pats AS MATERIALIZED (SELECT p, n, bit_count(p) AS len, n / (SELECT CAST(total AS DOUBLE) FROM total) AS sup, {_items('p', 7)} AS items,
-  list_min(list_filter(range(1, 7), lambda i: p & (1 << (i - 1)) <> 0)) AS gid
-  FROM freq a WHERE NOT EXISTS (SELECT 1 FROM freq b WHERE b.p & a.p = a.p AND b.p <> a.p AND b.n = a.n)),
-ids AS MATERIALIZED (SELECT CAST(i AS INT) AS i, CAST(1 << (i - 1) AS BIGINT) AS b FROM range(1, 7) r(i)),
-held AS MATERIALIZED (SELECT gid, mask, w FROM types, (SELECT DISTINCT gid FROM pats) g WHERE EXISTS (SELECT 1 FROM pats q WHERE q.gid = g.gid AND mask & p = p)),
+#: Profiles and estimates of pats(p, n, len, sup, items, gid), of types(mask, w), ids(i, b) and total.
+_MODEL = """held AS MATERIALIZED (SELECT gid, mask, w FROM types, (SELECT DISTINCT gid FROM pats) g WHERE EXISTS (SELECT 1 FROM pats q WHERE q.gid = g.gid AND mask & p = p)),
 heads AS MATERIALIZED (SELECT gid, chi, n, n / (SELECT CAST(total AS DOUBLE) FROM total) AS rho, members FROM
   (SELECT gid, bit_or(p) AS chi, count(*) AS members FROM pats GROUP BY gid) JOIN (SELECT gid, sum(w) AS n FROM held GROUP BY gid) USING (gid)),
 theta AS MATERIALIZED (SELECT h.gid, x.i, y.i AS j, coalesce(sum(w) FILTER (mask & x.b <> 0 AND mask & y.b <> 0), 0) AS n,
@@ -39,6 +33,15 @@ steps AS MATERIALIZED (SELECT c.gid, c.p, rho, ids.i, t.p AS pi, lag(ids.i) OVER
   JOIN theta t ON t.gid = c.gid AND t.i = ids.i AND t.j = ids.i WINDOW w AS (PARTITION BY c.gid, c.p ORDER BY ids.i)),
 chain AS MATERIALIZED (SELECT s.gid, s.p, any_value(rho) * product(CASE WHEN before IS NULL THEN pi ELSE t.p / p_before END) AS s FROM steps s LEFT JOIN theta t ON t.gid = s.gid AND t.i = before AND t.j = s.i GROUP BY s.gid, s.p)"""
 
+_TYPE = "WITH RECURSIVE " + _TX.format(column="p_type", xi=0) + f""",
+masks AS MATERIALIZED (SELECT p FROM range(1, 64) r(p)),
+freq AS MATERIALIZED (SELECT p, sum(w) AS n FROM masks, types WHERE mask & p = p GROUP BY p HAVING sum(w) > 0.004 * (SELECT total FROM total)),
+pats AS MATERIALIZED (SELECT p, n, bit_count(p) AS len, n / (SELECT CAST(total AS DOUBLE) FROM total) AS sup, {_items('p', 7)} AS items,
+  list_min(list_filter(range(1, 7), lambda i: p & (1 << (i - 1)) <> 0)) AS gid
+  FROM freq a WHERE NOT EXISTS (SELECT 1 FROM freq b WHERE b.p & a.p = a.p AND b.p <> a.p AND b.n = a.n)),
+ids AS MATERIALIZED (SELECT CAST(i AS INT) AS i, CAST(1 << (i - 1) AS BIGINT) AS b FROM range(1, 7) r(i)),
+""" + _MODEL
+
 _ERRORS = _TYPE + """,
 best AS (SELECT 'indep' AS method, p, max(s) AS s FROM indep GROUP BY p UNION ALL SELECT 'chain', p, max(s) FROM chain GROUP BY p),
 errors AS (SELECT method, len, abs(s - sup) / sup AS e, (s - sup) / sup AS signed FROM best JOIN pats USING (p))"""
@@ -131,6 +134,12 @@ SELECT {shown} AS items, CAST(bit_count(p) AS INT) AS len, n, round(n / total, 8
 
 
 _BRAND = _workload("brand")
+_BRAND_MODEL = _BRAND + """,
+pats AS MATERIALIZED (SELECT p, n, len, n / CAST(total AS DOUBLE) AS sup, array_to_string(own, ' ') AS items, list_min(own) AS gid FROM
+  (SELECT a.*, list_filter(range(1, 64), lambda i: (a.p >> CAST(i - 1 AS HUGEINT)) & CAST(1 AS HUGEINT) <> 0) AS own FROM freq a
+   WHERE NOT EXISTS (SELECT 1 FROM freq b WHERE b.n = a.n AND b.len = a.len + 1 AND b.p & a.p = a.p)), total),
+ids AS MATERIALIZED (SELECT i, b FROM bits),
+""" + _MODEL
 _BRAND_SHOWN = "array_to_string(list_filter(range(1, 64), lambda i: (p >> CAST(i - 1 AS HUGEINT)) & CAST(1 AS HUGEINT) <> 0), ' ') AS items, CAST(len AS INT) AS len, n, round(n / total, 8) AS sup"
 
 _ENTITIES = """WITH cust AS (
@@ -303,6 +312,9 @@ def oracle_sql() -> dict[str, str]:
         **{f"closed_{name}": _closed_of(name) for name in _WORKLOADS},
         "closed_tags": _closed_of_few_types("SELECT DISTINCT page_id AS tid, lower(unnest(regexp_extract_all(html, '<([A-Za-z][A-Za-z0-9]*)', 1))) AS item FROM pages", "SELECT count(DISTINCT page_id) FROM pages", 0.5),
         "compared_entities": _ENTITIES + f", kinds AS (SELECT p, {_CLOSED} AS c, {_MAXIMAL} AS m FROM freq a) SELECT {_items('p', 62)} AS items, CASE WHEN c AND m THEN 'both' WHEN c THEN 'first' ELSE 'second' END AS kind FROM kinds WHERE c OR m",
+        "profile_theta_brand": _BRAND_MODEL + " SELECT CAST(gid AS INT) AS gid, i, j, CAST(n AS BIGINT) AS n, round(p, 8) AS p FROM theta",
+        "est_indep_brand": _BRAND_MODEL + " SELECT items, CAST(i.gid AS INT) AS gid, round(s, 8) AS s_hat FROM indep i JOIN (SELECT p, items FROM pats) USING (p)",
+        "est_chain_brand": _BRAND_MODEL + " SELECT items, CAST(c.gid AS INT) AS gid, round(s, 8) AS s_hat FROM chain c JOIN (SELECT p, items FROM pats) USING (p)",
         "est_tree": _tree_estimate(),
         "est_tree_sequential": _tree_estimate(),
         "est_tree_local": _local_tree_estimate(),

@@ -34,10 +34,14 @@ def _named(patterns: DataFrame) -> DataFrame:
 
 
 class Sample:
-    """The type transactions, their closed patterns, groups by first item, and exact profiles."""
-
-    def __init__(self, spark: SparkSession, sf_dir: str):
-        self.baskets = _types(spark, sf_dir)
+    """The type (or brand) transactions, their closed patterns, groups by first item, and exact profiles."""
+
+    def __init__(self, spark: SparkSession, sf_dir: str, column: str = "p_type"):
+        if column == "p_type":
+            self.baskets = _types(spark, sf_dir)
+        else:
+            found = workloads.by_order(spark, sf_dir, column, XI)
+            self.baskets = B.Baskets(staged(found.types, "types"), found.items, found.total)
         self.patterns = staged(workloads.numbered(mining.closed(mining.frequent(self.baskets, XI))), "patterns")
         self.groups = self.patterns.select("items", F.get("items", F.lit(0)).alias("gid"))
         self.assignment = self.patterns.select("pid", F.get("items", F.lit(0)).alias("gid"))
@@ -71,8 +75,8 @@ def _once(spark: SparkSession, sf_dir: str, name: str, make: Callable[[], object
     return _kept[key]
 
 
-def _sample(spark: SparkSession, sf_dir: str) -> Sample:
-    return _once(spark, sf_dir, "sample", lambda: Sample(spark, sf_dir))
+def _sample(spark: SparkSession, sf_dir: str, column: str = "p_type") -> Sample:
+    return _once(spark, sf_dir, f"sample {column}", lambda: Sample(spark, sf_dir, column))
 
 
 def tx_type(spark, d):
@@ -217,8 +221,12 @@ def dep_tree_gain(spark, d):
     return part("kruskal").join(part("prim"), "gid")
 
 
-def _estimates(spark, d, method: str, **options) -> DataFrame:
-    s = _sample(spark, d)
+def profile_theta_brand(spark, d):
+    return _sample(spark, d, "p_brand").profiles.theta.select("gid", "i", "j", "n", _r("p").alias("p"))
+
+
+def _estimates(spark, d, method: str, column: str = "p_type", **options) -> DataFrame:
+    s = _sample(spark, d, column)
     rows = restore.estimate(s.patterns, s.profiles, method, s.background if "tree" in method else None, **options)
     return s.named(rows, "gid", _r("s_hat").alias("s_hat"))
 
@@ -235,6 +243,14 @@ def est_chain_support_order(spark, d):
     return _estimates(spark, d, "chain", order="support")
 
 
+def est_indep_brand(spark, d):
+    return _estimates(spark, d, "indep", "p_brand")
+
+
+def est_chain_brand(spark, d):
+    return _estimates(spark, d, "chain", "p_brand")
+
+
 def est_tree(spark, d):
     return _estimates(spark, d, "tree")
 
@@ -538,7 +554,7 @@ def model_estimates(spark, d):
 QUERIES: tuple[Callable[[SparkSession, str], DataFrame], ...] = (
     tx_type, tx_brand, tx_compact, tx_attrs, items_attrs, item_dictionary, pattern_support, frequent_type, frequent_brand, frequent_entities, closed_entities, maximal_entities,
     expand_closed_entities, condensation, compared_entities, topk_brand, rules_type, cover_type, union_exact, union_bitmap, union_sketch, profile_head, profile_theta, profile_joint, smooth_theta, merge_approx, merge_exact,
-    mutual_info, dep_tree_gain, est_indep, est_chain, est_chain_support_order, est_tree, est_tree_sequential, est_tree_local, pick_max, pick_similar, pick_own, kl_combo1, kl_combo2, kl_combo3,
+    mutual_info, dep_tree_gain, est_indep, est_chain, est_chain_support_order, profile_theta_brand, est_indep_brand, est_chain_brand, est_tree, est_tree_sequential, est_tree_local, pick_max, pick_similar, pick_own, kl_combo1, kl_combo2, kl_combo3,
     kl_combo3_reverse, kl_single, js_combo3, kl_present_only, support_gap, overlap_jaccard, restoration_error, error_quantiles, error_ratio, rollup_error, cube_error, compression, covering_sets,
     covering_sets_score, session_baskets, agglomerate_pairs, agglomerate_combo1, agglomerate_combo2, agglomerate_single, agglomerate_overlap_ties, agglomerate_exact_merge, agglomerate_blocked,
     agglomerate_js, agglomerate_sketch, agglomerate_reverse, blocked_error, kmeans_type, dendrogram_type, dendrogram_path, dendrogram_children, dendrogram_leaves, hybrid_type,

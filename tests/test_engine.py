@@ -230,3 +230,20 @@ def test_closed_with_twins(spark):
     found = B.from_types(spark, [(r, 1) for r in rows])
     got = {(tuple(r["items"]), r["len"], r["n"]) for r in mining.closed_mined(found, 0.1).collect()}
     assert got == {(tuple(r["items"]), r["len"], r["n"]) for r in mining.closed(mining.frequent(found, 0.1)).collect()} and any(k > 4 for _, k, _ in got)
+
+
+def test_profile_engines_agree(spark, monkeypatch):
+    rng = np.random.default_rng(8)
+    found = B.from_types(spark, [("".join(c for c in "abcdefgh" if rng.random() < 0.5) or "a", int(rng.integers(1, 9))) for _ in range(90)])
+    patterns = workloads.numbered(mining.frequent(found, 0.12)).cache()
+    groups = patterns.select("items", (F.col("pid") % 7).cast("bigint").alias("gid")).unionByName(patterns.select("items", (F.col("pid") % 2 + 100).cast("bigint").alias("gid"))).cache()
+    shown = lambda p: (sorted(map(str, p.heads.collect())), sorted(map(str, p.theta.collect())))
+    want = shown(profiles.build(found.types, found.total, groups, "sql"))
+    assert shown(profiles.build(found.types, found.total, groups)) == want and len(want[0]) == 9
+    monkeypatch.setattr(profiles, "SLICE", 50)
+    assert shown(profiles.build(found.types, found.total, groups)) == want
+    monkeypatch.setattr(profiles, "WIDE", 3)
+    assert shown(profiles.build(found.types, found.total, groups)) == want
+    assert profiles.build(found.types.limit(0), found.total, groups).heads.count() == 0
+    with pytest.raises(ValueError):
+        profiles.build(found.types, found.total, groups, "guess")
