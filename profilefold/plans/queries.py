@@ -1,8 +1,9 @@
 """One query for each method, variant, baseline and measure, on the given tables.
 
-Estimators and distances are shown on the ``type`` transactions (orders as sets of part types) under a deterministic
-grouping, gid = first item of a pattern, so that a DuckDB statement can state the same result. Item lists are given as
-text. Groupings, trees and K sweeps have no SQL statement; tests hold them against brute force.
+Estimators and distances are shown on the ``type`` transactions (orders as sets of part types) and some on the 25
+``brand`` items, under a deterministic grouping, gid = first item of a pattern, so that a DuckDB statement can state the
+same result. Item lists are given as text. Groupings and sweeps over K have no SQL statement; tests hold them against
+plain restatements.
 """
 
 from __future__ import annotations
