@@ -117,10 +117,8 @@ def _summed(types: DataFrame, groups: DataFrame) -> DataFrame | None:
                         size[k] += w[hit].sum()
         for k, (c, n) in enumerate(zip(chis, sums)):
             i, j = np.nonzero(np.triu(n))
-            column = lambda v, kind: pa.array(v, kind)
-            yield pa.RecordBatch.from_arrays(
-                [column([k] * (len(i) + 1), pa.int32()), column([*known[c[i]].tolist(), None], pa.int32()), column([*known[c[j]].tolist(), None], pa.int32()), column([*np.rint(n[i, j]).astype(np.int64).tolist(), round(size[k])], pa.int64())], ["k", "i", "j", "n"]
-            )
+            rows = {"k": [k] * (len(i) + 1), "i": [*known[c[i]].tolist(), None], "j": [*known[c[j]].tolist(), None], "n": [*np.rint(n[i, j]).astype(np.int64).tolist(), round(size[k])]}
+            yield pa.RecordBatch.from_pydict(rows, pa.schema([("k", pa.int32()), ("i", pa.int32()), ("j", pa.int32()), ("n", pa.int64())]))
 
     numbered = spark.createDataFrame(list(enumerate(gids)), T.StructType([T.StructField("k", T.IntegerType()), T.StructField("gid", groups.schema["gid"].dataType)]))
     parts = types.select("items", "w").mapInArrow(run, "k int, i int, j int, n bigint")
