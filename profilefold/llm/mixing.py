@@ -91,8 +91,8 @@ def mix(docs: DataFrame, seed: int = 7, leaf: int = 4096, fan: int = 256, share:
     """
     spark = docs.sparkSession
     size = F.coalesce(F.regexp_count("text", F.lit(r"[^\x20\x09-\x0D]+")), F.lit(0)).cast("bigint")
-    # The columns of docs travel in one struct, so that no name of theirs meets one of these.
-    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "source", F.col("doc_id").cast("bigint").alias("doc_id"), size.alias("size"), F.xxhash64("text", F.lit(seed)).alias("h"))
+    # The columns of docs travel under numbers, so that no name of theirs meets one of these; unused ones are pruned.
+    keyed = docs.select(*[F.col(f"`{c}`").alias(f"_in{i}") for i, c in enumerate(docs.columns)], "source", F.col("doc_id").cast("bigint").alias("doc_id"), size.alias("size"), F.xxhash64("text", F.lit(seed)).alias("h"))
     units = stored(keyed.groupBy("source", "doc_id", "h", "size").agg(F.count("*").alias("m")), "units")
     per = units.groupBy("source").agg(F.sum(F.col("size") * F.col("m")).alias("words"), F.count("*").alias("units")).collect()
     sizes = {r["source"]: r["words"] for r in per}
@@ -123,7 +123,7 @@ def mix(docs: DataFrame, seed: int = 7, leaf: int = 4096, fan: int = 256, share:
         .withColumn("copies", F.when(F.col("size") > 0, whole + F.coalesce("extra", F.lit(0))).otherwise(0).cast("bigint"))
         .withColumn("taken", F.col("copies") * F.col("size"))
     )
-    return mixed.select(*[F.col(f"row.`{c}`").alias(c) for c in docs.columns if c not in ADDED], *ADDED)
+    return mixed.select(*[F.col(f"_in{i}").alias(c) for i, c in enumerate(docs.columns) if c not in ADDED], *ADDED)
 
 
 def op6_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
