@@ -1,14 +1,50 @@
-"""Attribute rows against the plain join."""
+"""Weights of pairs and patterns by matrices against plain counts; attribute rows against the plain join."""
 
 import datetime
+import itertools
 import random
 
+import pytest
 from pyspark.sql import functions as F
 
-from profilefold.operators import workloads
+from profilefold.operators import coverage, profiles, workloads
 from profilefold.sources import baskets as B
 
 
+@pytest.fixture(scope="module")
+def types(spark):
+    rng = random.Random(4)
+    sets = {tuple(sorted(rng.sample(range(3, 40, 3), rng.randint(0, 9)))) for _ in range(300)}
+    rows = [(k, list(s), rng.choice([1, 7, 2**40])) for k, s in enumerate(sorted(sets))]
+    return rows, spark.createDataFrame(rows, "type_id bigint, items array<int>, w bigint").repartition(3)
+
+
+@pytest.mark.parametrize("wide, numbers", [(4096, 1 << 21), (4096, 64), (5, 1 << 21)])
+def test_pattern_weights(spark, types, monkeypatch, wide, numbers):
+    monkeypatch.setattr(coverage, "WIDE", wide)
+    monkeypatch.setattr(coverage, "SLICE", numbers)
+    rows, df = types
+    asked = [list(c) for k in (1, 2, 3, 4) for c in itertools.combinations([3, 6, 9, 15, 24, 36, 50], k)]
+    want = {tuple(c): sum(w for _, s, w in rows if set(c) <= set(s)) for c in asked}
+    got = {tuple(r["items"]): r["n"] for r in coverage.weights(df, spark.createDataFrame([(c,) for c in asked], "items array<int>")).collect()}
+    assert got == {c: n for c, n in want.items() if n}
+    assert coverage.weights(df, spark.createDataFrame([], "items array<int>")).count() == 0 and coverage.weights(df.limit(0), df.filter("size(items) > 0")).count() == 0
+
+
+@pytest.mark.parametrize("wide, numbers", [(4096, 1 << 21), (4096, 64), (5, 1 << 21)])
+def test_pair_weights(types, monkeypatch, wide, numbers):
+    monkeypatch.setattr(coverage, "WIDE", wide)
+    monkeypatch.setattr(coverage, "SLICE", numbers)
+    rows, df = types
+    want = {}
+    for _, s, w in rows:
+        for i, j in itertools.combinations_with_replacement(s, 2):
+            want[i, j] = want.get((i, j), 0) + w
+    assert {(r["i"], r["j"]): r["n"] for r in coverage.pair_weights(df).collect()} == want
+    assert {(r["i"], r["j"]): r["u"] for r in profiles.background(df, 10).collect()} == {k: n / 10 for k, n in want.items()}
+    assert coverage.pair_weights(df.limit(0)).count() == 0
+
+
 def test_attribute_rows(spark, tmp_path):
     """Nulls in any column, keys that repeat and keys without a partner count as in the plain join; nothing is joined twice."""
     rng, day = random.Random(6), datetime.datetime
