@@ -170,5 +170,4 @@ def joints(theta: DataFrame) -> DataFrame:
 
 def background(types: DataFrame, total: int) -> DataFrame:
     """i, j, u for i <= j: how often items and pairs occur at all; pairs that never do have no row."""
-    pairs = F.flatten(F.transform("items", lambda x: F.transform(F.filter("items", lambda y: y >= x), lambda y: F.struct(x.alias("i"), y.alias("j")))))
-    return types.select("w", F.explode(pairs).alias("c")).groupBy(F.col("c.i").alias("i"), F.col("c.j").alias("j")).agg((F.sum("w") / float(total)).alias("u"))
+    return coverage.pair_weights(types).select("i", "j", (F.col("n") / float(total)).alias("u"))
