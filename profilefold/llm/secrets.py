@@ -231,8 +231,8 @@ def learn(samples: dict[str, list[str]] | None = None) -> dict[str, Automaton]:
     return out
 
 
-def base_spans(text: str) -> list[tuple[str, int, int]]:
-    """(kind, start, end) of the fixed patterns, by start and then kind as listed."""
+def base_spans(text: str, whole: bool = False) -> list[tuple[str, int, int]]:
+    """(kind, start, end) of the fixed patterns, by start and then kind as listed: of the secret, or of the whole match."""
     found, low = [], None
     for order, (kind, pattern, group, least) in enumerate(BASE):
         if kind == "assign":
@@ -241,7 +241,8 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
                 continue
         elif kind == "access" and "AKIA" not in text:
             continue
-        found += [(m.start(group), order, m.end(group), kind) for m in pattern.finditer(text) if m.end(group) - m.start(group) >= least]
+        given = 0 if whole else group
+        found += [(m.start(given), order, m.end(given), kind) for m in pattern.finditer(text) if m.end(group) - m.start(group) >= least]
     return [(kind, a, b) for a, _, b, kind in sorted(found)]
 
 
@@ -270,16 +271,19 @@ def _text(spans: list[tuple[str, int, int]]) -> str:
     return ",".join(f"{k}:{a}:{b}" for k, a, b in spans)
 
 
-def scan_text(text: str | None, automata: dict[str, Automaton]) -> tuple[list, list]:
+def scan_text(text: str | None, automata: dict[str, Automaton], whole: bool = False) -> tuple[list, list]:
     """(base spans, all spans) of one text; all by start, then base kinds as listed, then learned ones by name."""
-    base = base_spans(text or "")
+    base = base_spans(text or "", whole)
     more = learned_spans(text or "", automata, base)
     rank = {kind: i for i, (kind, *_) in enumerate(BASE)}
     return base, sorted(base + more, key=lambda s: (s[1], rank.get(s[0], len(BASE)), s[0]))
 
 
-def scan(docs: DataFrame, samples: dict[str, list[str]] | None = None) -> DataFrame:
-    """doc_id, n_assign, n_access, n_hex, base_sha256, spans, n_spans. Null and empty texts have no spans."""
+def scan(docs: DataFrame, samples: dict[str, list[str]] | None = None, whole: bool = False) -> DataFrame:
+    """doc_id, n_assign, n_access, n_hex, base_sha256, spans, n_spans. Null and empty texts have no spans.
+
+    whole: base spans are those of the patterns' whole matches, keyword included, and not only of the secrets in them.
+    """
     automata = docs.sparkSession.sparkContext.broadcast(learn(samples))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -287,7 +291,7 @@ def scan(docs: DataFrame, samples: dict[str, list[str]] | None = None) -> DataFr
             out = []
             for _, texts in pieces(batch.column("text"), PIECE):
                 for text in texts:
-                    base, spans = scan_text(text, automata.value)
+                    base, spans = scan_text(text, automata.value, whole)
                     kinds = [k for k, _, _ in base]
                     out.append((*(kinds.count(k) for k, *_ in BASE), hashlib.sha256(_text(base).encode()).hexdigest(), _text(spans), len(spans)))
             columns = list(zip(*out)) if out else [[]] * 6
@@ -327,6 +331,6 @@ def redact(docs: DataFrame, samples: dict[str, list[str]] | None = None, mark: s
 
 
 def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The digest of scan(), with labels from the public formats and from the table itself."""
+    """The digest of scan() by whole matches, with labels from the public formats and from the table itself."""
     docs = table(spark, sf_dir, "documents")
-    return scan(docs, labelled() | labelled_in(docs))
+    return scan(docs, labelled() | labelled_in(docs), whole=True)

@@ -516,3 +516,25 @@ def test_chat_pieces(spark):
     assert got == {(who, part, piece): (n, n if who == speaker else 0) for who in ("ann", "bob") for part, piece, n, speaker in ((-1, 0, 3, "ann"), (-1, 1, 3, "ann"), (-1, 2, 1, "ann"), (0, 0, 3, "bob"), (0, 1, 2, "bob"), (1, 0, 1, "ann"))}
     whole = {(r["perspective"], r["part"]): r["n_turns"] for r in chat.rotate(turns).collect()}
     assert whole == {(who, part): n for who in ("ann", "bob") for part, n in ((-1, 7), (0, 5), (1, 1))}
+
+
+def test_secret_matches_on_odd_rows(spark, tmp_path):
+    """Base spans of the query are the patterns' whole matches; those whose secret is too short are dropped after the search."""
+    rng = random.Random(8)
+    bits = [
+        "password", "PassWd", "secret", "TOKEN", "api_key", "apikey", "\u017fecret", "to\u212aen", "=", " = ", ":", "\t=", "'", '"', '"="', "AKIA", "AKIAABCDEFGHIJKL", "akia", "deadbeef" * 4, "DEADBEEF" * 4,
+        "abcdefgh", "abcdefg", "\u212a", "\u00e9", "\U0001f600", "\x00", "\r\n", " ", "-", "/", "+", "_",
+    ]
+    texts = [None, "", "\U0001f600 Token = 'abcdefgh' password=short", 'token="secret: abcdefghijk"', "x" * 1_200_000 + " api_key:abcdefgh1"]
+    rows = [(k, t) for k, t in enumerate(texts + ["".join(rng.choice(bits) for _ in range(rng.choice([3, 8, 30, 200]))) for _ in range(400)])]
+    spark.createDataFrame([(k, t, "en", "s", 0) for k, t in rows], DOCS).write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r["doc_id"]: r for r in secrets.op7_secret_scan(spark, str(tmp_path)).collect()}
+    assign = re.compile(r"""(?ai:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
+    for k, t in rows:
+        spans = [(m.start(), 0, m.end(), "assign") for m in assign.finditer(t or "") if len(m[2]) >= 8]
+        spans += [(m.start(), 1, m.end(), "access") for m in re.finditer("AKIA[A-Z0-9]+", t or "") if len(m[0]) >= 16]
+        spans += [(m.start(), 2, m.end(), "hex") for m in re.finditer("[0-9a-f]+", t or "") if len(m[0]) >= 32]
+        texted = [f"{kind}:{a}:{b}" for a, _, b, kind in sorted(spans)]
+        assert got[k]["base_sha256"] == hashlib.sha256(",".join(texted).encode()).hexdigest() and set(texted) <= set(got[k]["spans"].split(","))
+        assert (got[k]["n_assign"], got[k]["n_access"], got[k]["n_hex"]) == tuple(sum(x[1] == o for x in spans) for o in range(3))
+    assert got[2]["spans"].startswith("assign:2:19")
