@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
+from functools import cached_property
 
 import numpy as np
 import pandas as pd
@@ -59,13 +60,20 @@ def _packed(types: DataFrame, ids: list[int], patterns: DataFrame, blocks: int)
             return pa.RecordBatch.from_arrays([pa.array([now], pa.int32()), pa.array([np.packbits(held[:, :size], axis=1).tobytes()], pa.binary()), pa.array([w[:size].tobytes()], pa.binary())], ["block", "bits", "w"])
 
         for batch in batches:
-            for k, items, weight in zip(batch.column("block").to_pylist(), batch.column("items").to_pylist(), batch.column("w").to_pylist()):
-                if n and (k != now or n == PACKED):
+            items, blocks, weights = batch.column("items"), batch.column("block").to_numpy(), batch.column("w").to_numpy()
+            slot, ends = np.searchsorted(known, items.flatten().to_numpy()), items.offsets.to_numpy() - items.offsets[0].as_py()
+            line, a = np.repeat(np.arange(len(blocks)), np.diff(ends)), 0
+            # rows of one block at a time, as many as the packed block has room for
+            changes = np.append(np.flatnonzero(np.diff(blocks)) + 1, len(blocks))
+            while a < len(blocks):
+                if n and (blocks[a] != now or n == PACKED):
                     yield full()
                     held[:], w[:], n = False, 0, 0
-                now = k
-                held[np.searchsorted(known, items), n], w[n] = True, weight
-                n += 1
+                now = blocks[a]
+                b = min(changes[np.searchsorted(changes, a, "right")], a + PACKED - n)
+                cut = slice(ends[a], ends[b])
+                held[slot[cut], n + line[cut] - a], w[n : n + b - a] = True, weights[a:b]
+                n, a = n + b - a, b
         if n:
             yield full()
 
@@ -112,6 +120,36 @@ def sketched(types: DataFrame, patterns: DataFrame, k: int = SKETCH) -> DataFram
             return parts.select("pid", "h", "w")
 
 
+class Inputs:
+    """What agglomerations of the same patterns read alike: items in use, their background, packed types. Each is prepared once, when first asked for."""
+
+    def __init__(self, baskets: Baskets, patterns: DataFrame, background: DataFrame | None = None):
+        self._baskets, self._patterns, self._background, self._bits = baskets, patterns, background, {}
+
+    @cached_property
+    def ids(self) -> list[int]:
+        return sorted(r["i"] for r in self._patterns.select(F.explode("items").alias("i")).distinct().collect())
+
+    @cached_property
+    def u(self) -> np.ndarray:
+        """How often items in use and their pairs occur; taken from ``background`` (of all items) if there is one."""
+        place, u = {v: k for k, v in enumerate(self.ids)}, np.zeros((len(self.ids), len(self.ids)))
+        known = self._background
+        if known is None:
+            known = profiles.background(_cut(self._baskets.types, self.ids), self._baskets.total)
+        else:
+            used = F.broadcast(known.sparkSession.createDataFrame([(i,) for i in self.ids], "i int"))
+            known = known.join(used, "i").join(used.withColumnRenamed("i", "j"), "j")
+        for r in known.collect():
+            u[place[r["i"]], place[r["j"]]] = u[place[r["j"]], place[r["i"]]] = r["u"]
+        return u
+
+    def packed(self, blocks: int) -> DataFrame:
+        if blocks not in self._bits:
+            self._bits[blocks] = staged(_packed(self._baskets.types, self.ids, self._patterns, blocks), "packed")
+        return self._bits[blocks]
+
+
 class _Setting:
     """What merging tasks need besides their rows: background over the items in use, and the loop's options."""
 
@@ -194,7 +232,7 @@ def first_distances(patterns: DataFrame, setting: _Setting) -> DataFrame:
 
 def agglomerate(
     baskets: Baskets, patterns: DataFrame, K: int, combo: int | str = 3, lam: float = LAMBDA, tie: str = "gap", merge: str = "approx", direction: str = "low_high", measure: str = "kl",
-    stop: float | None = None, union: str = "bitmap", engine: str = "arrow", blocks: int = 1,
+    stop: float | None = None, union: str = "bitmap", engine: str = "arrow", blocks: int = 1, inputs: Inputs | None = None,
 ) -> DataFrame:
     """The dendrogram (step, left_id, right_id, new_id, kl, gap, rho) from single patterns down to K clusters.
 
@@ -204,6 +242,7 @@ def agglomerate(
     task, and the survivors by one; with one block it is arrow.
     union bitmap: shares of unions are exact, from one bit for each pattern and distinct cut type in the merging task.
     sketch: they are estimated from SKETCH types of each pattern, whatever the number of types. sum: bounded by the sum.
+    inputs: those of the same baskets and patterns, if several dendrograms are made of them.
     """
     checked(lam)
     m = patterns.count()
@@ -218,11 +257,8 @@ def agglomerate(
         if tie == "overlap" or union == "sketch":
             raise ValueError("engine dataframe knows the ties gap and none, and the unions bitmap and sum")
         return _by_queries(baskets, patterns, K, combo, lam, tie, merge, direction, measure, stop, union)
-    ids = sorted(r["i"] for r in patterns.select(F.explode("items").alias("i")).distinct().collect())
-    place, u = {v: k for k, v in enumerate(ids)}, np.zeros((len(ids), len(ids)))
-    for r in profiles.background(_cut(baskets.types, ids), baskets.total).collect():
-        u[place[r["i"]], place[r["j"]]] = u[place[r["j"]], place[r["i"]]] = r["u"]
-    setting = _Setting(ids, u, float(baskets.total), union, merge, combo=combo, lam=lam, tie=tie, direction=direction, measure=measure, stop=stop)
+    inputs = inputs or Inputs(baskets, patterns)
+    setting = _Setting(inputs.ids, inputs.u, float(baskets.total), union, merge, combo=combo, lam=lam, tie=tie, direction=direction, measure=measure, stop=stop)
     if engine == "arrow":
         blocks = 1
 
@@ -233,7 +269,7 @@ def agglomerate(
         )
         out = shape(patterns, 0, block, F.col("pid"), F.col("items"), F.col("sup"))
         if union == "bitmap":
-            out = out.unionByName(shape(_packed(baskets.types, ids, patterns, parts), 1, F.col("block"), bits=F.col("bits"), w=F.col("w")))
+            out = out.unionByName(shape(inputs.packed(parts), 1, F.col("block"), bits=F.col("bits"), w=F.col("w")))
         if union == "sketch":
             known = sketched(baskets.types, patterns).join(small(patterns.select("pid", block.alias("block"))), "pid")
             out = out.unionByName(shape(known, 2, F.col("block"), F.col("pid"), bits=F.col("h"), w=F.col("w")))

@@ -85,7 +85,11 @@ def _summed(types: DataFrame, groups: DataFrame) -> DataFrame | None:
     own: list[set[int]] = [set() for _ in gids]
     for r in rows:
         own[number[r["gid"]]].add(at[tuple(r["items"])])
-    shared = spark.sparkContext.broadcast((ids, sets, [np.array(sorted(x)) for x in own]))
+    # Groups of the same patterns, as two cuts of a dendrogram have many, are summed once.
+    alike: dict[tuple[int, ...], list] = {}
+    for g, x in zip(gids, own):
+        alike.setdefault(tuple(sorted(x)), []).append(g)
+    shared = spark.sparkContext.broadcast((ids, sets, [np.array(x) for x in alike]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids, sets, own = shared.value
@@ -120,7 +124,7 @@ def _summed(types: DataFrame, groups: DataFrame) -> DataFrame | None:
             rows = {"k": [k] * (len(i) + 1), "i": [*known[c[i]].tolist(), None], "j": [*known[c[j]].tolist(), None], "n": [*np.rint(n[i, j]).astype(np.int64).tolist(), round(size[k])]}
             yield pa.RecordBatch.from_pydict(rows, pa.schema([("k", pa.int32()), ("i", pa.int32()), ("j", pa.int32()), ("n", pa.int64())]))
 
-    numbered = spark.createDataFrame(list(enumerate(gids)), T.StructType([T.StructField("k", T.IntegerType()), T.StructField("gid", groups.schema["gid"].dataType)]))
+    numbered = spark.createDataFrame([(k, g) for k, same in enumerate(alike.values()) for g in same], T.StructType([T.StructField("k", T.IntegerType()), T.StructField("gid", groups.schema["gid"].dataType)]))
     parts = types.select("items", "w").mapInArrow(run, "k int, i int, j int, n bigint")
     return staged(parts.groupBy("k", "i", "j").agg(F.sum("n").alias("n")).filter("n > 0"), "sums").join(F.broadcast(numbered), "k").select("gid", "i", "j", "n")
 

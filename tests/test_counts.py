@@ -4,12 +4,15 @@ import datetime
 import itertools
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from profilefold.operators import coverage, profiles, workloads
+from profilefold.operators import coverage, grouping, profiles, workloads
 from profilefold.sources import baskets as B
 
+DATA = "/root/testdata/sf0.001"
+
 
 @pytest.fixture(scope="module")
 def types(spark):
@@ -45,6 +48,76 @@ def test_pair_weights(types, monkeypatch, wide, numbers):
     assert coverage.pair_weights(df.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("way", ["one number", "four numbers", "equal hashes"])
+def test_attribute_rows_by_any_way(spark, tmp_path, monkeypatch, way):
+    """The plain join's rows as well where numbers do not fit into one, or hashes do not tell combinations apart."""
+    if way == "four numbers":
+        monkeypatch.setattr(workloads, "ONE_NUMBER", 0)
+    if way == "equal hashes":
+        monkeypatch.setattr(workloads.F, "xxhash64", lambda *columns: F.lit(7).cast("bigint"))
+    test_attribute_rows(spark, tmp_path)
+
+
+def test_weighted_rows_are_coded_alike(spark, monkeypatch):
+    """Token arrays meet a dictionary that is sent or joined with the same result; nulls, rows without a known item and empty rows."""
+    rows = [(["b", "a", "c"], 5), (["c"], 1), (["a", None, "x"], 4), ([], 3), (None, 2), (["b", "c", "a"], 2), (["y"], 1)]
+    df = spark.createDataFrame(rows, "tokens array<string>, w bigint").repartition(3)
+    monkeypatch.setattr(B, "few", lambda *_: True, raising=False)
+    sent = B.encode_weighted(df, 0.2)
+    monkeypatch.setattr(B, "few", lambda *_: False)
+    joined = B.encode_weighted(df, 0.2)
+    seen = lambda b: {tuple(r["items"]): (r["type_id"], r["w"]) for r in b.types.collect()}
+    assert "MapInArrow" in sent.types._jdf.queryExecution().toString() and seen(sent) == seen(joined) and len(seen(sent)) == 3
+    assert sent.types.dtypes == joined.types.dtypes and B.encode_weighted(df.limit(0), 0.2).types.count() == 0
+
+
+@pytest.mark.parametrize("blocks", [1, 3])
+def test_packed_types(spark, types, monkeypatch, blocks):
+    monkeypatch.setattr(grouping, "PACKED", 16)
+    rows, df = types
+    patterns = spark.createDataFrame([([3, 9],), ([6, 15],), ([24],), ([10**6],)], "items array<int>")
+    ids = [3, 6, 9, 15, 24, 10**6]
+    used = {b: {i for p in ([3, 9], [6, 15], [24], [10**6]) if p[0] % blocks == b for i in p} for b in range(blocks)}
+    want = {}
+    for _, s, w in rows:
+        own = set(s) & set(ids)
+        for b in {i % blocks for i in own}:
+            if used[b]:
+                key = b, tuple(sorted(own & used[b] if blocks > 1 else own))
+                want[key] = want.get(key, 0) + w
+    got = {}
+    for r in grouping._packed(df, ids, patterns, blocks).collect():
+        bits, w = np.unpackbits(np.frombuffer(r["bits"], np.uint8).reshape(len(ids), -1), axis=1), np.frombuffer(r["w"])
+        assert bits.shape[1] == len(w) <= 16
+        for k in np.flatnonzero(w):
+            key = r["block"], tuple(np.array(ids)[bits[:, k] > 0].tolist())
+            assert key not in got
+            got[key] = w[k]
+    assert got == want
+
+
+def test_combinations_share_what_they_read_alike(spark, monkeypatch):
+    """Types are packed, and background and profiles built, once for the three; errors are those of each by itself."""
+    known, calls = workloads.prepared(spark, DATA, "entities"), []
+    for module, name in ((profiles, "background"), (profiles, "build"), (grouping, "_packed"), (grouping, "merge_loop")):
+        monkeypatch.setattr(module, name, lambda *a, _f=getattr(module, name), _n=name, **o: calls.append(_n) or _f(*a, **o))
+    made, agglomerate = [], grouping.agglomerate
+    monkeypatch.setattr(grouping, "agglomerate", lambda *a, **o: made.append(o["combo"]) or agglomerate(*a, **o))
+    got = {(r["combo"], r["K"]): (r["patterns"], round(r["j"], 12)) for r in workloads.combinations(spark, DATA, "entities", [5, 9], known=known).collect()}
+    assert made == [1, 2, 3] and [calls.count(x) for x in ("background", "build", "_packed")] == [1, 1, 1]
+    alone = {(c, r["K"]): (r["patterns"], round(r["j"], 12)) for c in (1, 2, 3) for r in workloads.compare(spark, DATA, "entities", [5, 9], ("chain",), c, known=known).collect()}
+    assert got == alone and len(got) == 6 and len(set(got.values())) > 2
+
+
+def test_groups_of_the_same_patterns_are_summed_once(spark, types):
+    """Profiles are those of the joins where groups of several cuts are equal."""
+    rows, df = types
+    groups = spark.createDataFrame([([3, 9], 1), ([6], 1), ([3, 9], 2), ([6], 2), ([3, 9], 7), ([24], 7), ([6], 9)], "items array<int>, gid bigint")
+    a, b = (profiles.build(df, 10**6, groups, engine) for engine in ("matrix", "sql"))
+    for x in ("heads", "theta"):
+        assert sorted(map(str, getattr(a, x).collect())) == sorted(map(str, getattr(b, x).select(getattr(a, x).columns).collect()))
+
+
 def test_attribute_rows(spark, tmp_path):
     """Nulls in any column, keys that repeat and keys without a partner count as in the plain join; nothing is joined twice."""
     rng, day = random.Random(6), datetime.datetime
