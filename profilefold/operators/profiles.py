@@ -112,12 +112,13 @@ def _summed(types: DataFrame, groups: DataFrame) -> DataFrame | None:
                 x = np.zeros((len(w), len(ids)), np.float32)
                 cut = slice(ends[a] - ends[0], ends[min(a + step, batch.num_rows)] - ends[0])
                 x[line[cut][used[cut]] - a, slot[cut][used[cut]]] = 1
-                cover = x @ held.T >= length
+                cover = held @ x.T >= length[:, None]
+                x = np.ascontiguousarray(x.T)
                 for k, patterns in enumerate(own):
-                    hit = np.flatnonzero(cover[:, patterns].any(1))
+                    hit = np.flatnonzero(cover[patterns].any(0))
                     if len(hit):
-                        part = x[np.ix_(hit, chis[k])].astype(float)
-                        sums[k] += (part * w[hit, None]).T @ part
+                        part = x[chis[k]][:, hit].astype(float)
+                        sums[k] += (part * w[hit]) @ part.T
                         size[k] += w[hit].sum()
         for k, (c, n) in enumerate(zip(chis, sums)):
             i, j = np.nonzero(np.triu(n))
